@@ -175,7 +175,7 @@ class SuffixFamily:
         names = run.groupBy("kh").agg(F.count("*").alias("n"))
         found = names.where("n > 1").select("kh")
         for _, level in self.levels:
-            found = found.unionByName(names.select("kh").join(level.select("kh"), "kh", "left_semi"))
+            found = found.unionByName(names.select("kh").join(level.select("kh").distinct(), "kh", "left_semi"))
         found = materialise(found.distinct(), "suffix-hits")
         self.hits = found if self.hits is None else self.hits.unionByName(found)
         rank = 0
