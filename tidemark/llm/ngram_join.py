@@ -28,9 +28,7 @@ import math
 from functools import lru_cache
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
-import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -51,27 +49,43 @@ def _mix(x: np.ndarray) -> np.ndarray:
         return x ^ (x >> np.uint64(31))
 
 
-class WordHash(dict):
-    """word -> 64-bit hash, kept while the table is small."""
+_BLANK = np.zeros(256, bool)
+_BLANK[[9, 10, 11, 12, 13, 32]] = True
+_BASE = 0x9E3779B97F4A7C15
+_CODES = _mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD1342543DE82EF95))
 
-    limit = 400_000
 
-    def __missing__(self, word: bytes) -> int:
-        if len(self) >= self.limit:
-            self.clear()
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
-        return h
+@lru_cache(maxsize=1)
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of an odd base and of its inverse modulo 2**64."""
+    up, down = np.ones(n, np.uint64), np.ones(n, np.uint64)
+    up[1:], down[1:] = np.uint64(_BASE), np.uint64(pow(_BASE, -1, 1 << 64))
+    return np.multiply.accumulate(up), np.multiply.accumulate(down)
 
 
-def shingle_set(text: str | bytes | None, n: int, words: WordHash) -> np.ndarray:
+def word_hashes(data: bytes) -> np.ndarray:
+    """64-bit polynomial hashes of the blank-separated words, by prefix sums over the bytes."""
+    raw = np.frombuffer(data, np.uint8)
+    n = len(raw)
+    up, down = _powers(1 << max(17, n.bit_length()))
+    blank = np.ones(n + 2, bool)
+    blank[1:-1] = _BLANK[raw]
+    edge = np.flatnonzero(blank[1:] != blank[:-1])
+    first, last = edge[::2], edge[1::2]
+    total = np.empty(n + 1, np.uint64)
+    total[0] = 0
+    np.cumsum(_CODES[raw] * up[:n], out=total[1:])
+    return _mix((total[last] - total[first]) * down[first])
+
+
+def shingle_set(text: str | bytes | None, n: int) -> np.ndarray:
     """Sorted distinct hashes of the text's n-word shingles (A-Z lower-cased)."""
     if not text:
         return np.empty(0, np.uint64)
-    data = (text.encode() if isinstance(text, str) else text).lower().split()
-    k = len(data)
+    h = word_hashes((text.encode() if isinstance(text, str) else text).lower())
+    k = len(h)
     if not k:
         return np.empty(0, np.uint64)
-    h = np.fromiter(map(words.__getitem__, data), np.uint64, k)
     with np.errstate(over="ignore"):
         if k < n:
             acc = np.array([k], np.uint64)
@@ -82,7 +96,11 @@ def shingle_set(text: str | bytes | None, n: int, words: WordHash) -> np.ndarray
         for i in range(1, n):
             acc *= _PRIME
             acc += h[i : k - n + 1 + i]
-    return np.unique(_mix(acc))
+    acc = _mix(acc)
+    acc.sort()
+    fresh = np.ones(len(acc), bool)
+    np.not_equal(acc[1:], acc[:-1], out=fresh[1:])
+    return acc[fresh]
 
 
 def class_of(s: np.ndarray) -> int:
@@ -95,6 +113,24 @@ def sketch(s: np.ndarray) -> np.ndarray:
     return np.packbits(bits.astype(np.uint8), bitorder="little").view(np.int64)
 
 
+def long_sketch(s: np.ndarray, percent: int) -> bytes:
+    """Parity sketch with about four bits for each element that a linking set may lack."""
+    bits = 1 << max(9, (4 * most_apart(len(s), len(s), percent)).bit_length())
+    parity = np.bincount((s >> np.uint64(64 - bits.bit_length() + 1)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(parity.astype(np.uint8), bitorder="little").tobytes()
+
+
+def sketches_apart(a: bytes, b: bytes) -> int:
+    """Bits that differ, after folding the longer sketch to the length of the other."""
+    x, y = np.frombuffer(a, np.uint8), np.frombuffer(b, np.uint8)
+    if len(x) != len(y):
+        if len(x) < len(y):
+            x, y = y, x
+        bits = np.unpackbits(x, bitorder="little").reshape(len(y) * 8, -1)
+        x = np.packbits(np.bitwise_xor.reduce(bits, axis=1), bitorder="little")
+    return int(np.bitwise_count(x ^ y).sum())
+
+
 # ---- the scheme -------------------------------------------------------------------------------
 
 
@@ -177,15 +213,14 @@ def signatures(s: np.ndarray, percent: int) -> np.ndarray:
 # ---- Spark stages -----------------------------------------------------------------------------
 
 
-def _profile(n: int):
+def _profile(n: int, percent: int):
     def run(batches):
-        words = WordHash()
         for batch in batches:
-            sets = [shingle_set(t, n, words) for t in batch.column("text").cast(pa.large_binary()).to_pylist()]
+            sets = [shingle_set(t, n) for t in batch.column("text").cast(pa.large_binary()).to_pylist()]
             sk = np.array([sketch(s) for s in sets], np.int64).reshape(len(sets), SKETCH_WORDS)
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("th"), pa.array([len(s) for s in sets], pa.int64()), pa.array([class_of(s) for s in sets], pa.int64()), *(pa.array(sk[:, i]) for i in range(SKETCH_WORDS))],
-                ["doc_id", "th", "n", "cls", *(f"s{i}" for i in range(SKETCH_WORDS))],
+                [batch.column("doc_id"), batch.column("th"), pa.array([len(s) for s in sets], pa.int64()), pa.array([class_of(s) for s in sets], pa.int64()), *(pa.array(sk[:, i]) for i in range(SKETCH_WORDS)), pa.array([long_sketch(s, percent) for s in sets], pa.binary())],
+                ["doc_id", "th", "n", "cls", *(f"s{i}" for i in range(SKETCH_WORDS)), "sketch"],
             )
 
     return run
@@ -193,12 +228,11 @@ def _profile(n: int):
 
 def _pack(n: int, percent: int, parts: int):
     def run(batches):
-        words = WordHash()
         for batch in batches:
             sigs, owner = [], []
             held = 0
             for t in batch.column("text").cast(pa.large_binary()).to_pylist():
-                s = shingle_set(t, n, words)
+                s = shingle_set(t, n)
                 if not len(s):
                     continue
                 x = signatures(s, percent)
@@ -280,9 +314,8 @@ def _meet(batches):
 
 def _sets(n: int):
     def run(batches):
-        words = WordHash()
         for batch in batches:
-            sets = [shingle_set(t, n, words) for t in batch.column("text").cast(pa.large_binary()).to_pylist()]
+            sets = [shingle_set(t, n) for t in batch.column("text").cast(pa.large_binary()).to_pylist()]
             # an id that stands on several rows also brings texts of other classes: those go
             mine = [s.tobytes() if class_of(s) == c else None for s, c in zip(sets, batch.column("cls").to_pylist())]
             yield pa.RecordBatch.from_arrays([batch.column("cls"), pa.array(mine, pa.binary())], ["cls", "elements"])
@@ -307,7 +340,8 @@ def _verify(percent: int):
 
 
 def _bounded(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """Pairs that sizes and sketches allow (no pair that links is dropped)."""
+    """Pairs that sizes and sketches allow (no pair that links is dropped): first short sketches, in
+    plain columns, then those whose length follows the size of the set."""
     words = [f"s{i}" for i in range(SKETCH_WORDS)]
     left = classes.select(F.col("cls").alias("a"), F.col("n").alias("na"), *(F.col(w).alias(f"a{w}") for w in words))
     right = classes.select(F.col("cls").alias("b"), F.col("n").alias("nb"), *(F.col(w).alias(f"b{w}") for w in words))
@@ -315,7 +349,20 @@ def _bounded(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     for w in words:
         apart = apart + F.bit_count(F.col(f"a{w}").bitwiseXOR(F.col(f"b{w}")))
     fits = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent) & (apart * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent))
-    return pairs.join(left, "a").join(right, "b").where(fits).select("a", "b")
+    near = pairs.join(left, "a").join(right, "b").where(fits).select("a", "b", "na", "nb")
+    long = near.join(classes.select(F.col("cls").alias("a"), F.col("sketch").alias("ka")), "a").join(classes.select(F.col("cls").alias("b"), F.col("sketch").alias("kb")), "b")
+    return long.mapInArrow(_sketched(percent), "a long, b long")
+
+
+def _sketched(percent: int):
+    def run(batches):
+        for batch in batches:
+            sizes = zip(batch.column("na").to_pylist(), batch.column("nb").to_pylist())
+            keys = zip(batch.column("ka").to_pylist(), batch.column("kb").to_pylist())
+            at = pa.array([i for i, ((p, q), (x, y)) in enumerate(zip(sizes, keys)) if sketches_apart(x, y) <= most_apart(p, q, percent)], pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column("a").take(at), batch.column("b").take(at)], ["a", "b"])
+
+    return run
 
 
 def _linked(docs: DataFrame, pairs: DataFrame, classes: DataFrame, n: int, percent: int) -> DataFrame:
@@ -346,46 +393,67 @@ def components(edges: DataFrame, spark: SparkSession) -> DataFrame:
         labels = labels.select("cls", "label")
 
 
+def _folded(sketches: list[bytes]) -> np.ndarray:
+    """Sketches as rows of words, all folded to the shortest (sizes in a signature are within a band)."""
+    least = min(map(len, sketches))
+    out = []
+    for x in sketches:
+        row = np.frombuffer(x, np.uint8)
+        if len(row) > least:
+            bits = np.unpackbits(row, bitorder="little").reshape(least * 8, -1)
+            row = np.packbits(np.bitwise_xor.reduce(bits, axis=1), bitorder="little")
+        out.append(row)
+    return np.stack(out).view(np.uint64)
+
+
+def _across(cls, label, n, side, sketches, i: int, j: int, percent: int) -> list[np.ndarray]:
+    """Pairs of one block pair whose labels differ and that the bounds allow."""
+    words = _folded(sketches)
+    left, right = np.flatnonzero(side == i), np.flatnonzero(side == j)
+    out = []
+    for x in left:
+        y = right[right > x] if i == j else right
+        y = y[(label[y] != label[x]) & (np.minimum(n[y], n[x]) * 100 >= np.maximum(n[y], n[x]) * percent)]
+        if len(y):
+            apart = np.bitwise_count(words[y] ^ words[x]).sum(axis=1, dtype=np.int64)
+            y = y[apart * (100 + percent) <= (n[y] + n[x]) * (100 - percent)]
+            out.append(np.stack([np.minimum(cls[x], cls[y]), np.maximum(cls[x], cls[y])]))
+    return out
+
+
 def _cross(percent: int):
-    """Pairs of different labels within each (sig, i, j) group that the bounds allow; groups are complete
-    and contiguous in a partition."""
-
-    def one(g: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
-        g = g.sort_values("cls")
-        cls, label, n, side = g["cls"].to_numpy(), g["label"].to_numpy(), g["n"].to_numpy(), g["blk"].to_numpy()
-        words = np.ascontiguousarray(g[[f"s{i}" for i in range(SKETCH_WORDS)]].to_numpy(np.int64)).view(np.uint64)
-        i, j = int(g["i"].iloc[0]), int(g["j"].iloc[0])
-        a_out, b_out = [], []
-        left = np.flatnonzero(side == i)
-        right = np.flatnonzero(side == j)
-        for x in left:
-            y = right[right > x] if i == j else right
-            if not len(y):
-                continue
-            ok = label[y] != label[x]
-            ok &= np.minimum(n[y], n[x]) * 100 >= np.maximum(n[y], n[x]) * percent
-            y = y[ok]
-            if len(y):
-                apart = np.bitwise_count(words[y] ^ words[x]).sum(axis=1).astype(np.int64)
-                y = y[apart * (100 + percent) <= (n[y] + n[x]) * (100 - percent)]
-                a_out.append(np.minimum(cls[x], cls[y]))
-                b_out.append(np.maximum(cls[x], cls[y]))
-        empty = np.empty(0, np.int64)
-        return (np.concatenate(a_out), np.concatenate(b_out)) if a_out else (empty, empty)
+    """Candidate pairs within each (sig, i, j) group; groups are whole and contiguous in a partition."""
 
     def run(batches):
-        carry, key = [], None
-        for pdf in batches:
-            for k, g in pdf.groupby(["sig", "i", "j"], sort=False):
-                if k != key and carry:
-                    a, b = one(pd.concat(carry))
-                    yield pd.DataFrame({"a": a, "b": b})
-                    carry = []
-                key = k
-                carry.append(g)
-        if carry:
-            a, b = one(pd.concat(carry))
-            yield pd.DataFrame({"a": a, "b": b})
+        held: list[pa.RecordBatch] = []
+
+        def flush(table: pa.Table):
+            keys = np.stack([table.column(c).to_numpy() for c in ("sig", "i", "j")])
+            cuts = np.flatnonzero(np.concatenate([[True], (keys[:, 1:] != keys[:, :-1]).any(axis=0), [True]]))
+            columns = [table.column(c).to_numpy() for c in ("cls", "label", "n", "blk")]
+            sketches = table.column("sketch").to_pylist()
+            pairs = []
+            for a, b in zip(cuts[:-1], cuts[1:]):
+                pairs += _across(*(c[a:b] for c in columns), sketches[a:b], keys[1, a], keys[2, a], percent)
+            found = np.unique(np.concatenate(pairs, axis=1), axis=1) if pairs else np.empty((2, 0), np.int64)
+            return pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1])], ["a", "b"])
+
+        for batch in batches:
+            # all but the last group of a batch are whole
+            keys = np.stack([batch.column(c).to_numpy() for c in ("sig", "i", "j")])
+            if not batch.num_rows:
+                continue
+            last = np.flatnonzero((keys != keys[:, -1:]).any(axis=0))
+            cut = int(last[-1]) + 1 if len(last) else 0
+            if cut:
+                yield flush(pa.Table.from_batches([*held, batch.slice(0, cut)]))
+                held = []
+            elif held and any(held[0].column(c)[0] != batch.column(c)[0] for c in ("sig", "i", "j")):
+                yield flush(pa.Table.from_batches(held))
+                held = []
+            held.append(batch.slice(cut))
+        if held:
+            yield flush(pa.Table.from_batches(held))
 
     return run
 
@@ -394,9 +462,9 @@ def link_documents(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
     """doc_id, th (hash of the text), n_shingles, cls (equal sets share it), component_id for every document."""
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    profile = materialise(rows.withColumn("th", F.xxhash64("text")).mapInArrow(_profile(n), "doc_id long, th long, n long, cls long, " + ", ".join(f"s{i} long" for i in range(SKETCH_WORDS))), "ngram-profile")
+    profile = materialise(rows.withColumn("th", F.xxhash64("text")).mapInArrow(_profile(n, percent), "doc_id long, th long, n long, cls long, " + ", ".join(f"s{i} long" for i in range(SKETCH_WORDS)) + ", sketch binary"), "ngram-profile")
     words = [f"s{i}" for i in range(SKETCH_WORDS)]
-    classes = profile.where("n > 0").groupBy("cls").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), *(F.first(w).alias(w) for w in words))
+    classes = profile.where("n > 0").groupBy("cls").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), *(F.first(w).alias(w) for w in words), F.first("sketch").alias("sketch"))
     classes = materialise(classes, "ngram-classes")
 
     parts = 2 * shuffle_width(spark)
@@ -413,9 +481,9 @@ def link_documents(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
     rest = members.join(torn, "sig").withColumn("blk", F.pmod(F.xxhash64("cls"), F.col("nb")).cast("int"))
     others = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
     rest = rest.select("*", others.alias("o")).select("sig", "cls", "label", "blk", F.least("blk", "o").alias("i"), F.greatest("blk", "o").alias("j"))
-    rest = rest.join(classes.select("cls", "n", *words), "cls")
+    rest = rest.join(classes.select("cls", "n", "sketch"), "cls")
     blocks = rest.repartition(shuffle_width(spark), "sig", "i", "j").sortWithinPartitions("sig", "i", "j")
-    crossed = blocks.mapInPandas(_cross(percent), "a long, b long").distinct()
+    crossed = blocks.mapInArrow(_cross(percent), "a long, b long").distinct()
     crossed = crossed.join(stars, ["a", "b"], "left_anti")
     more = materialise(_linked(rows, crossed, classes, n, percent), "ngram-links")
     if more.limit(1).count():
