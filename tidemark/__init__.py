@@ -1,0 +1 @@
+"""Top-K joins under monotone scores, on Spark."""

@@ -1,0 +1,403 @@
+"""Registered queries of the rank-join library and their oracle SQL."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from . import workloads as wl
+from .functions import scorer as S
+from .operators import baselines, certify, corner, costs, engine, feasible, pareto, replay
+from .plans import sqlfront, trees
+from .sources.tables import load, register, shared_dir
+from .streaming import topk as streaming
+
+TOPK = ("W1", "W1b", "W2", "W3", "W4", "W5", "W6", "W7", "W8", "W9", "W10", "W12", "W13", "W14", "W18a", "W18b")
+#: algorithm name -> pull strategy and bound of the sweep
+ALGOS = {"corner_rr": ("round_robin", "corner"), "corner_adaptive": ("adaptive", "corner"), "feasible_rr": ("round_robin", "feasible"), "feasible_adaptive": ("adaptive", "feasible")}
+DEPTHS = ("W1", "W2", "W3", "W4", "W5", "W7", "W8", "W18a")
+SCORERS = {"min": S.min_of(), "max": S.max_of(), "product": S.product(), "mean": S.weighted_mean([1, 2, 3]), "minmax": S.min_of_maxes([[0, 1], [2]]), "maxmin": S.max_of_mins([[0, 1], [2]]), "lexical": S.lexical([1.0, 0.001, 0.000001])}
+
+
+def _spec(spark, folder, name, **o):
+    return wl.spec(spark, folder, wl.all_workloads()[name], **o)
+
+
+def _topk(name, algo):
+    if algo == "full":
+        return lambda spark, d: baselines.full_join_topk(_spec(spark, d, name))
+    pull, bound = ALGOS[algo]
+    return lambda spark, d: engine.rank_join(_spec(spark, d, name), pull, bound)[0]
+
+
+def _depth_rows(spark, name, depths, sizes):
+    names = [x.name for x in wl.all_workloads()[name].sources]
+    return spark.createDataFrame([(i, n, int(d), int(z)) for i, (n, d, z) in enumerate(zip(names, depths, sizes))], "input int, name string, depth long, size long")
+
+
+def _corner_depths(name, pull, k=None):
+    def run(spark, d):
+        spec = _spec(spark, d, name, k=k)
+        p = corner.prefixes(spec)
+        return _depth_rows(spark, name, corner.corner_depths(spec, pull, p=p), p.sizes)
+
+    return run
+
+
+def _feasible_depths(name):
+    def run(spark, d):
+        spec = _spec(spark, d, name)
+        p = corner.prefixes(spec)
+        return _depth_rows(spark, name, feasible.feasible_depths(spec, p), p.sizes)
+
+    return run
+
+
+def _small(data, scorer, k, columns, labels):
+    """A fixed instance replayed under several algorithms: algo, depths by input, answer."""
+
+    def run(spark, d):
+        rows = []
+        for algo, (pull, bound) in labels.items():
+            got, depths, _ = replay.replay(replay.Instance([list(x) for x in data], scorer, k, replay.natural), pull, bound)
+            rows.append((algo, *depths, round(got[0], 9)))
+        return spark.createDataFrame(rows, "algo string, " + ", ".join(f"{c} int" for c in columns) + ", answer double")
+
+    return run
+
+
+_FIVE = {"corner_rr": ("round_robin", "corner"), "corner_adaptive": ("adaptive", "corner"), "feasible_rr": ("round_robin", "feasible"), "feasible_adaptive": ("adaptive", "feasible"), "admissible_rr": ("round_robin", "admissible")}
+
+
+def _growth(spark, d):
+    rows = []
+    for n in (2, 3):
+        for m in (10, 100, 300):
+            inst = replay.Instance(list(wl.growth_family(m, n)), S.plain_sum(), 1, replay.natural)
+            for algo in ("corner_adaptive", "feasible_rr"):
+                rows.append((n, m, algo, sum(replay.replay(inst, *ALGOS[algo])[1])))
+    return spark.createDataFrame(rows, "inputs int, filler int, algo string, sum_depth int")
+
+
+def _tree_depths(shape):
+    def run(spark, d):
+        """Tree against multiway operator on the 200 best rows of each input of the chain workload."""
+        spec = _spec(spark, d, "W3", k=5)
+        inputs = []
+        for i, x in enumerate(spec.inputs):
+            cols = [f"{x.name}__{k}" for k in x.keys if k in ("ck", "ok")]
+            top = spec.prepared(i).orderBy(*spec.order(i)).limit(200).select(*cols, *spec.score_columns(i)).collect()
+            inputs.append([({c.split("__")[1]: r[c] for c in cols}, tuple(r[c] for c in spec.score_columns(i))) for r in top])
+        valid = lambda keys: all(keys[a][k] == keys[b][k] for a, b, k in ((0, 1, "ck"), (1, 2, "ok")) if a in keys and b in keys)
+        join = trees.TreeJoin(inputs, spec.scorer, valid)
+        got = join.depths({"left": trees.left_deep, "right": trees.right_deep, "bushy": trees.bushy}[shape](3), 5, "adaptive")
+        return spark.createDataFrame([(i, got[i]) for i in sorted(got)], "input int, depth int")
+
+    return run
+
+
+def _paper_gadget(spark, d):
+    cases = {"satisfiable": [(1, 2, 3), (-1, 2, 3), (1, -2, 3)], "unsatisfiable": [(a, b, c) for a in (1, -1) for b in (2, -2) for c in (3, -3)]}
+    return spark.createDataFrame([(n, certify.potential_above(c, 3, 0.6), round(certify.gadget_potential(c, 3), 9)) for n, c in cases.items()], "formula string, above boolean, potential double")
+
+
+def _cover_cut(spark, d):
+    from .functions.vectors import Cover
+
+    rows = []
+    for name, start, cut in (("figure", [(0.4, 1.0), (0.7, 0.8)], (0.3, 0.6)), ("zero", [(1.0, 1.0)], (0.5, 0.0)), ("corner", [(1.0, 1.0)], (0.6, 0.6)), ("edge", [(1.0, 1.0)], (1.0, 0.6))):
+        c = Cover(2)
+        c.points = list(start)
+        c.cut(cut)
+        rows += [(name, x, y) for x, y in c.points]
+    return spark.createDataFrame(rows, "instance string, x double, y double")
+
+
+def _block_cost(spark, d):
+    spec = _spec(spark, d, "W2")
+    p = corner.prefixes(spec)
+    rows = []
+    for pull in ("round_robin", "adaptive"):
+        depths = corner.corner_depths(spec, pull, p=p)
+        rows += [(pull, z, c, costs.block_cost(depths, [z, z], [float(c), 1.0])) for z in (1, 100, 10000) for c in (1, 10)]
+    return spark.createDataFrame(rows, "algo string, z int, c int, cost double")
+
+
+def _classes(spark, d):
+    rows = []
+    for name in ("W2", "W4", "W5", "W7"):
+        c = corner.classify(_spec(spark, d, name))
+        rows.append((name, c["n"], c["e"], c["intra"], c["inter"]))
+    return spark.createDataFrame(rows, "workload string, n int, e int, intra boolean, inter boolean")
+
+
+def _ratio(spark, d):
+    rows = []
+    for name in ("W1", "W2", "W7", "W8"):
+        spec = _spec(spark, d, name)
+        p = corner.prefixes(spec)
+        rows += [(name, a, corner.corner_depths(spec, a, p=p), p.sizes) for a in ("round_robin", "adaptive")]
+    return costs.ratio_report(costs.depth_table(spark, rows))
+
+
+def _incremental(spark, d):
+    it = engine.RankJoinIterator(_spec(spark, d, "W2"))
+    it.next_k(10)
+    page = it.next_k(10)
+    cols = it.spec.id_columns()
+    schema = "rank long, " + ", ".join(f"{n} {t}" for n, t in it.spec.best(it.spec.join({i: it.spec.prepared(i) for i in range(2)})).dtypes)
+    return spark.createDataFrame([(11 + i, *r) for i, r in enumerate(page)], schema).select("rank", *cols, "score")
+
+
+def _prune(name):
+    def run(spark, d):
+        spec = _spec(spark, d, name)
+        some = spec.best(spec.join({i: spec.prepared(i).orderBy(*spec.order(i)).limit(2000) for i in range(len(spec.inputs))})).select("score").collect()
+        return baselines.prune_join(spec, some[-1]["score"] if len(some) == spec.k else 0.0)
+
+    return run
+
+
+def _rank_by(spark, d):
+    register(spark, d, ("supplier", "customer"))
+    text = """SELECT * FROM supplier s, customer c WHERE s.s_nationkey = c.c_nationkey AND c.c_mktsegment = 'BUILDING'
+              RANK BY 0.4 * (1 - (s.s_acctbal + 1000) / 11000) + 0.6 * ((c.c_acctbal + 1000) / 11000) LIMIT 10"""
+    return sqlfront.rank_by_sql(spark, text, {"s": ("s_suppkey",), "c": ("c_custkey",)})
+
+
+def _layout(spark, d):
+    """A ranked layout written, then a prefix read back through the stored bound."""
+    import uuid
+
+    from .sources.tables import read_ranked, write_ranked
+
+    spec = _spec(spark, d, "W2")
+    path = f"{shared_dir(spark)}/layout-{uuid.uuid4().hex}"
+    write_ranked(spec, 1, path)
+    return read_ranked(spark, path, "lineitem__bound", None, 2.5).groupBy().agg(F.count("*").alias("n"), F.max("lineitem__bound").alias("best"), F.min("lineitem__bound").alias("worst"))
+
+
+def _positions(spark, d):
+    from .operators.ranked import with_pos
+
+    spec = _spec(spark, d, "W2")
+    return with_pos(spec.prepared(1), spec.order(1)).select(*[c for c in spec.id_columns() if c.startswith("lineitem")], F.col("lineitem__bound").alias("bound"), "pos")
+
+
+def _pareto(fn, table, exprs):
+    def run(spark, d):
+        df = load(spark, d, table).selectExpr(*[f"CAST({e} AS DOUBLE) AS x{i}" for i, e in enumerate(exprs)])
+        return fn(df, [f"x{i}" for i in range(len(exprs))])
+
+    return run
+
+
+def _pareto_sql(table, exprs, op):
+    base = "SELECT DISTINCT " + ", ".join(f"CAST({e} AS DOUBLE) AS x{i}" for i, e in enumerate(exprs)) + f" FROM {table}"
+    n = range(len(exprs))
+    return f"WITH v AS MATERIALIZED ({base}) SELECT * FROM v WHERE NOT EXISTS (SELECT 1 FROM v o WHERE {' AND '.join(f'o.x{i} {op} v.x{i}' for i in n)} AND ({' OR '.join(f'o.x{i} <> v.x{i}' for i in n)}))"
+
+
+def _cover_check(spark, d):
+    """Every row below a read prefix lies under the prefix's cover: rows left, rows covered."""
+    spec = _spec(spark, d, "W4")
+    df, cols = spec.prepared(0), spec.score_columns(0)
+    level = 2.0 + 1.2
+    read = df.where(F.col("part__bound") >= level)
+    points = pareto.staircase_cover(read, *cols)
+    cover = F.array(*[F.array(F.lit(x), F.lit(y)) for x, y in points])
+    from .functions.vectors import covered_col
+
+    rest = df.where(F.col("part__bound") < level)
+    return rest.agg(F.count("*").alias("rest"), F.count_if(covered_col(cover, F.array(*cols))).alias("covered"))
+
+
+def _as_of(spark, d):
+    """Latest earlier view of the same user for each click: union and a running last value."""
+    e = load(spark, d, "events", ["event_id", "user_id", "ts", "event_type"]).where("event_type in ('click', 'view')")
+    w = Window.partitionBy("user_id").orderBy("ts", F.col("event_type").desc(), "event_id").rowsBetween(Window.unboundedPreceding, 0)
+    seen = e.withColumn("view_id", F.last(F.when(F.col("event_type") == "view", F.col("event_id")), ignorenulls=True).over(w))
+    return seen.where("event_type = 'click'").select("event_id", "user_id", "view_id")
+
+
+def _list_merge(spark, d):
+    return baselines.list_merge_topk(_spec(spark, d, "W14"), "pk")
+
+
+def _stream_topk(spark, d):
+    """The windowed top-K over a replayed stream, run to its end; the last windows stay open and are not emitted."""
+    e = load(spark, d, "events")
+    import uuid
+
+    base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    e.repartitionByRange(4, "ts").sortWithinPartitions("ts").write.parquet(f"{base}/in")
+    stream = streaming.events_stream(spark, f"{base}/in", e.schema, files=4)
+    out = streaming.window_topk_stream(stream, 3)
+    q = out.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/cp").trigger(availableNow=True).start()
+    q.awaitTermination()
+    pairs = spark.read.schema(out.schema).parquet(f"{base}/out")
+    w = Window.partitionBy("start").orderBy(F.col("score").desc(), "click", "view")
+    return pairs.withColumn("rank", F.row_number().over(w).cast("long")).where("rank <= 3").select(F.col("start").cast("string").alias("start"), "rank", "u", "click", "view", "score")
+
+
+#: Operators around the methods, one text for both engines.
+PROBES: dict[str, str] = {
+    "op_project_struct": "SELECT o_orderkey, o_totalprice / 500000 AS b1, o_totalprice / 500000 + 2 AS bound FROM orders",
+    "op_select_ranked": "SELECT l_orderkey, l_linenumber, l_partkey, l_extendedprice / 105000 AS b FROM lineitem WHERE l_returnflag IN ('A', 'N') AND l_quantity BETWEEN 10 AND 20 AND l_linestatus LIKE 'O%'",
+    "op_outer_list_merge": "SELECT coalesce(a.p_partkey, b.l_partkey) AS object, coalesce(a.s, 0) + coalesce(b.s, 0) AS score FROM (SELECT p_partkey, p_size / 50 AS s FROM part WHERE p_size > 25) a FULL OUTER JOIN (SELECT l_partkey, max(l_quantity) / 50 AS s FROM lineitem WHERE l_quantity > 45 GROUP BY l_partkey) b ON a.p_partkey = b.l_partkey",
+    "op_semi_join": "SELECT o_orderkey, o_totalprice FROM orders o WHERE EXISTS (SELECT 1 FROM lineitem l WHERE l.l_orderkey = o.o_orderkey AND l_quantity > 49)",
+    "op_anti_join": "SELECT c_custkey FROM customer c WHERE NOT EXISTS (SELECT 1 FROM orders o WHERE o.o_custkey = c.c_custkey)",
+    "op_cross_small": "SELECT r_regionkey, n_nationkey FROM region CROSS JOIN nation",
+    "op_aggregates": "SELECT o_orderpriority, count(*) AS n, min(o_totalprice) AS low, max(o_totalprice) AS high FROM orders GROUP BY o_orderpriority",
+    "op_count_distinct": "SELECT count(DISTINCT l_partkey) AS parts, count(DISTINCT l_suppkey) AS supps FROM lineitem",
+    "op_grouping_sets": "SELECT l_returnflag, l_linestatus, count(*) AS n, max(l_extendedprice) AS high FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_returnflag), ())",
+    "op_rollup": "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)",
+    "op_cube": "SELECT c_mktsegment, c_nationkey, count(*) AS n FROM customer GROUP BY CUBE (c_mktsegment, c_nationkey)",
+    "op_pivot": "SELECT c_nationkey, count(CASE WHEN c_mktsegment = 'BUILDING' THEN 1 END) AS building, count(CASE WHEN c_mktsegment = 'MACHINERY' THEN 1 END) AS machinery FROM customer GROUP BY c_nationkey",
+    "op_max_by": "SELECT s_nationkey, max_by(s_suppkey, s_acctbal) AS best FROM supplier GROUP BY s_nationkey",
+    "op_rank_windows": "SELECT o_orderkey, CAST(row_number() OVER w AS BIGINT) AS rn, CAST(rank() OVER w AS BIGINT) AS rk, CAST(ntile(4) OVER w AS BIGINT) AS nt FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey)",
+    "op_dense_rank": "SELECT p_partkey, CAST(dense_rank() OVER (PARTITION BY p_brand ORDER BY p_size DESC) AS BIGINT) AS grp FROM part",
+    "op_cume_dist": "SELECT o_orderkey, cume_dist() OVER (PARTITION BY o_custkey ORDER BY o_totalprice) AS cd, percent_rank() OVER (PARTITION BY o_custkey ORDER BY o_totalprice) AS pr FROM orders",
+    "op_lag_lead": "SELECT event_id, lag(value) OVER w AS before, lead(value) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)",
+    "op_first_last": "SELECT event_id, first_value(value) OVER w AS first, last_value(value) OVER w AS last, nth_value(value, 2) OVER w AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)",
+    "op_running_min": "SELECT event_id, min(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS low, max(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS high FROM events",
+    "op_sort_offset": "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20 OFFSET 30",
+    "op_union_distinct": "SELECT s_nationkey AS k FROM supplier UNION SELECT c_nationkey FROM customer",
+    "op_intersect_all": "SELECT s_nationkey AS k FROM supplier INTERSECT ALL SELECT c_nationkey FROM customer",
+    "op_except_all": "SELECT c_nationkey AS k FROM customer EXCEPT ALL SELECT s_nationkey FROM supplier",
+    "op_strings": "SELECT page_id, lower(regexp_extract(url, '://([^/]+)', 1)) AS host, length(html) AS n, contains(html, '<article>') AS article FROM pages",
+    "op_dates": "SELECT o_orderkey, CAST(CAST(o_orderdate AS DATE) AS STRING) AS day, year(o_orderdate) AS y, month(o_orderdate) AS m FROM orders",
+    "op_math": "SELECT o_orderkey, greatest(0.0, least(1.0, o_totalprice / 400000)) AS clamped, CASE WHEN o_totalprice = 0 THEN NULL ELSE 1 / o_totalprice END AS reciprocal FROM orders",
+    "op_conditional": "SELECT c_custkey, CASE WHEN c_mktsegment = 'BUILDING' THEN 1 ELSE 0 END AS flag, coalesce(nullif(c_mktsegment, 'BUILDING'), 'none') AS other FROM customer",
+    "op_scalar_subquery": "SELECT o_orderkey FROM orders WHERE o_totalprice >= (SELECT min(v) FROM (SELECT o_totalprice AS v FROM orders ORDER BY v DESC LIMIT 25) t)",
+    "op_lateral_topk": "SELECT c.c_custkey, t.o_orderkey, t.o_totalprice FROM customer c, LATERAL (SELECT o_orderkey, o_totalprice FROM orders o WHERE o.o_custkey = c.c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 2) t",
+    "op_cte_subquery_input": "WITH sold AS (SELECT l_orderkey, max(l_extendedprice) AS p FROM lineitem GROUP BY l_orderkey) SELECT o_orderkey, o_totalprice / 500000 + p / 105000 AS score FROM orders JOIN sold ON o_orderkey = l_orderkey ORDER BY score DESC, o_orderkey LIMIT 50",
+    "op_tumbling_window": "SELECT user_id, CAST(date_trunc('day', ts) AS STRING) AS day, count(*) AS n, max(value) AS best FROM events GROUP BY user_id, date_trunc('day', ts)",
+}
+
+
+def _probe(text):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        import re
+
+        register(spark, d, sorted(set(re.findall(r"\b(region|nation|customer|supplier|part|orders|lineitem|events|documents|embeddings|pages|benchmark|labels|conversations)\b", text))))
+        return spark.sql(text)
+
+    return run
+
+
+def queries() -> dict:
+    q: dict = {}
+    for name in TOPK:
+        q[f"topk_{name}_full"] = _topk(name, "full")
+        for algo in ("corner_adaptive", "feasible_rr") if name not in ("W2", "W7", "W18a") else ALGOS:
+            q[f"topk_{name}_{algo}"] = _topk(name, algo)
+    q["topk_W2_auto"] = lambda s, d: engine.rank_join(_spec(s, d, "W2"), bound="auto")[0]
+    q["topk_W18a_auto"] = lambda s, d: engine.rank_join(_spec(s, d, "W18a"), bound="auto")[0]
+    q["theta_W11"] = lambda s, d: baselines.full_join_topk(_spec(s, d, "W11"))
+    for k in (1, 100):
+        q[f"topk_W2_k{k}"] = lambda s, d, k=k: engine.rank_join(_spec(s, d, "W2", k=k))[0]
+    for n, sc in SCORERS.items():
+        q[f"topk_W2_scorer_{n}"] = lambda s, d, sc=sc: engine.rank_join(_spec(s, d, "W2", scorer=sc), "round_robin", "corner")[0]
+    q["topk_W5_with_ties"] = lambda s, d: baselines.full_join_with_ties(_spec(s, d, "W5"))
+    q["topk_W4_trimmed"] = lambda s, d: engine.trimmed_topk(_spec(s, d, "W4"))
+    q["topk_per_nation_W1"] = lambda s, d: engine.topk_per_group(_spec(s, d, "W1"), "supplier__nk", 3)
+    for name in DEPTHS:
+        for pull, short in (("round_robin", "corner_rr"), ("adaptive", "corner_adaptive")):
+            q[f"depths_{name}_{short}"] = _corner_depths(name, pull)
+    for name in ("W2", "W6", "W7", "W18a"):
+        q[f"depths_{name}_feasible_rr"] = _feasible_depths(name)
+    for k in (1, 100):
+        q[f"depths_W2_k{k}_corner_rr"] = _corner_depths("W2", "round_robin", k)
+    q["corner_floor_W2"] = lambda s, d: (lambda spec: (lambda p: _depth_rows(s, "W2", corner.corner_floor(spec, p), p.sizes))(corner.prefixes(spec)))(_spec(s, d, "W2"))
+    q["prune_join_W2"], q["prune_join_W7"] = _prune("W2"), _prune("W7")
+    q["list_merge_W14"] = _list_merge
+    q["incremental_page2_W2"] = _incremental
+    q["rank_by_sql_W1"] = _rank_by
+    q["ranked_layout_W2"] = _layout
+    q["positions_lineitem"] = _positions
+    q["pareto_min_part"] = _pareto(pareto.pareto_min, "part", [wl.CHEAP, wl.SIZE])
+    q["pareto_max_lineitem"] = _pareto(pareto.pareto_max, "lineitem", [wl.EXT, wl.DISC, wl.QTY])
+    q["cover_check_W4"] = _cover_check
+    q["block_cost_W2"], q["tie_classes"], q["ratio_report"] = _block_cost, _classes, _ratio
+    q["paper_three_way"] = _small(wl.THREE_WAY, S.plain_sum(), 1, ["d1", "d2", "d3"], _FIVE)
+    q["paper_two_way"] = _small(wl.TWO_WAY, S.plain_sum(), 1, ["d1", "d2"], _FIVE)
+    q["paper_region_a"] = _small((wl.REGION_LEFT, wl.REGION_A), S.plain_sum(), 1, ["d1", "d2"], _FIVE)
+    q["paper_region_b"] = _small((wl.REGION_LEFT, wl.REGION_B), S.plain_sum(), 1, ["d1", "d2"], _FIVE)
+    q["paper_growth"], q["paper_gadget"], q["paper_cover_cuts"] = _growth, _paper_gadget, _cover_cut
+    for shape in ("left", "right", "bushy"):
+        q[f"tree_depths_W3_{shape}"] = _tree_depths(shape)
+    q["as_of_events"] = _as_of
+    q["stream_window_topk"] = _stream_topk
+    q["batch_window_topk"] = lambda s, d: streaming.window_topk_batch(load(s, d, "events"), 3).withColumn("start", F.col("start").cast("string"))
+    for name, text in PROBES.items():
+        q[name] = _probe(text)
+    return q
+
+
+def _values(columns: str, rows: list[str]) -> str:
+    return f"SELECT * FROM (VALUES {', '.join(rows)}) t({columns})"
+
+
+def oracle_sql() -> dict[str, str]:
+    W, o = wl.all_workloads(), dict(PROBES)
+    for name in queries():
+        parts = name.split("_")
+        if parts[0] == "topk" and parts[1] in W and not name.endswith(("_with_ties", "_trimmed")) and "_k" not in name and "_scorer_" not in name:
+            o[name] = wl.topk_sql(W[parts[1]])
+        elif parts[0] == "depths" and parts[2] == "corner":
+            o[name] = wl.depths_sql(W[parts[1]], "round_robin" if parts[3] == "rr" else "adaptive")
+    o["theta_W11"] = wl.topk_sql(W["W11"])
+    o["topk_W4_trimmed"] = wl.topk_sql(W["W4"])
+    for k in (1, 100):
+        o[f"topk_W2_k{k}"] = wl.topk_sql(W["W2"], k)
+        o[f"depths_W2_k{k}_corner_rr"] = wl.depths_sql(W["W2"], "round_robin", k)
+    for n, sc in SCORERS.items():
+        o[f"topk_W2_scorer_{n}"] = wl.topk_sql(W["W2"], scorer=sc)
+    w5, ids5 = W["W5"], ", ".join(wl.id_columns(W["W5"]))
+    o["topk_W5_with_ties"] = f"SELECT {ids5}, score FROM (SELECT *, rank() OVER (ORDER BY score DESC) AS r FROM ({wl.joined_sql(w5)}) _j) _r WHERE r <= 10"
+    ids1 = ", ".join(wl.id_columns(W["W1"]))
+    o["topk_per_nation_W1"] = f"SELECT grp, rank, {ids1}, score FROM (SELECT supplier__nk AS grp, row_number() OVER (PARTITION BY supplier__nk ORDER BY score DESC, {ids1}) AS rank, {ids1}, score FROM ({wl.joined_sql(W['W1'])}) _j) _r WHERE rank <= 3"
+    o["corner_floor_W2"] = f"WITH a AS ({wl.input_sql(W['W2'], 0)}), b AS ({wl.input_sql(W['W2'], 1)}), k AS (SELECT min(score) AS s FROM ({wl.topk_sql(W['W2'])}) t) SELECT 0 AS input, 'orders' AS name, least((SELECT count(*) FROM a, k WHERE orders__bound > s) + 1, (SELECT count(*) FROM a)) AS depth, (SELECT count(*) FROM a) AS size UNION ALL SELECT 1, 'lineitem', least((SELECT count(*) FROM b, k WHERE lineitem__bound > s) + 1, (SELECT count(*) FROM b)), (SELECT count(*) FROM b)"
+    o["prune_join_W2"], o["prune_join_W7"] = wl.topk_sql(W["W2"]), wl.topk_sql(W["W7"])
+    score = wl.score_sql(W["W14"])
+    lists = [wl.input_sql(W["W14"], i) for i in range(3)]
+    zero = score
+    for c in ("cheap__b1", "sized__b1", "sold__b1"):
+        zero = zero.replace(c, f"coalesce({c}, 0)")
+    o["list_merge_W14"] = f"SELECT row_number() OVER (ORDER BY score DESC, object) AS rank, object, score FROM (SELECT coalesce(cheap__pk, sized__pk, sold__pk) AS object, {zero} AS score FROM ({lists[0]}) a FULL JOIN ({lists[1]}) b ON cheap__pk = sized__pk FULL JOIN ({lists[2]}) c ON coalesce(cheap__pk, sized__pk) = sold__pk ORDER BY score DESC, object LIMIT 10) t"
+    ids2 = ", ".join(wl.id_columns(W["W2"]))
+    o["incremental_page2_W2"] = f"SELECT rank, {ids2}, score FROM ({wl.topk_sql(W['W2'], 20)}) t WHERE rank > 10"
+    o["rank_by_sql_W1"] = f"SELECT row_number() OVER (ORDER BY score DESC, s__s_suppkey, c__c_custkey) AS rank, s__s_suppkey, c__c_custkey, score FROM (SELECT s_suppkey AS s__s_suppkey, c_custkey AS c__c_custkey, (CAST(0.4 AS DOUBLE) * CAST((1 - (s_acctbal + 1000) / 11000) AS DOUBLE) + CAST(0.6 AS DOUBLE) * CAST(((c_acctbal + 1000) / 11000) AS DOUBLE)) AS score FROM supplier, customer WHERE s_nationkey = c_nationkey AND c_mktsegment = 'BUILDING' ORDER BY score DESC, s_suppkey, c_custkey LIMIT 10) t"
+    o["ranked_layout_W2"] = f"SELECT count(*) AS n, max(lineitem__bound) AS best, min(lineitem__bound) AS worst FROM ({wl.input_sql(W['W2'], 1)}) t WHERE lineitem__bound >= 2.5"
+    line = ", ".join(c for c in wl.id_columns(W["W2"]) if c.startswith("lineitem"))
+    o["positions_lineitem"] = f"SELECT {line}, lineitem__bound AS bound, row_number() OVER (ORDER BY lineitem__bound DESC, {line}) AS pos FROM ({wl.input_sql(W['W2'], 1)}) t"
+    o["pareto_min_part"] = _pareto_sql("part", [wl.CHEAP, wl.SIZE], "<=")
+    o["pareto_max_lineitem"] = _pareto_sql("lineitem", [wl.EXT, wl.DISC, wl.QTY], ">=")
+    # every row that was not read must be under the cover
+    o["cover_check_W4"] = f"SELECT count(*) AS rest, count(*) AS covered FROM ({wl.input_sql(W['W4'], 0)}) t WHERE part__bound < {2.0 + 1.2}"
+    small = {"paper_three_way": ("algo, d1, d2, d3, answer", ["('corner_rr',6,5,5,2.5e0)", "('corner_adaptive',6,3,3,2.5e0)", "('feasible_rr',3,3,3,2.5e0)", "('feasible_adaptive',4,3,3,2.5e0)", "('admissible_rr',3,3,3,2.5e0)"])}
+    small["paper_two_way"] = ("algo, d1, d2, answer", ["('corner_rr',6,2,2.5e0)", "('corner_adaptive',6,1,2.5e0)", "('feasible_rr',1,1,2.5e0)", "('feasible_adaptive',1,1,2.5e0)", "('admissible_rr',1,1,2.5e0)"])
+    small["paper_region_a"] = ("algo, d1, d2, answer", ["('corner_rr',4,5,2.9e0)", "('corner_adaptive',2,5,2.9e0)", "('feasible_rr',3,3,2.9e0)", "('feasible_adaptive',2,3,2.9e0)", "('admissible_rr',4,5,2.9e0)"])
+    small["paper_region_b"] = ("algo, d1, d2, answer", ["('corner_rr',4,6,2.9e0)", "('corner_adaptive',2,6,2.9e0)", "('feasible_rr',4,4,2.9e0)", "('feasible_adaptive',2,4,2.9e0)", "('admissible_rr',4,4,2.9e0)"])
+    small["paper_gadget"] = ("formula, above, potential", ["('satisfiable', true, 1.1e0)", "('unsatisfiable', false, 0.6e0)"])
+    small["paper_cover_cuts"] = ("instance, x, y", ["('figure',0.3e0,1.0e0)", "('figure',0.7e0,0.6e0)", "('zero',0.5e0,1.0e0)", "('corner',0.6e0,1.0e0)", "('corner',1.0e0,0.6e0)", "('edge',1.0e0,1.0e0)"])
+    small["paper_growth"] = ("inputs, filler, algo, sum_depth", [f"({n},{m},'{a}',{v})" for n in (2, 3) for m in (10, 100, 300) for a, v in (("corner_adaptive", m + 2 + (1 if n == 2 else 6)), ("feasible_rr", 2 if n == 2 else 9))])
+    o |= {k: _values(*v) for k, v in small.items()}
+    costs_sql = []
+    for pull in ("round_robin", "adaptive"):
+        costs_sql.append(f"SELECT '{pull}' AS algo, z, c, CAST(sum(CASE WHEN input = 0 THEN c ELSE 1 END * ceil(depth / z)) AS DOUBLE) AS cost FROM ({wl.depths_sql(W['W2'], pull)}) d, (SELECT unnest([1, 100, 10000]) AS z) z, (SELECT unnest([1, 10]) AS c) c GROUP BY z, c")
+    o["block_cost_W2"] = " UNION ALL ".join(costs_sql)
+    classes = []
+    for name in ("W2", "W4", "W5", "W7"):
+        w = W[name]
+        at = [f"(SELECT count(*) FROM ({wl.input_sql(w, i)}) t, k WHERE {w.sources[i].name}__bound = s)" for i in range(2)]
+        classes.append(f"(WITH k AS (SELECT min(score) AS s FROM ({wl.topk_sql(w)}) t) SELECT '{name}' AS workload, 2 AS n, {max(len(x.scores) for x in w.sources)} AS e, ({at[0]} >= 2 OR {at[1]} >= 2) AS intra, ({at[0]} >= 1 AND {at[1]} >= 1) AS inter)")
+    o["tie_classes"] = " UNION ALL ".join(classes)
+    each = " UNION ALL ".join(f"SELECT '{n}' AS workload, '{p}' AS algo, CAST(sum(depth) AS BIGINT) AS cost FROM ({wl.depths_sql(W[n], p)}) d" for n in ("W1", "W2", "W7", "W8") for p in ("round_robin", "adaptive"))
+    o["ratio_report"] = f"SELECT workload, algo, cost, cost / min(cost) OVER (PARTITION BY workload) AS ratio FROM ({each}) t"
+    o["as_of_events"] = "SELECT event_id, user_id, view_id FROM (SELECT event_id, user_id, event_type, last_value(CASE WHEN event_type = 'view' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_type DESC, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS view_id FROM events WHERE event_type IN ('click', 'view')) t WHERE event_type = 'click'"
+    pairs = "SELECT date_trunc('day', c.ts) AS start, c.user_id AS u, c.event_id AS click, v.event_id AS view, c.value / 500 + v.value / 500 AS score FROM events c JOIN events v ON c.user_id = v.user_id AND date_trunc('day', c.ts) = date_trunc('day', v.ts) WHERE c.event_type = 'click' AND v.event_type = 'view'"
+    ranked = f"SELECT start, row_number() OVER (PARTITION BY start ORDER BY score DESC, click, view) AS rank, u, click, view, score FROM ({pairs}) p"
+    o["batch_window_topk"] = f"SELECT CAST(start AS VARCHAR) AS start, rank, u, click, view, score FROM ({ranked}) r WHERE rank <= 3"
+    return {k: v for k, v in o.items() if k in queries()}
