@@ -11,7 +11,7 @@ from pyspark.sql import SparkSession
 
 from .functions import scorer as S
 from .operators.spec import RankInput, RankJoinSpec
-from .sources.tables import load
+from .sources.tables import load, materialise
 
 
 @dataclass(frozen=True)
@@ -23,6 +23,7 @@ class Source:
     keys: tuple[tuple[str, str], ...]
     scores: tuple[str, ...]
     duck: str = ""
+    freeze: bool = False  # scores are costly: computed once and stored
 
 
 @dataclass(frozen=True)
@@ -78,9 +79,9 @@ def clicks(kind, name):
 
 def probe(vec: int, name: str) -> Source:
     target = f"(SELECT embedding FROM embeddings WHERE vec_id = {vec})"
-    spark = f"(SELECT vec_id, label, aggregate(zip_with(embedding, {target}, (x, y) -> CAST(x AS DOUBLE) * CAST(y AS DOUBLE)), CAST(0 AS DOUBLE), (a, x) -> a + x) AS cosine FROM embeddings)"
+    spark = f"(SELECT vec_id, label, aggregate(zip_with(embedding, target, (x, y) -> CAST(x AS DOUBLE) * CAST(y AS DOUBLE)), CAST(0 AS DOUBLE), (a, x) -> a + x) AS cosine FROM (SELECT *, {target} AS target FROM embeddings))"
     duck = f"(SELECT vec_id, label, list_reduce(list_prepend(CAST(0 AS DOUBLE), list_transform(list_zip(embedding, {target}), lambda t: CAST(t[1] AS DOUBLE) * CAST(t[2] AS DOUBLE))), lambda a, x: a + x) AS cosine FROM embeddings)"
-    return Source(name, ("embeddings",), spark, ("vec_id",), (("g", "label"),), ("greatest((1 + cosine) / 2, 0)",), duck)
+    return Source(name, ("embeddings",), spark, ("vec_id",), (("g", "label"),), ("greatest((1 + cosine) / 2, 0)",), duck, True)
 
 
 SEGMENT = "CASE WHEN c_mktsegment = 'BUILDING' THEN 1 ELSE 0 END"
@@ -117,6 +118,7 @@ def spec(spark: SparkSession, folder: str, w: Workload, k: int | None = None, sc
         for t in src.tables:
             load(spark, folder, t).createOrReplaceTempView(t)
         df = spark.sql(f"SELECT * FROM {src.sql}")
+        df = materialise(df, "ranked-input") if src.freeze else df
         inputs.append(RankInput(src.name, df, src.ids, src.scores, dict(src.keys)))
     return RankJoinSpec(tuple(inputs), scorer or w.scorer, k or w.k, w.on, w.theta)
 
