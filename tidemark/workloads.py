@@ -81,7 +81,7 @@ def probe(vec: int, name: str) -> Source:
     target = f"(SELECT embedding FROM embeddings WHERE vec_id = {vec})"
     spark = f"(SELECT vec_id, label, aggregate(zip_with(embedding, target, (x, y) -> CAST(x AS DOUBLE) * CAST(y AS DOUBLE)), CAST(0 AS DOUBLE), (a, x) -> a + x) AS cosine FROM (SELECT *, {target} AS target FROM embeddings))"
     duck = f"(SELECT vec_id, label, list_reduce(list_prepend(CAST(0 AS DOUBLE), list_transform(list_zip(embedding, {target}), lambda t: CAST(t[1] AS DOUBLE) * CAST(t[2] AS DOUBLE))), lambda a, x: a + x) AS cosine FROM embeddings)"
-    return Source(name, ("embeddings",), spark, ("vec_id",), (("g", "label"),), ("greatest((1 + cosine) / 2, 0)",), duck, True)
+    return Source(name, ("embeddings",), spark, ("vec_id",), (("g", "label"),), ("least(greatest((1 + cosine) / 2, 0), 1)",), duck, True)
 
 
 SEGMENT = "CASE WHEN c_mktsegment = 'BUILDING' THEN 1 ELSE 0 END"
