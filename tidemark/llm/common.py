@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 DOCUMENT_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
@@ -50,3 +53,28 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
 
 def shuffle_width(spark: SparkSession) -> int:
     return max(2, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))
+
+
+def texts(batch: pa.RecordBatch, name: str = "text") -> Iterator[bytes | None]:
+    """UTF-8 bytes of a column, one value at a time, so that a batch is never held twice."""
+    column = batch.column(name).cast(pa.binary())
+    for i in range(len(column)):
+        yield column[i].as_py()
+
+
+def lean(run: Callable) -> Callable:
+    """An Arrow function whose worker gives memory back: large arrays are mapped on their own, and what the
+    allocators keep is released when the task ends (workers are reused by later stages)."""
+
+    def wrapped(batches):
+        libc = ctypes.CDLL(None)
+        if hasattr(libc, "mallopt"):
+            libc.mallopt(-3, 1 << 20)  # M_MMAP_THRESHOLD
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            if hasattr(libc, "malloc_trim"):
+                libc.malloc_trim(0)
+
+    return wrapped

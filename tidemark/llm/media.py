@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import lean
+
 #: fixed values: magic bytes and where in the format they stand
 MAGIC = {
     "png": (b"\x89PNG\r\n\x1a\n", 0),
@@ -276,7 +278,7 @@ def store_texts(docs: DataFrame, unit: int = 576) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            text = batch.column("text").cast(pa.large_binary())
+            text = batch.column("text").cast(pa.binary())
             # in slices, so that no output batch is much larger than 16 MB
             i, n = 0, len(text)
             while i < n:
@@ -290,7 +292,7 @@ def store_texts(docs: DataFrame, unit: int = 576) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(first, i - first), pa.array(sizes, pa.int64()), pa.array(media, pa.binary())], ["doc_id", "n_bytes", "media"])
 
     kind = dict(docs.dtypes)["doc_id"]
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_bytes long, media binary")
+    return docs.select("doc_id", "text").mapInArrow(lean(run), f"doc_id {kind}, n_bytes long, media binary")
 
 
 def media_features(stored: DataFrame, declared: str = "application/octet-stream") -> DataFrame:
@@ -314,4 +316,4 @@ def media_features(stored: DataFrame, declared: str = "application/octet-stream"
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("n_bytes"), *(pa.array([r[j] for r in out], k) for j, k in enumerate(kinds))], ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
 
     kind = dict(stored.dtypes)["doc_id"]
-    return stored.mapInArrow(run, f"doc_id {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+    return stored.mapInArrow(lean(run), f"doc_id {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialise, shuffle_width
+from .common import lean, materialise, shuffle_width, texts
 
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 _PRIME = np.uint64(0x9E3779B97F4A7C15)
@@ -216,10 +216,16 @@ def signatures(s: np.ndarray, percent: int) -> np.ndarray:
 def _profile(n: int, percent: int):
     def run(batches):
         for batch in batches:
-            sets = [shingle_set(t, n) for t in batch.column("text").cast(pa.large_binary()).to_pylist()]
-            sk = np.array([sketch(s) for s in sets], np.int64).reshape(len(sets), SKETCH_WORDS)
+            sizes, classes, short, long = [], [], [], []
+            for t in texts(batch):
+                s = shingle_set(t, n)
+                sizes.append(len(s))
+                classes.append(class_of(s))
+                short.append(sketch(s))
+                long.append(long_sketch(s, percent))
+            sk = np.array(short, np.int64).reshape(len(short), SKETCH_WORDS)
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("th"), pa.array([len(s) for s in sets], pa.int64()), pa.array([class_of(s) for s in sets], pa.int64()), *(pa.array(sk[:, i]) for i in range(SKETCH_WORDS)), pa.array([long_sketch(s, percent) for s in sets], pa.binary())],
+                [batch.column("doc_id"), batch.column("th"), pa.array(sizes, pa.int64()), pa.array(classes, pa.int64()), *(pa.array(sk[:, i]) for i in range(SKETCH_WORDS)), pa.array(long, pa.binary())],
                 ["doc_id", "th", "n", "cls", *(f"s{i}" for i in range(SKETCH_WORDS)), "sketch"],
             )
 
@@ -231,7 +237,7 @@ def _pack(n: int, percent: int, parts: int):
         for batch in batches:
             sigs, owner = [], []
             held = 0
-            for t in batch.column("text").cast(pa.large_binary()).to_pylist():
+            for t in texts(batch):
                 s = shingle_set(t, n)
                 if not len(s):
                     continue
@@ -239,7 +245,7 @@ def _pack(n: int, percent: int, parts: int):
                 sigs.append(x)
                 owner.append((class_of(s), len(x)))
                 held += len(x)
-                if held > 1_000_000:
+                if held > 500_000:
                     yield _packed(sigs, owner, parts)
                     sigs, owner, held = [], [], 0
             if held:
@@ -315,9 +321,9 @@ def _meet(batches):
 def _sets(n: int):
     def run(batches):
         for batch in batches:
-            sets = [shingle_set(t, n) for t in batch.column("text").cast(pa.large_binary()).to_pylist()]
             # an id that stands on several rows also brings texts of other classes: those go
-            mine = [s.tobytes() if class_of(s) == c else None for s, c in zip(sets, batch.column("cls").to_pylist())]
+            sets = ((shingle_set(t, n), c) for t, c in zip(texts(batch), batch.column("cls").to_pylist()))
+            mine = [s.tobytes() if class_of(s) == c else None for s, c in sets]
             yield pa.RecordBatch.from_arrays([batch.column("cls"), pa.array(mine, pa.binary())], ["cls", "elements"])
 
     return run
@@ -351,7 +357,7 @@ def _bounded(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     fits = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent) & (apart * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent))
     near = pairs.join(left, "a").join(right, "b").where(fits).select("a", "b", "na", "nb")
     long = near.join(classes.select(F.col("cls").alias("a"), F.col("sketch").alias("ka")), "a").join(classes.select(F.col("cls").alias("b"), F.col("sketch").alias("kb")), "b")
-    return long.mapInArrow(_sketched(percent), "a long, b long")
+    return long.mapInArrow(lean(_sketched(percent)), "a long, b long")
 
 
 def _sketched(percent: int):
@@ -370,11 +376,11 @@ def _linked(docs: DataFrame, pairs: DataFrame, classes: DataFrame, n: int, perce
     pairs = materialise(_bounded(pairs, classes, percent), "ngram-pairs")
     needed = pairs.select(F.col("a").alias("cls")).union(pairs.select("b")).distinct()
     reps = classes.join(needed, "cls", "left_semi").select(F.col("rep").alias("_rep"), "cls")
-    texts = docs.select(F.col("doc_id").cast("long").alias("_doc"), "text").join(reps, F.col("_doc").eqNullSafe(F.col("_rep"))).select("cls", "text")
-    sets = materialise(texts.mapInArrow(_sets(n), "cls long, elements binary").where("elements is not null"), "ngram-sets")
+    wanted = docs.select(F.col("doc_id").cast("long").alias("_doc"), "text").join(reps, F.col("_doc").eqNullSafe(F.col("_rep"))).select("cls", "text")
+    sets = materialise(wanted.mapInArrow(lean(_sets(n)), "cls long, elements binary").where("elements is not null"), "ngram-sets")
     right = pairs.join(sets.select(F.col("cls").alias("b"), F.col("elements").alias("eb")), "b")
     both = right.join(sets.select(F.col("cls").alias("a"), F.col("elements").alias("ea")), "a")
-    return both.select("a", "b", "ea", "eb").mapInArrow(_verify(percent), "a long, b long").distinct()
+    return both.select("a", "b", "ea", "eb").mapInArrow(lean(_verify(percent)), "a long, b long").distinct()
 
 
 def components(edges: DataFrame, spark: SparkSession) -> DataFrame:
@@ -462,14 +468,14 @@ def link_documents(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
     """doc_id, th (hash of the text), n_shingles, cls (equal sets share it), component_id for every document."""
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    profile = materialise(rows.withColumn("th", F.xxhash64("text")).mapInArrow(_profile(n, percent), "doc_id long, th long, n long, cls long, " + ", ".join(f"s{i} long" for i in range(SKETCH_WORDS)) + ", sketch binary"), "ngram-profile")
+    profile = materialise(rows.withColumn("th", F.xxhash64("text")).mapInArrow(lean(_profile(n, percent)), "doc_id long, th long, n long, cls long, " + ", ".join(f"s{i} long" for i in range(SKETCH_WORDS)) + ", sketch binary"), "ngram-profile")
     words = [f"s{i}" for i in range(SKETCH_WORDS)]
     classes = profile.where("n > 0").groupBy("cls").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), *(F.first(w).alias(w) for w in words), F.first("sketch").alias("sketch"))
     classes = materialise(classes, "ngram-classes")
 
     parts = 2 * shuffle_width(spark)
-    packed = rows.mapInArrow(_pack(n, percent, parts), "q int, sig binary, cls binary").repartition(shuffle_width(spark), "q")
-    met = materialise(packed.mapInArrow(_meet, "kind int, a long, b long"), "ngram-met")
+    packed = rows.mapInArrow(lean(_pack(n, percent, parts)), "q int, sig binary, cls binary").repartition(shuffle_width(spark), "q")
+    met = materialise(packed.mapInArrow(lean(_meet), "kind int, a long, b long"), "ngram-met")
     stars = met.where("kind = 0").select("a", "b").distinct()
     links = materialise(_linked(rows, stars, classes, n, percent), "ngram-links")
     labels = components(links, spark)
@@ -483,7 +489,7 @@ def link_documents(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
     rest = rest.select("*", others.alias("o")).select("sig", "cls", "label", "blk", F.least("blk", "o").alias("i"), F.greatest("blk", "o").alias("j"))
     rest = rest.join(classes.select("cls", "n", "sketch"), "cls")
     blocks = rest.repartition(shuffle_width(spark), "sig", "i", "j").sortWithinPartitions("sig", "i", "j")
-    crossed = blocks.mapInArrow(_cross(percent), "a long, b long").distinct()
+    crossed = blocks.mapInArrow(lean(_cross(percent)), "a long, b long").distinct()
     crossed = crossed.join(stars, ["a", "b"], "left_anti")
     more = materialise(_linked(rows, crossed, classes, n, percent), "ngram-links")
     if more.limit(1).count():

@@ -18,15 +18,19 @@ empty result; other columns are ignored.
 from __future__ import annotations
 
 import os
+import re
 import zlib
-from array import array
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
+from .common import lean
+
+_CLOSING = re.compile(rb"([a-z])([.,;:!?])(?=[ \n])")
 POOL = 2000
 _GROUP = 2_000_000
 _SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -39,56 +43,114 @@ class Limits:
     loss: int = 4096
 
 
+class _Numbers(dict):
+    """stretch -> number; a new one gets the next number and waits in ``pending``."""
+
+    def __init__(self):
+        super().__init__()
+        self.pending: list[bytes] = []
+
+    def __missing__(self, stretch: bytes) -> int:
+        n = self[stretch] = len(self)
+        self.pending.append(stretch)
+        return n
+
+
 class StretchTokenizer:
-    """ids of texts through a table of blank-free stretches (at most ``limit`` of them)."""
+    """ids of texts through a table of blank-free stretches, emptied when it has ``limit`` of them.
 
-    limit = 300_000
+    Stretches that are one run of letters, or that and one closing mark, are tokenized many at a time in
+    one string: their pieces end where a token ends a word, which is checked by count; all others, and
+    strings where the count is off, go one by one."""
+
+    limit = 500_000
+    _MARKS = frozenset(".,;:!?")
 
     def __init__(self, tokenizer_json: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_str(tokenizer_json)
+        vocab = self.tokenizer.get_vocab()
+        self.ends = np.zeros(max(vocab.values()) + 1, bool)
+        self.ends[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
         self.clear()
 
     def clear(self) -> None:
-        self.index: dict[bytes, int] = {}
-        self.flat, self.start, self.length = array("I"), array("I"), array("I")
+        self.numbers = _Numbers()
+        self.start = self.length = np.empty(0, np.int64)
+        self.flat = np.empty(0, np.uint32)
 
     def _learn(self, stretches: list[bytes]) -> None:
-        if len(self.index) + len(stretches) > self.limit:
-            self.clear()
-        for k in range(0, len(stretches), 4096):
-            part = stretches[k : k + 4096]
-            for s, e in zip(part, self.tokenizer.encode_batch_fast([s.decode("utf-8") for s in part], add_special_tokens=False)):
-                ids = e.ids
-                self.index[s] = len(self.start)
-                self.start.append(len(self.flat))
-                self.length.append(len(ids))
-                self.flat.extend(ids)
+        base, n = len(self.start), len(stretches)
+        start, length = np.zeros(n, np.int64), np.zeros(n, np.int64)
+        parts, size = [self.flat], len(self.flat)
+        plain, ends, place, rest = [], [], [], []
+        for i, s in enumerate(stretches):
+            t = s.decode("utf-8")
+            if t.isalpha():
+                ends.append(1)
+            elif t[-1] in self._MARKS and t[:-1].isalpha():
+                t = t[:-1] + " " + t[-1]
+                ends.append(2)
+            else:
+                rest.append(i)
+                continue
+            plain.append(t)
+            place.append(i)
+        for k in range(0, len(plain), 2048):
+            own = place[k : k + 2048]
+            ids = np.array(self.tokenizer.encode(" ".join(plain[k : k + 2048]), add_special_tokens=False).ids, np.uint32)
+            stops = np.flatnonzero(self.ends[ids]) + 1
+            want = np.cumsum(ends[k : k + 2048])
+            if len(stops) != want[-1]:
+                rest += own
+                continue
+            stops = stops[want - 1]
+            length[own] = np.diff(stops, prepend=0)
+            start[own] = size + stops - length[own]
+            parts.append(ids)
+            size += len(ids)
+        for k in range(0, len(rest), 2048):
+            part = rest[k : k + 2048]
+            for i, e in zip(part, self.tokenizer.encode_batch_fast([stretches[i].decode("utf-8") for i in part], add_special_tokens=False)):
+                parts.append(np.array(e.ids, np.uint32))
+                start[i], length[i] = size, len(parts[-1])
+                size += length[i]
+        self.flat = np.concatenate(parts)
+        assert base + n == len(self.numbers)
+        self.start, self.length = np.concatenate([self.start, start]), np.concatenate([self.length, length])
 
     def encode(self, texts: list[bytes]) -> list[np.ndarray]:
         """uint32 ids of each text."""
-        words = [t.split() for t in texts]
-        every = {w for ws in words for w in ws}
-        missing = [w for w in every if w not in self.index]
-        if missing:
-            if len(self.index) + len(missing) > self.limit:
-                self.clear()
-                missing = list(every)
-            self._learn(missing)
-        flat, start, length = (np.array(x, dtype=np.uint32) for x in (self.flat, self.start, self.length))
+        if len(self.numbers) > self.limit:
+            self.clear()
+        number = self.numbers.__getitem__
+        found = []
+        for t in texts:
+            if b"<|" not in t:  # special tokens are case-sensitive
+                # the tokenizer lower-cases, and a closing mark after a letter is a piece of its own
+                t = _CLOSING.sub(rb"\1 \2", t.lower())
+            words = t.split()
+            found.append(np.fromiter(map(number, words), np.int64, len(words)))
+        if self.numbers.pending:
+            self._learn(self.numbers.pending)
+            self.numbers.pending = []
         out = []
-        get = self.index.__getitem__
-        for ws in words:
-            at = np.fromiter(map(get, ws), np.int64, len(ws))
-            n = length[at].astype(np.int64)
+        for at in found:
+            n = self.length[at]
             ends = np.cumsum(n)
             total = int(ends[-1]) if len(ends) else 0
-            out.append(flat[np.arange(total) + np.repeat(start[at].astype(np.int64) - (ends - n), n)])
+            out.append(self.flat[np.arange(total) + np.repeat(self.start[at] - (ends - n), n)])
         return out
 
 
+@lru_cache(maxsize=1)
+def shared_tokenizer(tokenizer_json: str) -> StretchTokenizer:
+    """The worker's own tokenizer: its table serves all tasks that the worker runs."""
+    return StretchTokenizer(tokenizer_json)
+
+
 class Packer:
     """Open items and the sequences made of them; ``emit`` gets rows."""
 
@@ -171,7 +233,7 @@ def pack(docs: DataFrame, tokenizer_json: str, end_id: int = 2, limits: Limits =
     """One row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
 
     def run(batches):
-        tokenizer = StretchTokenizer(tokenizer_json)
+        tokenizer = shared_tokenizer(tokenizer_json)
         packer = Packer(limits, least_piece, TaskContext.get().partitionId() << 40)
 
         def out():
@@ -179,7 +241,7 @@ def pack(docs: DataFrame, tokenizer_json: str, end_id: int = 2, limits: Limits =
             return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in range(7)], ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"])
 
         for batch in batches:
-            texts, ids = batch.column("text").cast(pa.large_binary()), batch.column("doc_id").to_pylist()
+            texts, ids = batch.column("text").cast(pa.binary()), batch.column("doc_id").to_pylist()
             i, n = 0, len(ids)
             while i < n:
                 part, size, first = [], 0, i
@@ -197,4 +259,4 @@ def pack(docs: DataFrame, tokenizer_json: str, end_id: int = 2, limits: Limits =
         if packer.rows:
             yield out()
 
-    return docs.select("doc_id", "text").selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(run, _SCHEMA)
+    return docs.select("doc_id", "text").selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(lean(run), _SCHEMA)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import lean, materialise, texts
 
 #: fixed values: the symbols that count
 SYMBOLS = b"#*$%&|<>"
@@ -71,8 +71,7 @@ _LEADS = bytes(b for b in range(256) if b & 0xC0 != 0x80)
 
 def _measure_batches(batches):
     for batch in batches:
-        text = batch.column("text").cast(pa.large_binary()).to_pylist()
-        got = np.array([measure_text(t or b"") for t in text], dtype=np.int64).reshape(len(text), 5)
+        got = np.array([measure_text(t or b"") for t in texts(batch)], dtype=np.int64).reshape(batch.num_rows, 5)
         columns = [batch.column(i) for i, f in enumerate(batch.schema) if f.name != "text"] + [pa.array(got[:, i]) for i in range(5)]
         names = [f.name for f in batch.schema if f.name != "text"] + list(MEASURES)
         yield pa.RecordBatch.from_arrays(columns, names)
@@ -82,7 +81,7 @@ def text_measures(docs: DataFrame, keep: tuple[str, ...]) -> DataFrame:
     """``keep`` columns and the five measures (long) of column ``text``."""
     rows = docs.select(*keep, "text")
     kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema if f.name != "text")
-    return rows.mapInArrow(_measure_batches, f"{kept}, " + ", ".join(f"{m} long" for m in MEASURES))
+    return rows.mapInArrow(lean(_measure_batches), f"{kept}, " + ", ".join(f"{m} long" for m in MEASURES))
 
 
 def with_base(measures: DataFrame) -> DataFrame:
@@ -194,12 +193,11 @@ def filter_documents(docs: DataFrame, labels: DataFrame, stratum: str = "lang",
 
     def batches(it):
         for batch in it:
-            text = batch.column("text").cast(pa.large_binary()).to_pylist()
-            got = np.array([measure_text(t or b"") for t in text], dtype=np.int64).reshape(len(text), 5)
+            got = np.array([measure_text(t or b"") for t in texts(batch)], dtype=np.int64).reshape(batch.num_rows, 5)
             yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(got[:, i]) for i in range(5))], [*batch.schema.names, *(f"_m_{m}" for m in MEASURES)])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema)
-    wide = docs.mapInArrow(batches, fields + ", " + ", ".join(f"_m_{m} long" for m in MEASURES))
+    wide = docs.mapInArrow(lean(batches), fields + ", " + ", ".join(f"_m_{m} long" for m in MEASURES))
     inner = [F.col(f"_m_{m}").alias(m) for m in MEASURES]
     judged = judge(wide.select(F.struct(*columns).alias("_row"), F.col(stratum).alias("_stratum"), *inner), cutoffs, "_stratum")
     return judged.where("kept").select("_row.*")

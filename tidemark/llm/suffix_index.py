@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialise, shuffle_width
+from .common import lean, materialise, shuffle_width, texts
 
 GRAM = 48
 CHUNK = 1 << 20
@@ -109,13 +109,13 @@ def _salt(*numbers: int) -> bytes:
 def _suffix_batches(min_len: int, n_batches: int):
     def scan(batches):
         for batch in batches:
-            texts = batch.column("text").cast(pa.large_binary())
+            values = batch.column("text").cast(pa.binary())
             ids, ths = batch.column("doc_id").to_pylist(), batch.column("th").to_pylist()
-            i, n = 0, len(texts)
+            i, n = 0, len(values)
             while i < n:
                 parts, spans, owners, size = [], [], [], 0
                 while i < n and size < CHUNK:
-                    data = texts[i].as_py() or b""
+                    data = values[i].as_py() or b""
                     # a text longer than a chunk goes in pieces that overlap by all but one byte of a window
                     for a in range(0, max(1, len(data) - min_len + 1), CHUNK) if len(data) >= min_len else ():
                         piece = data[a : a + CHUNK + min_len - 1]
@@ -154,7 +154,7 @@ def keyed(docs: DataFrame) -> DataFrame:
 
 def sparse_suffixes(docs: DataFrame, min_len: int, n_batches: int = 1) -> DataFrame:
     """The anchor suffixes of all texts, each with the number of the batch its document belongs to."""
-    return keyed(docs).mapInArrow(_suffix_batches(min_len, n_batches), _INDEX)
+    return keyed(docs).mapInArrow(lean(_suffix_batches(min_len, n_batches)), _INDEX)
 
 
 class SuffixFamily:
@@ -199,7 +199,7 @@ class SuffixFamily:
 def _contexts(min_len: int):
     def cut(batches):
         for batch in batches:
-            text = batch.column("text").cast(pa.large_binary())
+            text = batch.column("text").cast(pa.binary())
             out = []
             for i, runs in enumerate(batch.column("runs").to_pylist()):
                 data = text[i].as_py()
@@ -252,7 +252,7 @@ def repeat_spans(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> Dat
     # The texts around undecided anchors, cut out once.
     runs = open_.select("at.*", "kh", "f", "n").groupBy("doc_id", "th").agg(F.collect_list(F.struct("kh", "f", "n", "m", "lo", "hi")).alias("runs"))
     around = keyed(docs).join(runs.withColumnRenamed("doc_id", "_d").withColumnRenamed("th", "_t"), (F.col("th") == F.col("_t")) & F.col("doc_id").eqNullSafe(F.col("_d")))
-    ctx = materialise(around.select("text", "runs").mapInArrow(_contexts(min_len), "kh long, f long, n long, rl long, rh long, ctx binary"), "suffix-contexts")
+    ctx = materialise(around.select("text", "runs").mapInArrow(lean(_contexts(min_len)), "kh long, f long, n long, rl long, rh long, ctx binary"), "suffix-contexts")
 
     top = min_len - GRAM
     active = open_.select("kh", "f", F.lit(0).cast("long").alias("blk"), "n")
@@ -260,7 +260,7 @@ def repeat_spans(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> Dat
     for size in LADDER:
         blocks = active.groupBy("kh", "f").agg(F.collect_set(F.struct("blk", "n")).alias("blocks"))
         rows = ctx.select("kh", "f", "rl", "rh", "ctx").join(blocks, ["kh", "f"])
-        rows = materialise(rows.mapInArrow(_split_blocks(size, parent, min_len), "kh long, f long, n long, blk long, ch long, u long, a long, b long"), "suffix-blocks")
+        rows = materialise(rows.mapInArrow(lean(_split_blocks(size, parent, min_len)), "kh long, f long, n long, blk long, ch long, u long, a long, b long"), "suffix-blocks")
         same = rows.groupBy("kh", "blk", "ch", "u").agg(F.sum("n").alias("total"), F.min("f").alias("f"))
         yes = rows.where("n = 1").join(same.where("total > 1").select("kh", "blk", "ch", "u"), ["kh", "blk", "ch", "u"], "left_semi").select("kh", "f", "a", "b")
         partial = yes if partial is None else partial.unionByName(yes)
@@ -305,16 +305,15 @@ def repeats_report(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> D
 
     def report(batches):
         for batch in batches:
-            text = batch.column("text").cast(pa.large_binary()).to_pylist()
             out = []
-            for data, spans in zip(text, batch.column("_spans").to_pylist()):
+            for data, spans in zip(texts(batch), batch.column("_spans").to_pylist()):
                 data = data or b""
                 merged = merge_spans((s["lo"], s["hi"]) for s in spans or ())
                 kept = _kept(data, merged)
                 out.append((len(data), len(data) - len(kept), len(merged), hashlib.sha256(kept).hexdigest()))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array([x[j] for x in out], pa.int64()) for j in range(3)), pa.array([x[3] for x in out], pa.string())], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return rows.mapInArrow(report, f"doc_id {dict(docs.dtypes)['doc_id']}, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return rows.mapInArrow(lean(report), f"doc_id {dict(docs.dtypes)['doc_id']}, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def remove_repeats(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> DataFrame:
@@ -325,14 +324,13 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> D
 
     def cut(batches):
         for batch in batches:
-            text = batch.column("text").cast(pa.large_binary()).to_pylist()
             out = []
-            for data, spans in zip(text, batch.column("_spans").to_pylist()):
+            for data, spans in zip(texts(batch), batch.column("_spans").to_pylist()):
                 out.append(_kept(data, merge_spans((s["lo"], s["hi"]) for s in spans)).decode("utf-8", "ignore") if spans else None if data is None else data.decode("utf-8"))
             yield pa.RecordBatch.from_arrays([pa.array(out, pa.string()) if c == "text" else batch.column(c) for c in columns], columns)
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    done = rows.mapInArrow(cut, fields)
+    done = rows.mapInArrow(lean(cut), fields)
     if "n_chars" in columns:
         done = done.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*columns)
     return done.where("text is null or text <> ''")

@@ -24,6 +24,8 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import lean, texts
+
 BITS = 18
 #: lengths of the word beginnings that are features beside the word
 PREFIXES = (3, 5)
@@ -156,10 +158,10 @@ def train(docs: DataFrame, labels: DataFrame, max_labels: int = 8000, **options)
     def extract(batches):
         table = Features()
         for batch in batches:
-            got = [presence(t, table).astype("<i4").tobytes() for t in batch.column("text").cast(pa.large_binary()).to_pylist()]
+            got = [presence(t, table).astype("<i4").tobytes() for t in texts(batch)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), batch.column("toxic"), pa.array(got, pa.binary())], ["doc_id", "toxic", "features"])
 
-    got = rows.mapInArrow(extract, "doc_id long, toxic int, features binary").collect()
+    got = rows.mapInArrow(lean(extract), "doc_id long, toxic int, features binary").collect()
     got.sort(key=lambda r: (r["doc_id"], r["toxic"], bytes(r["features"])))
     return fit([np.frombuffer(r["features"], "<i4").astype(np.int64) for r in got], np.array([r["toxic"] for r in got]), **options)
 
@@ -174,9 +176,9 @@ def score_documents(docs: DataFrame, model: Model) -> DataFrame:
         weights[used] = values
         own, table = Model(weights, bias), Features()
         for batch in batches:
-            scores = [own.score(presence(t, table)) for t in batch.column("text").cast(pa.large_binary()).to_pylist()]
+            scores = [own.score(presence(t, table)) for t in texts(batch)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(scores, pa.float64())], ["doc_id", "score"])
 
     kind = dict(docs.dtypes)["doc_id"]
-    scored = docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, score double")
+    scored = docs.select("doc_id", "text").mapInArrow(lean(run), f"doc_id {kind}, score double")
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))

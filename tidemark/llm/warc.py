@@ -27,7 +27,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fresh_dir, materialise
+from .common import fresh_dir, lean, materialise
 
 #: fixed values of the format
 VERSION = b"WARC/1.1\r\n"
@@ -221,7 +221,7 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 100, rotate:
         if held:
             yield close()
 
-    return materialise(rows.mapInArrow(write, "archive string, records long, bytes long"), "warc-manifest")
+    return materialise(rows.mapInArrow(lean(write), "archive string, records long, bytes long"), "warc-manifest")
 
 
 def _files(spark: SparkSession, folder: str) -> DataFrame:
@@ -248,7 +248,7 @@ def _scan(with_payload: bool):
 
 def read_archives(spark: SparkSession, folder: str, with_payload: bool = True) -> DataFrame:
     """The records of all archives under ``folder`` that pass their checks."""
-    return _files(spark, folder).mapInArrow(_scan(with_payload), _RECORDS)
+    return _files(spark, folder).mapInArrow(lean(_scan(with_payload)), _RECORDS)
 
 
 def quarantine(spark: SparkSession, folder: str) -> DataFrame:
@@ -260,7 +260,7 @@ def quarantine(spark: SparkSession, folder: str) -> DataFrame:
                 gaps = salvage(data.as_py())[1]
                 yield pa.RecordBatch.from_arrays([pa.array([name] * len(gaps), pa.string()), pa.array([g.start for g in gaps], pa.int64()), pa.array([g.stop for g in gaps], pa.int64()), pa.array([g.reason for g in gaps], pa.string())], ["archive", "start", "stop", "reason"])
 
-    return _files(spark, folder).mapInArrow(run, _GAPS)
+    return _files(spark, folder).mapInArrow(lean(run), _GAPS)
 
 
 def round_trip(pages: DataFrame, min_bytes: int = 100) -> DataFrame:
