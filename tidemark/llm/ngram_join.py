@@ -412,8 +412,9 @@ def _folded(sketches: list[bytes]) -> np.ndarray:
     return np.stack(out).view(np.uint64)
 
 
-def _across(cls, label, n, side, sketches, i: int, j: int, percent: int) -> list[np.ndarray]:
-    """Pairs of one block pair whose labels differ and that the bounds allow."""
+def _across(cls, label, n, side, sketches, i: int, j: int, percent: int, nearest: bool) -> list[np.ndarray]:
+    """Pairs of one block pair whose labels differ and that the bounds allow; with ``nearest`` only the
+    pair with the closest sketch for each member and other label."""
     words = _folded(sketches)
     left, right = np.flatnonzero(side == i), np.flatnonzero(side == j)
     out = []
@@ -422,12 +423,17 @@ def _across(cls, label, n, side, sketches, i: int, j: int, percent: int) -> list
         y = y[(label[y] != label[x]) & (np.minimum(n[y], n[x]) * 100 >= np.maximum(n[y], n[x]) * percent)]
         if len(y):
             apart = np.bitwise_count(words[y] ^ words[x]).sum(axis=1, dtype=np.int64)
-            y = y[apart * (100 + percent) <= (n[y] + n[x]) * (100 - percent)]
+            ok = apart * (100 + percent) <= (n[y] + n[x]) * (100 - percent)
+            y, apart = y[ok], apart[ok]
+            if nearest and len(y):
+                order = np.lexsort((cls[y], apart, label[y]))
+                y = y[order]
+                y = y[np.concatenate([[True], label[y[1:]] != label[y[:-1]]])]
             out.append(np.stack([np.minimum(cls[x], cls[y]), np.maximum(cls[x], cls[y])]))
     return out
 
 
-def _cross(percent: int):
+def _cross(percent: int, nearest: bool):
     """Candidate pairs within each (sig, i, j) group; groups are whole and contiguous in a partition."""
 
     def run(batches):
@@ -440,7 +446,7 @@ def _cross(percent: int):
             sketches = table.column("sketch").to_pylist()
             pairs = []
             for a, b in zip(cuts[:-1], cuts[1:]):
-                pairs += _across(*(c[a:b] for c in columns), sketches[a:b], keys[1, a], keys[2, a], percent)
+                pairs += _across(*(c[a:b] for c in columns), sketches[a:b], keys[1, a], keys[2, a], percent, nearest)
             found = np.unique(np.concatenate(pairs, axis=1), axis=1) if pairs else np.empty((2, 0), np.int64)
             return pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1])], ["a", "b"])
 
@@ -480,20 +486,25 @@ def link_documents(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
     links = materialise(_linked(rows, stars, classes, n, percent), "ngram-links")
     labels = components(links, spark)
 
-    # Signatures whose members are not yet connected with each other.
-    members = met.where("kind = 1").select(F.col("a").alias("sig"), F.col("b").alias("cls"))
-    members = materialise(members.join(labels, "cls", "left").select("sig", "cls", F.coalesce("label", "cls").alias("label")), "ngram-members")
-    torn = members.groupBy("sig").agg(F.count("*").alias("g"), F.min("label").alias("l"), F.max("label").alias("h")).where("l <> h").select("sig", F.ceil(F.col("g") / BLOCK).cast("int").alias("nb"))
-    rest = members.join(torn, "sig").withColumn("blk", F.pmod(F.xxhash64("cls"), F.col("nb")).cast("int"))
-    others = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
-    rest = rest.select("*", others.alias("o")).select("sig", "cls", "label", "blk", F.least("blk", "o").alias("i"), F.greatest("blk", "o").alias("j"))
-    rest = rest.join(classes.select("cls", "n", "sketch"), "cls")
-    blocks = rest.repartition(shuffle_width(spark), "sig", "i", "j").sortWithinPartitions("sig", "i", "j")
-    crossed = blocks.mapInArrow(lean(_cross(percent)), "a long, b long").distinct()
-    crossed = crossed.join(stars, ["a", "b"], "left_anti")
-    more = materialise(_linked(rows, crossed, classes, n, percent), "ngram-links")
-    if more.limit(1).count():
-        labels = components(links.unionByName(more), spark)
+    # Signatures whose members are not yet connected with each other: a first turn tries the nearest pair of
+    # each member and component, which connects most of what is linked; the second tries all that is left.
+    named = met.where("kind = 1").select(F.col("a").alias("sig"), F.col("b").alias("cls"))
+    tested = stars
+    for nearest in (True, False):
+        members = materialise(named.join(labels, "cls", "left").select("sig", "cls", F.coalesce("label", "cls").alias("label")), "ngram-members")
+        torn = members.groupBy("sig").agg(F.count("*").alias("g"), F.min("label").alias("l"), F.max("label").alias("h")).where("l <> h").select("sig", F.ceil(F.col("g") / BLOCK).cast("int").alias("nb"))
+        rest = members.join(torn, "sig").withColumn("blk", F.pmod(F.xxhash64("cls"), F.col("nb")).cast("int"))
+        others = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
+        rest = rest.select("*", others.alias("o")).select("sig", "cls", "label", "blk", F.least("blk", "o").alias("i"), F.greatest("blk", "o").alias("j"))
+        rest = rest.join(classes.select("cls", "n", "sketch"), "cls")
+        blocks = rest.repartition(shuffle_width(spark), "sig", "i", "j").sortWithinPartitions("sig", "i", "j")
+        crossed = blocks.mapInArrow(lean(_cross(percent, nearest)), "a long, b long").distinct()
+        crossed = materialise(crossed.join(tested, ["a", "b"], "left_anti"), "ngram-crossed")
+        more = materialise(_linked(rows, crossed, classes, n, percent), "ngram-links")
+        if more.limit(1).count():
+            links = links.unionByName(more)
+            labels = components(links, spark)
+        tested = tested.unionByName(crossed)
 
     ends = classes.select("cls", "rep").join(labels, "cls", "left").select("cls", "rep", F.coalesce("label", "cls").alias("label"))
     least = ends.groupBy("label").agg(F.min("rep").alias("component_id"))
