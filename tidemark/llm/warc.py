@@ -114,14 +114,17 @@ def parse_record(data: bytes, at: int = 0) -> tuple[dict[str, str], bytes, int]:
 
 def _member(data: bytes, at: int) -> tuple[bytes, int]:
     """The gzip member at ``at`` and its end; zlib checks CRC and length."""
-    z = zlib.decompressobj(31)
+    z, parts, k, step = zlib.decompressobj(31), [], at, 1 << 13
+    view = memoryview(data)
     try:
-        out = z.decompress(memoryview(data)[at:]) + z.flush()
+        while not z.eof and k < len(data):  # in pieces: what follows the member is never copied as a whole
+            parts.append(z.decompress(view[k : k + step]))
+            k = min(len(data), k + step)
     except zlib.error as e:
         raise Damaged(f"gzip: {e}") from None
     if not z.eof:
         raise Damaged("gzip: member is cut off")
-    return out, len(data) - len(z.unused_data)
+    return b"".join(parts), k - len(z.unused_data)
 
 
 def salvage(data: bytes) -> tuple[list[Record], list[Gap]]:
