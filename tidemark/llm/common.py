@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import ctypes
+import sys
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -15,7 +16,15 @@ DOCUMENT_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 WORD = r"[^\x20\x09-\x0D]+"
 
 
+def small_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Arrow batches of whole texts stay at a few MB, in the JVM and in Python."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(key, "10000")) > rows:
+        spark.conf.set(key, str(rows))
+
+
 def load(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
+    small_batches(spark)
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
     return df.select(*columns) if columns else df
 
@@ -46,6 +55,7 @@ def fresh_dir(spark: SparkSession, name: str) -> str:
 def materialise(df: DataFrame, name: str) -> DataFrame:
     """Write a table to the shared folder and read it back: cuts lineage, freezes row ids and
     random choices, and survives lost executors."""
+    small_batches(df.sparkSession)
     path = fresh_dir(df.sparkSession, name)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
@@ -62,11 +72,15 @@ def texts(batch: pa.RecordBatch, name: str = "text") -> Iterator[bytes | None]:
         yield column[i].as_py()
 
 
-def lean(run: Callable) -> Callable:
+def lean(run: Callable, tokenizer: bool = False) -> Callable:
     """An Arrow function whose worker gives memory back: large arrays are mapped on their own, and what the
-    allocators keep is released when the task ends (workers are reused by later stages)."""
+    allocators keep is released when the task ends (workers are reused by later stages).  The worker's tokenizer goes as soon as
+    it runs something else."""
 
     def wrapped(batches):
+        packing = sys.modules.get("tidemark.llm.packing")
+        if packing and not tokenizer:
+            packing.shared_tokenizer.cache_clear()
         libc = ctypes.CDLL(None)
         if hasattr(libc, "mallopt"):
             libc.mallopt(-3, 1 << 20)  # M_MMAP_THRESHOLD

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .common import lean
+from .common import lean, small_batches
 
 _CLOSING = re.compile(rb"([a-z])([.,;:!?])(?=[ \n])")
 POOL = 2000
@@ -259,4 +259,5 @@ def pack(docs: DataFrame, tokenizer_json: str, end_id: int = 2, limits: Limits =
         if packer.rows:
             yield out()
 
-    return docs.select("doc_id", "text").selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(lean(run), _SCHEMA)
+    small_batches(docs.sparkSession)
+    return docs.select("doc_id", "text").selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(lean(run, tokenizer=True), _SCHEMA)
