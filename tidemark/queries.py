@@ -140,6 +140,33 @@ def _ratio(spark, d):
     return costs.ratio_report(costs.depth_table(spark, rows))
 
 
+def _cost_table(spark, d):
+    """Sum and maximum of depths by workload and algorithm, with subtotals."""
+    rows = []
+    for name in ("W2", "W8"):
+        spec = _spec(spark, d, name)
+        p = corner.prefixes(spec)
+        rows += [(name, a, corner.corner_depths(spec, a, p=p), p.sizes) for a in ("round_robin", "adaptive")]
+    return costs.cost_report(costs.depth_table(spark, rows))
+
+
+def _monotone(spark, d):
+    """Grid points at which raising a score lowers the result, for a sound and an unsound scorer."""
+    falling = S.custom("falling", lambda a: f"({a[0]} - {a[1]})", lambda x: x[0] - x[1])
+    parts = [S.monotone_violations(spark, sc, 2).agg(F.count("*").alias("violations")).select(F.lit(sc.name).alias("scorer"), "violations") for sc in (S.plain_sum(), S.product(), falling)]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+def _clairvoyant(spark, d):
+    """A halt at the pull where the wrapped algorithm stops gives the wrapped algorithm's depths."""
+    inst, rows = replay.Instance([list(x) for x in wl.THREE_WAY], S.plain_sum(), 1, replay.natural), []
+    for algo, (pull, bound) in ALGOS.items():
+        _, depths, trace = replay.replay(inst, pull, bound)
+        _, again, _ = replay.replay(inst, pull, bound, until=trace[-1][0])
+        rows.append((algo, *again, again == depths))
+    return spark.createDataFrame(rows, "algo string, d1 int, d2 int, d3 int, same boolean")
+
+
 def _incremental(spark, d):
     it = engine.RankJoinIterator(_spec(spark, d, "W2"))
     it.next_k(10)
@@ -320,6 +347,7 @@ def queries() -> dict:
     q["pareto_max_lineitem"] = _pareto(pareto.pareto_max, "lineitem", [wl.EXT, wl.DISC, wl.QTY])
     q["cover_check_W4"] = _cover_check
     q["block_cost_W2"], q["tie_classes"], q["ratio_report"] = _block_cost, _classes, _ratio
+    q["cost_report"], q["monotone_check"], q["paper_clairvoyant"] = _cost_table, _monotone, _clairvoyant
     q["paper_three_way"] = _small(wl.THREE_WAY, S.plain_sum(), 1, ["d1", "d2", "d3"], _FIVE)
     q["paper_two_way"] = _small(wl.TWO_WAY, S.plain_sum(), 1, ["d1", "d2"], _FIVE)
     q["paper_region_a"] = _small((wl.REGION_LEFT, wl.REGION_A), S.plain_sum(), 1, ["d1", "d2"], _FIVE)
@@ -383,7 +411,11 @@ def oracle_sql() -> dict[str, str]:
     small["paper_gadget"] = ("formula, above, potential", ["('satisfiable', true, 1.1e0)", "('unsatisfiable', false, 0.6e0)"])
     small["paper_cover_cuts"] = ("instance, x, y", ["('figure',0.3e0,1.0e0)", "('figure',0.7e0,0.6e0)", "('zero',0.5e0,1.0e0)", "('corner',0.6e0,1.0e0)", "('corner',1.0e0,0.6e0)", "('edge',1.0e0,1.0e0)"])
     small["paper_growth"] = ("inputs, filler, algo, sum_depth", [f"({n},{m},'{a}',{v})" for n in (2, 3) for m in (10, 100, 300) for a, v in (("corner_adaptive", m + 2 + (1 if n == 2 else 6)), ("feasible_rr", 2 if n == 2 else 9))])
+    small["monotone_check"] = ("scorer, violations", ["('sum', CAST(0 AS BIGINT))", "('product', 0)", "('falling', 20)"])
+    small["paper_clairvoyant"] = ("algo, d1, d2, d3, same", ["('corner_rr',6,5,5,true)", "('corner_adaptive',6,3,3,true)", "('feasible_rr',3,3,3,true)", "('feasible_adaptive',4,3,3,true)"])
     o |= {k: _values(*v) for k, v in small.items()}
+    table = " UNION ALL ".join(f"SELECT '{n}' AS workload, '{p}' AS algo, depth FROM ({wl.depths_sql(W[n], p)}) d" for n in ("W2", "W8") for p in ("round_robin", "adaptive"))
+    o["cost_report"] = f"SELECT workload, algo, CAST(sum(depth) AS BIGINT) AS sum_depth, max(depth) AS max_depth FROM ({table}) t GROUP BY CUBE (workload, algo)"
     costs_sql = []
     for pull in ("round_robin", "adaptive"):
         costs_sql.append(f"SELECT '{pull}' AS algo, z, c, CAST(sum(CASE WHEN input = 0 THEN c ELSE 1 END * ceil(depth / z)) AS DOUBLE) AS cost FROM ({wl.depths_sql(W['W2'], pull)}) d, (SELECT unnest([1, 100, 10000]) AS z) z, (SELECT unnest([1, 10]) AS c) c GROUP BY z, c")
