@@ -145,6 +145,32 @@ def test_trees_never_beat_one_operator_by_more_than_ties():
     assert trees.flatten_tree(trees.bushy(4)) == [0, 1, 2, 3] and trees.right_deep(3) == (0, (1, 2))
 
 
+@pytest.mark.parametrize("seed", range(4))
+def test_tree_depths_on_whole_inputs_equal_literal_trees(spark, seed):
+    """More rows than any prefix cap; few keys in one case and too few results in another."""
+    rng = random.Random(seed)
+    size, keys, k = [(12, 3, 4), (10, 4, 60), (260, 130, 3), (9, 50, 2)][seed]
+    inputs = [sorted([(rng.randrange(keys), (rng.random(),)) for _ in range(size)], key=lambda r: -r[1][0]) for _ in range(3)]
+    join = trees.TreeJoin(inputs, S.plain_sum(), lambda held: len(set(held.values())) == 1)
+    spec = wl.inline_spec(spark, inputs, S.plain_sum(), k)
+    for tree in (trees.left_deep(3), trees.right_deep(3)):
+        for pull in ("adaptive", "round_robin") if seed < 2 else ("adaptive",):
+            assert trees.tree_depths(spec, tree, pull=pull) == join.depths(tree, k, pull)
+
+
+@pytest.mark.parametrize("shape", ["left", "right"])
+def test_tree_depths_query_equals_oracle(spark, shape):
+    import duckdb
+
+    from tidemark import queries
+
+    con = duckdb.connect()
+    for t in ("customer", "orders", "lineitem"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
+    want = sorted(con.sql(queries.oracle_sql()[f"tree_depths_W3_{shape}"]).fetchall())
+    assert sorted(tuple(r) for r in queries.queries()[f"tree_depths_W3_{shape}"](spark, SF).collect()) == want
+
+
 def test_gadget_and_costs(spark):
     assert certify.potential_above([(1, 2, 3), (-1, 2, 3), (1, -2, 3)], 3, 0.6)
     assert not certify.potential_above([(a, b, c) for a in (1, -1) for b in (2, -2) for c in (3, -3)], 3, 0.6)

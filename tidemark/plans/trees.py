@@ -4,13 +4,24 @@ multiway operator.
 An operator that has emitted d rows has the depths of its own instance with K = d.  So the depths of a
 tree follow from the root down: the root's depth on a child stream is that child's K.  The end of a stream
 is noticed only by asking once more; a sentinel row of bound -inf stands for it.
+
+``tree_depths`` computes this on whole inputs in relational form; ``TreeJoin`` is the literal loop for
+small instances.
 """
 
 from __future__ import annotations
 
 from collections.abc import Sequence
+from types import SimpleNamespace
+
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
+from ..operators import corner
+from ..operators.ranked import with_pos
 from ..operators.replay import NEVER, Instance, replay
+from ..operators.spec import RankJoinSpec
+from ..sources.tables import materialise
 
 Tree = int | tuple  # a leaf's input number, or a pair of trees
 
@@ -42,6 +53,74 @@ def flatten_tree(tree: Tree) -> list[int]:
     return leaves(tree)
 
 
+class _Node:
+    """A node of a tree as an instance of two inputs, each a leaf or the whole output of a subtree."""
+
+    def __init__(self, spec: RankJoinSpec, tree: tuple, k: int):
+        self.spec, self.k = spec, k
+        self.members = [leaves(t) for t in tree]
+        self.inputs = [SimpleNamespace(name="_".join(spec.inputs[i].name for i in m)) for m in self.members]
+        self.frames = [spec.prepared(t) if isinstance(t, int) else self._output(i) for i, t in enumerate(tree)]
+
+    def _output(self, side: int) -> DataFrame:
+        m = self.members[side]
+        joined = self.spec.join({i: self.spec.prepared(i).drop(self.spec.bound_column(i)) for i in m})
+        return materialise(joined.withColumn(self.bound_column(side), F.expr(self.spec.bound_text(set(m)))), "tree-output")
+
+    def prepared(self, side: int) -> DataFrame:
+        return self.frames[side]
+
+    def bound_column(self, side: int) -> str:
+        return f"{self.inputs[side].name}__bound"
+
+    def order(self, side: int) -> list[Column]:
+        return [F.col(self.bound_column(side)).desc(), *(F.col(f"{x.name}__{c}") for x in (self.spec.inputs[i] for i in self.members[side]) for c in x.ids)]
+
+    def top(self) -> float:
+        return self.spec.top()
+
+    def join(self, parts: dict[int, DataFrame]) -> DataFrame:
+        left, right = ({self.spec.inputs[i].name for i in m} for m in self.members)
+        conds = [F.col(f"{a[0]}__{a[1]}") == F.col(f"{b[0]}__{b[1]}") for a, b in self.spec.on if (a[0] in left and b[0] in right) or (a[0] in right and b[0] in left)]
+        for t in self.spec.theta:
+            used = {x.name for x in self.spec.inputs if f"{x.name}__" in t}
+            if used & left and used & right and used <= left | right:
+                conds.append(F.expr(t))
+        return parts[0].join(parts[1], conds) if conds else parts[0].crossJoin(parts[1])
+
+    def scored(self, joined: DataFrame) -> DataFrame:
+        return joined.withColumn("score", F.expr(self.spec.bound_text({i for m in self.members for i in m})))
+
+    def best(self, joined: DataFrame, k: int | None = None) -> DataFrame:
+        return self.scored(joined).select("score").orderBy(F.col("score").desc()).limit(k or self.k)
+
+    def score_at(self, side: int, pos: int) -> float:
+        """Bound of the row at a position of a stream."""
+        b = self.bound_column(side)
+        return with_pos(self.frames[side].select(b), [F.col(b).desc()]).where(F.col("pos") == pos).first()[b]
+
+
+def tree_depths(spec: RankJoinSpec, tree: Tree, k: int | None = None, pull: str = "adaptive", s: float | None = None) -> dict[int, int]:
+    """Rows read from each leaf when the root emits k results, on whole inputs; ``s``: the k-th best score
+    of the tree's output where it is known."""
+    k = k or spec.k
+    if isinstance(tree, int):
+        return {tree: min(k, spec.prepared(tree).count())}
+    node = _Node(spec, tree, k)
+    p = corner.prefixes(node, s)
+    rows = list(p.sizes)
+    p.sizes = [n + (not isinstance(t, int)) for n, t in zip(rows, tree)]  # the sentinel row
+    out: dict[int, int] = {}
+    for side, (t, d) in enumerate(zip(tree, corner.corner_depths(node, pull, p=p))):
+        if isinstance(t, int):
+            out[t] = d
+        elif d > rows[side]:  # asked past the end: the child has read all
+            out |= {i: spec.prepared(i).count() for i in leaves(t)}
+        else:
+            out |= tree_depths(spec, t, d, pull, node.score_at(side, d)) if d else dict.fromkeys(leaves(t), 0)
+    return out
+
+
 class TreeJoin:
     """Combinations of rows as a join sees them: keys and vectors by input number."""
 

@@ -79,19 +79,14 @@ def _growth(spark, d):
     return spark.createDataFrame(rows, "inputs int, filler int, algo string, sum_depth int")
 
 
+SHAPES = {"left": trees.left_deep, "right": trees.right_deep, "bushy": trees.bushy}
+
+
 def _tree_depths(shape):
     def run(spark, d):
-        """Tree against multiway operator on the 200 best rows of each input of the chain workload."""
-        spec = _spec(spark, d, "W3", k=5)
-        inputs = []
-        for i, x in enumerate(spec.inputs):
-            cols = [f"{x.name}__{k}" for k in x.keys if k in ("ck", "ok")]
-            top = spec.prepared(i).orderBy(*spec.order(i)).limit(200).select(*cols, *spec.score_columns(i)).collect()
-            inputs.append([({c.split("__")[1]: r[c] for c in cols}, tuple(r[c] for c in spec.score_columns(i))) for r in top])
-        valid = lambda keys: all(keys[a][k] == keys[b][k] for a, b, k in ((0, 1, "ck"), (1, 2, "ok")) if a in keys and b in keys)
-        join = trees.TreeJoin(inputs, spec.scorer, valid)
-        got = join.depths({"left": trees.left_deep, "right": trees.right_deep, "bushy": trees.bushy}[shape](3), 5, "adaptive")
-        return spark.createDataFrame([(i, got[i]) for i in sorted(got)], "input int, depth int")
+        """Rows of each input that a tree of adaptive corner-bound operators reads for the chain workload."""
+        got = trees.tree_depths(_spec(spark, d, "W3"), SHAPES[shape](3), pull="adaptive")
+        return spark.createDataFrame([(i, got[i]) for i in sorted(got)], "input int, depth long")
 
     return run
 
@@ -353,7 +348,7 @@ def queries() -> dict:
     q["paper_region_a"] = _small((wl.REGION_LEFT, wl.REGION_A), S.plain_sum(), 1, ["d1", "d2"], _FIVE)
     q["paper_region_b"] = _small((wl.REGION_LEFT, wl.REGION_B), S.plain_sum(), 1, ["d1", "d2"], _FIVE)
     q["paper_growth"], q["paper_gadget"], q["paper_cover_cuts"] = _growth, _paper_gadget, _cover_cut
-    for shape in ("left", "right", "bushy"):
+    for shape in SHAPES:
         q[f"tree_depths_W3_{shape}"] = _tree_depths(shape)
     q["as_of_events"] = _as_of
     q["stream_window_topk"] = _stream_topk
@@ -375,6 +370,8 @@ def oracle_sql() -> dict[str, str]:
             o[name] = wl.topk_sql(W[parts[1]])
         elif parts[0] == "depths" and parts[2] == "corner":
             o[name] = wl.depths_sql(W[parts[1]], "round_robin" if parts[3] == "rr" else "adaptive")
+    for shape, make in SHAPES.items():
+        o[f"tree_depths_W3_{shape}"] = wl.tree_depths_sql(W["W3"], make(3), "adaptive")
     o["theta_W11"] = wl.topk_sql(W["W11"])
     o["topk_W4_trimmed"] = wl.topk_sql(W["W4"])
     for k in (1, 100):

@@ -11,6 +11,7 @@ from pyspark.sql import SparkSession
 
 from .functions import scorer as S
 from .operators.spec import RankInput, RankJoinSpec
+from .plans.trees import Tree, leaves
 from .sources.tables import load, materialise
 
 
@@ -188,6 +189,57 @@ def depths_sql(w: Workload, pull: str, k: int | None = None) -> str:
     return f"WITH {', '.join(ctes)} {out}"
 
 
+def tree_depths_sql(w: Workload, tree: Tree, pull: str, k: int | None = None) -> str:
+    """Depths of the leaves of a tree of corner-bound operators, from the root down, over whole inputs.  A
+    subtree's output ends in a sentinel row; a K beyond its rows means that the subtree has read all."""
+    names = [x.name for x in w.sources]
+    top = w.scorer.value([1.0] * sum(len(x.scores) for x in w.sources))
+    ctes: list[str] = []
+    out: list[str] = []
+    tag = lambda t: "_".join(map(str, leaves(t)))
+
+    def stream(t: Tree) -> None:
+        x, own = tag(t), leaves(t)
+        if isinstance(t, int):
+            rows = f"SELECT *, {names[t]}__bound AS bound_{x} FROM ({input_sql(w, t)}) _s"
+        else:
+            for c in t:
+                stream(c)
+            left, right = ({names[i] for i in leaves(c)} for c in t)
+            conds = [f"{a[0]}__{a[1]} = {b[0]}__{b[1]}" for a, b in w.on if (a[0] in left and b[0] in right) or (a[0] in right and b[0] in left)]
+            for cond in w.theta:
+                used = {n for n in names if f"{n}__" in cond}
+                if used & left and used & right and used <= left | right:
+                    conds.append(cond)
+            score = w.scorer.text([f"{s.name}__b{m + 1}" if i in own else S.ONE for i, s in enumerate(w.sources) for m in range(len(s.scores))])
+            rows = f"SELECT *, {score} AS bound_{x} FROM v{tag(t[0])}, v{tag(t[1])} WHERE {' AND '.join(conds) or 'TRUE'}"
+        ids = ", ".join(f"{names[i]}__{c}" for i in own for c in w.sources[i].ids)
+        ctes.append(f"v{x} AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY bound_{x} DESC, {ids}) AS pos_{x} FROM ({rows}) _v)")
+
+    def node(t: tuple, kth: str) -> None:
+        x, (a, b) = tag(t), (tag(c) for c in t)
+        ends = [f" UNION ALL SELECT count(*) + 1, CAST('-inf' AS DOUBLE) FROM v{tag(c)}" if isinstance(c, tuple) else "" for c in t]
+        union = " UNION ALL ".join(f"SELECT {i} AS side, pos, bound, coalesce(lag(bound) OVER (ORDER BY pos), CAST({top} AS DOUBLE)) AS before FROM (SELECT pos_{c} AS pos, bound_{c} AS bound FROM v{c}{end}) _e" for i, (c, end) in enumerate(zip((a, b), ends)))
+        # taking turns: rows of both sides by position, then side
+        order = "pos, side" if pull == "round_robin" else "before DESC, pos, side"
+        ctes.append(f"m{x} AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY {order}) AS step FROM ({union}) _m)")
+        ctes.append(f"k{x} AS MATERIALIZED (SELECT {kth} AS k, (SELECT max(bound_{x}) FROM v{x} WHERE pos_{x} = {kth}) AS s)")
+        ctes.append(f"r{x} AS (SELECT max(v) AS r FROM (SELECT v, row_number() OVER (ORDER BY v) AS nth FROM (SELECT greatest(p.step, q.step) AS v FROM v{x}, k{x}, m{x} p, m{x} q WHERE bound_{x} >= s AND p.side = 0 AND p.pos = pos_{a} AND q.side = 1 AND q.pos = pos_{b}) _g) _n, k{x} WHERE nth <= k)")
+        low = ", ".join(f"coalesce((SELECT min(step) FROM m{x}, k{x} WHERE side = {i} AND bound <= s), (SELECT max(step) FROM m{x} WHERE side = {i}))" for i in (0, 1))
+        ctes.append(f"h{x} AS MATERIALIZED (SELECT CASE WHEN s IS NULL THEN (SELECT count(*) FROM m{x}) ELSE greatest(r, {low}) END AS h FROM k{x}, r{x})")
+        for i, c in enumerate(t):
+            depth = f"(SELECT count(*) FROM m{x}, h{x} WHERE side = {i} AND step <= h)"
+            if isinstance(c, int):
+                out.append(f"SELECT {c} AS input, {depth} AS depth")
+            else:
+                ctes.append(f"d{tag(c)} AS MATERIALIZED (SELECT {depth} AS depth)")
+                node(c, f"(SELECT depth FROM d{tag(c)})")
+
+    stream(tree)
+    node(tree, str(k or w.k))
+    return f"WITH {', '.join(ctes)} {' UNION ALL '.join(out)}"
+
+
 # ---- fixed instances --------------------------------------------------------------------------
 
 #: fixed values: rows of the worked examples, (key, scores)
