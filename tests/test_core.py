@@ -171,6 +171,15 @@ def test_tree_depths_query_equals_oracle(spark, shape):
     assert sorted(tuple(r) for r in queries.queries()[f"tree_depths_W3_{shape}"](spark, SF).collect()) == want
 
 
+def test_containment_needs_the_whole_passage(spark, tmp_path):
+    passage = "a passage of the benchmark " * 5 + "with its own end"
+    docs = [(1, f"before {passage} after"), (2, f"only {passage[:70]} the opening"), (3, passage)]
+    spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in docs], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(7, passage), (8, passage[:70] + " but another item")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    got = baselines.full_join_topk(wl.spec(spark, str(tmp_path), wl.all_workloads()["W11"])).collect()
+    assert {(r["documents__doc_id"], r["benchmark__item_id"]) for r in got} == {(1, 7), (3, 7)}
+
+
 def test_gadget_and_costs(spark):
     assert certify.potential_above([(1, 2, 3), (-1, 2, 3), (1, -2, 3)], 3, 0.6)
     assert not certify.potential_above([(a, b, c) for a in (1, -1) for b in (2, -2) for c in (3, -3)], 3, 0.6)

@@ -103,7 +103,7 @@ def all_workloads() -> dict[str, Workload]:
         Workload("W8", (customer((ACCT,)), orders((PRICE, PRIO))), one("customer.ck", "orders.ck"), s()),
         Workload("W9", tuple(Source(n, ("conversations",), f"(SELECT * FROM conversations WHERE role = '{r}')", ("conv_id", "turn"), (("c", "conv_id"), ("t", "turn")), ("least(length(text) / 5000, 1)",)) for n, r in (("asked", "user"), ("answered", "assistant"))), one("asked.c", "answered.c"), s(), theta=("answered__t = asked__t + 1",)),
         Workload("W10", (Source("pages", ("pages",), "pages", ("page_id",), (("g", "regexp_extract(html, 'lang=\"([a-z]+)\"', 1)"),), ("least(length(html) / 100000, 1)",)), Source("documents", ("documents",), "documents", ("doc_id",), (("g", "lang"),), (LENGTH,))), one("pages.g", "documents.g"), s()),
-        Workload("W11", (Source("documents", ("documents",), "documents", ("doc_id",), (("x", "text"),), (LENGTH,)), Source("benchmark", ("benchmark",), "benchmark", ("item_id",), (("q", "substr(text, 1, 60)"),), ("least(length(text) / 2000, 1)",))), (), s(), theta=("contains(documents__x, benchmark__q)",)),
+        Workload("W11", (Source("documents", ("documents",), "documents", ("doc_id",), (("x", "text"),), (LENGTH,)), Source("benchmark", ("benchmark",), "benchmark", ("item_id",), (("q", "text"),), ("least(length(text) / 2000, 1)",))), (), s(), theta=("contains(documents__x, benchmark__q)",)),
         Workload("W12", (supplier(("1 - (s_acctbal + 1000) / 11000",)), Source("nation", ("nation",), "nation", ("n_nationkey",), (("nk", "n_nationkey"),), ()), customer((ACCT,))), one("supplier.nk", "nation.nk", "nation.nk", "customer.nk"), s()),
         Workload("W13", (orders(), lineitem()), one("orders.ok", "lineitem.ok"), s(), theta=("lineitem__sd >= orders__od", "lineitem__sd <= orders__od + INTERVAL 30 DAY")),
         Workload("W14", (part((CHEAP,), "cheap"), part((SIZE,), "sized"), Source("sold", ("lineitem",), "(SELECT l_partkey, max(l_discount) AS d FROM lineitem GROUP BY l_partkey)", ("l_partkey",), (("pk", "l_partkey"),), (f"d / {dbl('0.1')}",))), one("cheap.pk", "sized.pk", "sized.pk", "sold.pk"), s()),
