@@ -308,6 +308,44 @@ def test_packing_limits():
     assert all(len(x) <= 3 and sum(x) <= 80 for x in by.values())
 
 
+def test_packing_keeps_loss_apart_from_tokens():
+    """Masked prompts: sequences are filled by tokens up to their limit while loss stays under its own."""
+    rng = np.random.default_rng(6)
+    p = packing.Packer(packing.Limits(100, 30, 40), 4, 0)
+    masks = {}
+    for i in range(600):
+        n = int(rng.integers(1, 260))
+        masks[i] = None if i % 50 == 0 else np.arange(n) >= n * rng.uniform(0.6, 1.0)
+        p.add(i, np.arange(n, dtype=np.uint32), masks[i])
+        if len(p.items) >= 300:
+            p.pack()
+    p.pack(last=True)
+    bins, whole = defaultdict(list), defaultdict(list)
+    for doc, start, length, _, n, sequence, _, loss in p.rows:
+        assert loss == (length if masks[doc] is None else int(masks[doc][start : start + length].sum()))
+        bins[sequence].append((length, loss))
+        whole[doc].append((start, length, n))
+    for doc, parts in whole.items():
+        at = 0
+        for start, length, n in sorted(parts):
+            assert start == at and length
+            at += length
+        assert at == n
+    assert len(whole) == 600 and all(len(b) <= 30 and sum(x for x, _ in b) <= 100 and sum(y for _, y in b) <= 40 for b in bins.values())
+    filled = sorted(sum(x for x, _ in b) for b in bins.values())
+    assert filled[len(filled) // 2] > 90  # no sequence could pass 40 when loss was taken for tokens
+
+
+def test_packing_mask_column(spark):
+    text = queries.tokenizer_json()
+    rows = [(1, "word " * 50, [0] * 40 + [1] * 10), (2, "word " * 30, [0] * 31), (3, "word " * 20, None)]
+    got = packing.pack(spark.createDataFrame(rows, "doc_id long, text string, m array<int>").coalesce(1), text, limits=packing.Limits(64, 8, 32), mask_col="m").collect()
+    by = defaultdict(int)
+    for r in got:
+        by[r["doc_id"]] += r["loss_tokens"]
+    assert by == {1: 11, 2: 0, 3: 21}
+
+
 def test_toxicity(spark, docs, empty):
     rows = spark.read.parquet(f"{SF.removesuffix('0.001')}0.1/documents.parquet")
     labels = spark.read.parquet(f"{SF.removesuffix('0.001')}0.1/labels.parquet")

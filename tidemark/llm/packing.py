@@ -7,12 +7,15 @@ closed by cutting an item, since documents may be cut freely; documents longer t
 sequences first.  The last tokens of a task go into sequences whose lengths are powers of two, which need
 no padding.
 
+Which tokens bear loss is told by an optional mask column; without it all do.  Cuts follow the running sum
+of the mask, so a piece takes as many tokens as both the tokens and the loss that are left allow.
+
 One narrow pass: tokenizing and packing run in the same task, nothing is shuffled, and each task holds at
 most POOL open items.  Tokenizing goes through a bounded table from blank-free stretches of text to ids:
 the tokenizer drops white space and never merges across it, so a text's ids are those of its stretches.
 
 Cases: a null or empty text is its end id alone; repeated rows are packed each; an empty table gives an
-empty result; other columns are ignored.
+empty result; other columns are ignored; where a mask or one of its elements is null, loss is borne.
 """
 
 from __future__ import annotations
@@ -27,6 +30,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .common import lean, small_batches
 
@@ -151,27 +155,47 @@ def shared_tokenizer(tokenizer_json: str) -> StretchTokenizer:
     return StretchTokenizer(tokenizer_json)
 
 
+def _loss(ids: np.ndarray, mask: np.ndarray | None) -> int:
+    return len(ids) if mask is None else int(np.count_nonzero(mask))
+
+
+def _prefix(ids: np.ndarray, mask: np.ndarray | None, tokens: int, loss: int) -> int:
+    """Most tokens from the front within both limits."""
+    if mask is None:
+        return min(len(ids), tokens, loss)
+    return int(np.searchsorted(np.cumsum(mask[:tokens], dtype=np.int64), loss, "right"))
+
+
 class Packer:
-    """Open items and the sequences made of them; ``emit`` gets rows."""
+    """Open items and the sequences made of them; ``rows``: doc_id, start, length, crc32, doc_tokens,
+    sequence, offset, loss-bearing tokens."""
 
     def __init__(self, limits: Limits, least_piece: int, first_sequence: int):
+        if min(limits.tokens, limits.segments, limits.loss) < 1:
+            raise ValueError(f"limits must be positive: {limits}")
         self.limits, self.least, self.sequence = limits, least_piece, first_sequence
-        self.items: list[tuple[int, int, np.ndarray, int]] = []  # doc_id, start, ids, doc_tokens
+        self.items: list[tuple[int, int, np.ndarray, int, np.ndarray | None]] = []  # doc_id, start, ids, doc_tokens, mask
         self.rows: list[tuple] = []
 
-    def add(self, doc_id, ids: np.ndarray) -> None:
-        n, full = len(ids), min(self.limits.tokens, self.limits.loss)
-        at = 0
-        while n - at >= full:
-            self._close([(doc_id, at, ids[at : at + full], n)])
-            at += full
-        if at < n:
-            self.items.append((doc_id, at, ids[at:].copy() if at else ids, n))
+    def add(self, doc_id, ids: np.ndarray, mask: np.ndarray | None = None) -> None:
+        """``mask``: for each token whether it bears loss; None: all do."""
+        n, at, lim = len(ids), 0, self.limits
+        while at < n:
+            # copies, as a view would keep the whole document
+            part, own = ids[at:], None if mask is None else mask[at:]
+            take = _prefix(part, own, lim.tokens, lim.loss)
+            own = None if own is None else own[:take].copy()
+            piece = (doc_id, at, part[:take].copy() if take < n else ids, n, own)
+            if take == lim.tokens or (own is None and take == lim.loss):
+                self._close([piece])  # nothing more fits beside it
+            else:
+                self.items.append(piece)
+            at += take
 
     def _close(self, pieces) -> None:
         offset = 0
-        for doc_id, start, ids, n in pieces:
-            self.rows.append((doc_id, start, len(ids), zlib.crc32(ids.astype("<u4").tobytes()), n, self.sequence, offset))
+        for doc_id, start, ids, n, mask in pieces:
+            self.rows.append((doc_id, start, len(ids), zlib.crc32(ids.astype("<u4").tobytes()), n, self.sequence, offset, _loss(ids, mask)))
             offset += len(ids)
         self.sequence += 1
 
@@ -179,6 +203,7 @@ class Packer:
         """Fill bins until fewer than half of POOL items are open; at the end, all."""
         items, lim = self.items, self.limits
         size = np.array([len(x[2]) for x in items], np.float64)
+        loss = np.array([_loss(x[2], x[4]) for x in items], np.float64)
         alive = np.ones(len(items), bool)
         cap = np.array([lim.tokens, lim.segments, lim.loss], np.float64)
         left = len(items)
@@ -187,50 +212,93 @@ class Packer:
             room = cap.copy()
             pieces = []
             while room[1] >= 1:
-                fits = alive & (size <= min(room[0], room[2]))
+                fits = alive & (size <= room[0]) & (loss <= room[2])
                 if not fits.any():
                     break
                 share = room / cap
-                # demands: size tokens, one segment, size loss-bearing tokens
-                dot = np.where(fits, size / cap[0] * share[0] + share[1] / cap[1] + size / cap[2] * share[2], -1.0)
+                # demands: size tokens, one segment, loss loss-bearing tokens
+                dot = np.where(fits, size / cap[0] * share[0] + share[1] / cap[1] + loss / cap[2] * share[2], -1.0)
                 k = int(dot.argmax())
                 pieces.append(items[k])
                 alive[k] = False
                 left -= 1
-                room -= (size[k], 1.0, size[k])
-            gap = int(min(room[0], room[2]))
-            if gap >= self.least and room[1] >= 1 and left:
-                k = int(np.where(alive, size, -1.0).argmax())
-                doc_id, start, ids, n = items[k]
-                pieces.append((doc_id, start, ids[:gap], n))
-                items[k] = (doc_id, start + gap, ids[gap:], n)
-                size[k] -= gap
+                room -= (size[k], 1.0, loss[k])
+            if room[0] >= self.least and room[1] >= 1 and left:
+                k, gap = self._longest_prefix(items, alive, size, int(room[0]), int(room[2]))
+                if gap >= self.least:
+                    doc_id, start, ids, n, mask = items[k]
+                    head, rest = (None, None) if mask is None else (mask[:gap], mask[gap:])
+                    pieces.append((doc_id, start, ids[:gap], n, head))
+                    items[k] = (doc_id, start + gap, ids[gap:], n, rest)
+                    size[k] -= gap
+                    loss[k] -= _loss(ids[:gap], head)
             tokens -= sum(len(p[2]) for p in pieces)
             self._close(pieces)
         self.items = [x for x, a in zip(items, alive) if a]
         if last:
             self._tail()
 
+    @staticmethod
+    def _longest_prefix(items, alive, size, tokens: int, loss: int) -> tuple[int, int]:
+        """Of the open items, none of which fits, the one that fills most of a gap, and by how many tokens;
+        among equals the largest."""
+        order = np.argsort(np.where(alive, -size, 1.0), kind="stable")[: int(alive.sum())]
+        best, same = (int(order[0]), 0), False
+        for k in order:
+            if size[k] <= best[1] or best[1] == tokens:
+                break
+            if items[k][4] is None and same:  # without a mask all that do not fit give the same
+                continue
+            take = _prefix(items[k][2], items[k][4], tokens, loss)
+            same |= items[k][4] is None
+            if take > best[1]:
+                best = (int(k), take)
+        return best
+
     def _tail(self) -> None:
         """Fewer tokens than one sequence are left: sequences of falling powers of two."""
         queue, self.items = self.items[::-1], []
         total = sum(len(x[2]) for x in queue)
+        borne = [np.ones(len(x[2]), bool) if x[4] is None else x[4] for x in reversed(queue)]
+        running = np.cumsum(np.concatenate([np.zeros(1, bool), *borne]), dtype=np.int64)
         while total:
-            want = min(1 << (total.bit_length() - 1), 1 << (min(self.limits.tokens, self.limits.loss).bit_length() - 1))
+            at = len(running) - 1 - total
+            want = min(1 << (total.bit_length() - 1), 1 << (self.limits.tokens.bit_length() - 1))
+            while running[at + want] - running[at] > self.limits.loss:
+                want >>= 1
             pieces, got = [], 0
             while got < want and len(pieces) < self.limits.segments:
-                doc_id, start, ids, n = queue.pop()
+                doc_id, start, ids, n, mask = queue.pop()
                 take = min(len(ids), want - got)
-                pieces.append((doc_id, start, ids[:take], n))
+                head, rest = (None, None) if mask is None else (mask[:take], mask[take:])
+                pieces.append((doc_id, start, ids[:take], n, head))
                 if take < len(ids):
-                    queue.append((doc_id, start + take, ids[take:], n))
+                    queue.append((doc_id, start + take, ids[take:], n, rest))
                 got += take
             self._close(pieces)
             total -= got
 
 
-def pack(docs: DataFrame, tokenizer_json: str, end_id: int = 2, limits: Limits = Limits(), least_piece: int = 16) -> DataFrame:
-    """One row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
+def _mask(value: pa.Scalar, n: int) -> np.ndarray | None:
+    """The mask of n tokens, of which the last is the end id."""
+    if not value.is_valid:
+        return None
+    found = value.values.fill_null(1).to_numpy(zero_copy_only=False) != 0
+    if len(found) == n - 1:
+        found = np.append(found, True)
+    if len(found) != n:
+        raise ValueError(f"a mask of {len(found)} elements for {n - 1} tokens and an end id")
+    return found
+
+
+def pack(docs: DataFrame, tokenizer_json: str, end_id: int = 2, limits: Limits = Limits(), least_piece: int = 16, mask_col: str | None = None) -> DataFrame:
+    """One row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
+
+    ``mask_col``: an array column, for each token of the text whether it bears loss (0 or false: it does
+    not); one more element may speak for the end id, which bears loss otherwise.  With it, the rows also
+    have loss_tokens."""
+    schema = _SCHEMA + (", loss_tokens long" if mask_col else "")
+    names = [f.split()[0] for f in schema.split(", ")]
 
     def run(batches):
         tokenizer = shared_tokenizer(tokenizer_json)
@@ -238,10 +306,11 @@ def pack(docs: DataFrame, tokenizer_json: str, end_id: int = 2, limits: Limits =
 
         def out():
             rows, packer.rows = packer.rows, []
-            return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in range(7)], ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"])
+            return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in range(len(names))], names)
 
         for batch in batches:
             texts, ids = batch.column("text").cast(pa.binary()), batch.column("doc_id").to_pylist()
+            masks = batch.column("mask") if mask_col else None
             i, n = 0, len(ids)
             while i < n:
                 part, size, first = [], 0, i
@@ -249,8 +318,8 @@ def pack(docs: DataFrame, tokenizer_json: str, end_id: int = 2, limits: Limits =
                     part.append(texts[i].as_py() or b"")
                     size += len(part[-1])
                     i += 1
-                for d, x in zip(ids[first:i], tokenizer.encode(part)):
-                    packer.add(d, np.append(x, np.uint32(end_id)))
+                for k, x in enumerate(tokenizer.encode(part), first):
+                    packer.add(ids[k], np.append(x, np.uint32(end_id)), _mask(masks[k], len(x) + 1) if mask_col else None)
                     if len(packer.items) >= POOL:
                         packer.pack()
                 if packer.rows:
@@ -260,4 +329,5 @@ def pack(docs: DataFrame, tokenizer_json: str, end_id: int = 2, limits: Limits =
             yield out()
 
     small_batches(docs.sparkSession)
-    return docs.select("doc_id", "text").selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(lean(run, tokenizer=True), _SCHEMA)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *([F.col(mask_col).cast("array<int>").alias("mask")] if mask_col else []))
+    return rows.mapInArrow(lean(run, tokenizer=True), schema)
