@@ -127,6 +127,25 @@ def test_ngram_join_is_exact(docs, n, percent):
     assert got == brute_links(docs.collect(), n, percent)
 
 
+@pytest.mark.parametrize("n,percent", [(4, 85), (2, 50)])
+def test_ngram_links_inside_components(docs, monkeypatch, n, percent):
+    """Every linked pair of rows, also those that components do not need."""
+    monkeypatch.setattr(ngram_join, "BLOCK", 16)
+    rows = [r for r in docs.collect() if r["doc_id"] is not None]
+    words = [(r["text"] or "").encode().lower().split() for r in rows]
+    sets = [frozenset(tuple(w[i : i + n]) for i in range(max(1, len(w) - n + 1))) if w else frozenset() for w in words]
+    reach = lambda a, b: bool(a) and bool(b) and 100 * len(a & b) >= percent * len(a | b)
+    want = Counter((r["doc_id"], sum(reach(sets[i], t) for j, t in enumerate(sets) if j != i)) for i, r in enumerate(rows))
+    own = docs.where("doc_id is not null")
+    assert Counter((r["doc_id"], r["n_links"]) for r in ngram_join.link_counts(own, n, percent).collect()) == want
+    least = {}
+    for r, x in zip(rows, sets):
+        least[x] = min(r["doc_id"], least.get(x, r["doc_id"]))
+    pairs = {frozenset((least[a], least[b])) for a in least for b in least if a != b and reach(a, b)}
+    got = [frozenset((r["doc_a"], r["doc_b"])) for r in ngram_join.link_pairs(own, n, percent).collect()]
+    assert len(got) == len(set(got)) and set(got) == pairs
+
+
 def test_ngram_join_blocks(docs, monkeypatch):
     monkeypatch.setattr(ngram_join, "BLOCK", 4)
     got = Counter((r["doc_id"], r["n_shingles"], r["component_id"]) for r in ngram_join.link_documents(docs, 2, 50).collect())

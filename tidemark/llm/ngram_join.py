@@ -11,7 +11,9 @@ sets with so many empty segments that nothing else need agree, so rare sets do n
 Members of a signature are not expanded into all pairs.  First each is paired with one pivot, the least
 class; pairs pass size and parity-sketch bounds (both exact) and are verified on whole sets.  Then, for
 signatures whose members are not yet connected, members of different components are compared, in blocks
-where a signature is long, again by the bounds and then on whole sets.  No link is lost.
+where a signature is long, again by the bounds and then on whole sets.  No component is lost; inside one,
+pairs that change nothing stay untested.  ``link_pairs`` and ``link_counts`` test those too: all members of
+a signature are compared, so no link is lost.
 
 Signatures travel as packed arrays, one row for each batch and target partition, because a shuffle row
 for each would cost more than all else.
@@ -470,8 +472,8 @@ def _cross(percent: int, nearest: bool):
     return run
 
 
-def link_documents(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
-    """doc_id, th (hash of the text), n_shingles, cls (equal sets share it), component_id for every document."""
+def _meetings(docs: DataFrame, n: int, percent: int) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame, DataFrame]:
+    """Rows, their profile, classes, pairs with a pivot, and (sig, cls) of longer groups."""
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     profile = materialise(rows.withColumn("th", F.xxhash64("text")).mapInArrow(lean(_profile(n, percent)), "doc_id long, th long, n long, cls long, " + ", ".join(f"s{i} long" for i in range(SKETCH_WORDS)) + ", sketch binary"), "ngram-profile")
@@ -483,23 +485,64 @@ def link_documents(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
     packed = rows.mapInArrow(lean(_pack(n, percent, parts)), "q int, sig binary, cls binary").repartition(shuffle_width(spark), "q")
     met = materialise(packed.mapInArrow(lean(_meet), "kind int, a long, b long"), "ngram-met")
     stars = met.where("kind = 0").select("a", "b").distinct()
+    named = met.where("kind = 1").select(F.col("a").alias("sig"), F.col("b").alias("cls"))
+    return rows, profile, classes, stars, named
+
+
+def _crossed(members: DataFrame, classes: DataFrame, tested: DataFrame, percent: int, nearest: bool) -> DataFrame:
+    """Pairs, not tested yet, of members of one signature (sig, cls, label) whose labels differ."""
+    spark = members.sparkSession
+    torn = members.groupBy("sig").agg(F.count("*").alias("g"), F.min("label").alias("l"), F.max("label").alias("h")).where("l <> h").select("sig", F.ceil(F.col("g") / BLOCK).cast("int").alias("nb"))
+    rest = members.join(torn, "sig").withColumn("blk", F.pmod(F.xxhash64("cls"), F.col("nb")).cast("int"))
+    others = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
+    rest = rest.select("*", others.alias("o")).select("sig", "cls", "label", "blk", F.least("blk", "o").alias("i"), F.greatest("blk", "o").alias("j"))
+    rest = rest.join(classes.select("cls", "n", "sketch"), "cls")
+    blocks = rest.repartition(shuffle_width(spark), "sig", "i", "j").sortWithinPartitions("sig", "i", "j")
+    crossed = blocks.mapInArrow(lean(_cross(percent, nearest)), "a long, b long").distinct()
+    return materialise(crossed.join(tested, ["a", "b"], "left_anti"), "ngram-crossed")
+
+
+def _all_links(docs: DataFrame, n: int, percent: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Profile, classes, and every pair of classes (a < b) that reaches the threshold: each class is a label
+    of its own, so that all members of a signature are compared."""
+    rows, profile, classes, stars, named = _meetings(docs, n, percent)
+    members = materialise(named.select("sig", "cls", F.col("cls").alias("label")), "ngram-members")
+    pairs = stars.unionByName(_crossed(members, classes, stars, percent, False))
+    return profile, classes, materialise(_linked(rows, pairs, classes, n, percent), "ngram-links")
+
+
+def link_pairs(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
+    """cls_a, cls_b, doc_a, doc_b: every link between different sets, once, by class and by the class's least
+    doc_id.  Members of a class link with each other; ``link_documents`` has the class of each document."""
+    _, classes, links = _all_links(docs, n, percent)
+    rep = lambda c: classes.select(F.col("cls").alias(f"cls_{c}"), F.col("rep").alias(f"doc_{c}"))
+    named = links.select(F.col("a").alias("cls_a"), F.col("b").alias("cls_b"))
+    return named.join(rep("a"), "cls_a").join(rep("b"), "cls_b").select("cls_a", "cls_b", "doc_a", "doc_b")
+
+
+def link_counts(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
+    """doc_id, cls, n_links for every row: how many other rows reach the threshold with it."""
+    profile, _, links = _all_links(docs, n, percent)
+    size = materialise(profile.where("n > 0").groupBy("cls").agg(F.count("*").alias("k")), "ngram-sizes")
+    both = links.select("a", "b").union(links.select("b", "a"))
+    near = both.join(size.select(F.col("cls").alias("b"), "k"), "b").groupBy(F.col("a").alias("cls")).agg(F.sum("k").alias("near"))
+    total = size.join(near, "cls", "left").select("cls", (F.col("k") - 1 + F.coalesce("near", F.lit(0))).alias("n_links"))
+    return profile.select("doc_id", "cls").join(total, "cls", "left").select("doc_id", "cls", F.coalesce("n_links", F.lit(0)).alias("n_links"))
+
+
+def link_documents(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
+    """doc_id, th (hash of the text), n_shingles, cls (equal sets share it), component_id for every document."""
+    spark = docs.sparkSession
+    rows, profile, classes, stars, named = _meetings(docs, n, percent)
     links = materialise(_linked(rows, stars, classes, n, percent), "ngram-links")
     labels = components(links, spark)
 
     # Signatures whose members are not yet connected with each other: a first turn tries the nearest pair of
     # each member and component, which connects most of what is linked; the second tries all that is left.
-    named = met.where("kind = 1").select(F.col("a").alias("sig"), F.col("b").alias("cls"))
     tested = stars
     for nearest in (True, False):
         members = materialise(named.join(labels, "cls", "left").select("sig", "cls", F.coalesce("label", "cls").alias("label")), "ngram-members")
-        torn = members.groupBy("sig").agg(F.count("*").alias("g"), F.min("label").alias("l"), F.max("label").alias("h")).where("l <> h").select("sig", F.ceil(F.col("g") / BLOCK).cast("int").alias("nb"))
-        rest = members.join(torn, "sig").withColumn("blk", F.pmod(F.xxhash64("cls"), F.col("nb")).cast("int"))
-        others = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
-        rest = rest.select("*", others.alias("o")).select("sig", "cls", "label", "blk", F.least("blk", "o").alias("i"), F.greatest("blk", "o").alias("j"))
-        rest = rest.join(classes.select("cls", "n", "sketch"), "cls")
-        blocks = rest.repartition(shuffle_width(spark), "sig", "i", "j").sortWithinPartitions("sig", "i", "j")
-        crossed = blocks.mapInArrow(lean(_cross(percent, nearest)), "a long, b long").distinct()
-        crossed = materialise(crossed.join(tested, ["a", "b"], "left_anti"), "ngram-crossed")
+        crossed = _crossed(members, classes, tested, percent, nearest)
         more = materialise(_linked(rows, crossed, classes, n, percent), "ngram-links")
         if more.limit(1).count():
             links = links.unionByName(more)
