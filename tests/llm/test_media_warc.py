@@ -49,6 +49,28 @@ def test_salvage(packed):
     assert warc.salvage(b"") == ([], []) and warc.salvage(b"junk")[1][0].stop == 4
 
 
+@pytest.mark.parametrize("level", [0, 1])
+def test_salvage_inside_one_member(level):
+    rng = random.Random(2)
+    parts = [warc.build_record(i, "http://x", bytes(rng.randrange(256) for _ in range(1500))) for i in range(30)]
+    names = lambda data: [warc._name(r.headers["warc-record-id"]) for r in warc.salvage(data)[0]]
+    other = warc.compress(warc.build_record(99, "http://y", b"z" * 300))
+    bad = bytearray(b"".join(parts))
+    first = sum(map(len, parts[:7]))
+    bad[first + len(parts[7]) // 2] ^= 0x5A
+    records, gaps = warc.salvage(warc.compress(bytes(bad), level) + other)
+    assert [warc._name(r.headers["warc-record-id"]) for r in records] == [str(i) for i in range(30) if i != 7] + ["99"]
+    assert [g.reason for g in gaps] == [f"inner bytes {first} to {first + len(parts[7])}: block digest differs"]
+    whole = warc.compress(b"".join(parts), level)
+    assert names(whole) == [str(i) for i in range(30)]
+    got = names(whole[: len(whole) * 2 // 3])
+    assert got == [str(i) for i in range(len(got))] and 18 <= len(got) <= 20
+    assert warc.salvage(whole[: len(whole) * 2 // 3])[1]
+    crc = bytearray(whole)
+    crc[-6] ^= 1  # only the member's CRC is wrong: each record still has its digest
+    assert names(bytes(crc) + other) == [str(i) for i in range(30)] + ["99"]
+
+
 def test_quarantine_table(spark, tmp_path):
     good = warc.compress(warc.build_record(1, "u", b"a" * 200))
     (tmp_path / "x.warc.gz").write_bytes(good + b"\0" * 33 + good)

@@ -7,7 +7,10 @@ retried task replaces its own file.  Each record is a gzip member of its own.
 
 Reading: members and records are checked (gzip CRC, header, Content-Length, block digest).  After a failed
 check the reader searches for the next place where a member or a version line is valid, goes on from there,
-and logs the skipped bytes as a quarantined gap.
+and logs the skipped bytes as a quarantined gap.  The same search runs on the bytes inside a member, also on
+what a cut or corrupt member still gives, so one bad record does not take the others of its member along.
+Inside a corrupt member (unlike a cut one) only records with a block digest are kept, as nothing else tells
+that their bytes are right.
 
 Cases: a null html is an empty payload; payloads under ``min_bytes`` are never revisits; repeated rows of
 one page are records each (the later ones revisit the first when they are long enough); empty tables give
@@ -112,41 +115,90 @@ def parse_record(data: bytes, at: int = 0) -> tuple[dict[str, str], bytes, int]:
     return headers, block, first + n + 4
 
 
-def _member(data: bytes, at: int) -> tuple[bytes, int]:
-    """The gzip member at ``at`` and its end; zlib checks CRC and length."""
-    z, parts, k, step = zlib.decompressobj(31), [], at, 1 << 13
+_STEP = 1 << 13
+_VERSION_LINE = re.compile(rb"WARC/1\.[01]\r\n")
+
+
+def _member(data: bytes, at: int) -> tuple[bytes, int, str]:
+    """The gzip member at ``at``, its end, and an error or ""; zlib checks CRC and length.  With an error,
+    what could be inflated, and where reading ended."""
+    z, parts, k = zlib.decompressobj(31), [], at
     view = memoryview(data)
     try:
         while not z.eof and k < len(data):  # in pieces: what follows the member is never copied as a whole
-            parts.append(z.decompress(view[k : k + step]))
-            k = min(len(data), k + step)
+            parts.append(z.decompress(view[k : k + _STEP]))
+            k = min(len(data), k + _STEP)
     except zlib.error as e:
-        raise Damaged(f"gzip: {e}") from None
+        return b"".join(parts) + _last_bytes(view, at, k), min(len(data), k + _STEP), f"gzip: {e}"
     if not z.eof:
-        raise Damaged("gzip: member is cut off")
-    return b"".join(parts), k - len(z.unused_data)
+        return b"".join(parts), k, "gzip: member is cut off"
+    return b"".join(parts), k - len(z.unused_data), ""
+
+
+def _last_bytes(view: memoryview, at: int, k: int) -> bytes:
+    """What the piece at ``k``, in which a member turns out corrupt, gives before that, byte by byte."""
+    z, parts = zlib.decompressobj(31), []
+    for p in range(at, k, _STEP):
+        z.decompress(view[p : p + _STEP])
+    try:
+        for p in range(k, min(len(view), k + _STEP)):
+            parts.append(z.decompress(view[p : p + 1]))
+    except zlib.error:
+        pass
+    return b"".join(parts)
+
+
+def _inside(inner: bytes, corrupt: bool) -> tuple[list[tuple[dict[str, str], bytes]], list[tuple[int, int, str]]]:
+    """Records in a member's bytes that pass their checks, and the ranges of inner bytes that belong to none."""
+    found, lost, k = [], [], 0
+    bad_from, reason = None, ""
+    while k < len(inner):
+        try:
+            headers, block, stop = parse_record(inner, k)
+            if corrupt and not headers.get("warc-block-digest", "").startswith("sha256:"):
+                raise Damaged("no block digest in a corrupt member")
+        except Damaged as e:
+            if bad_from is None:
+                bad_from, reason = k, str(e)
+            m = _VERSION_LINE.search(inner, k + 1)
+            k = m.start() if m else len(inner)
+            continue
+        if bad_from is not None:
+            lost.append((bad_from, k, reason))
+            bad_from = None
+        found.append((headers, block))
+        k = stop
+    if bad_from is not None:
+        lost.append((bad_from, len(inner), reason))
+    return found, lost
 
 
 def salvage(data: bytes) -> tuple[list[Record], list[Gap]]:
-    """All records that pass their checks, and the byte ranges that belong to none."""
+    """All records that pass their checks, and the byte ranges that belong to none; a range inside a member
+    is told in the reason, with the member's own range."""
     records: list[Record] = []
     gaps: list[Gap] = []
     at, n = 0, len(data)
     bad_from, reason = None, ""
     start_of = re.compile(rb"\x1f\x8b\x08|WARC/1\.[01]\r\n")
+    until, known = 0, []  # records that a broken member gave, whose bytes may also lie there uncompressed
     while at < n:
         try:
             if data.startswith(GZIP, at):
-                inner, stop = _member(data, at)
-                found, k = [], 0
-                while k < len(inner):
-                    headers, block, k = parse_record(inner, k)
-                    found.append(Record(at, stop, headers, block))
-                if not found:
-                    raise Damaged("empty member")
+                inner, stop, error = _member(data, at)
+                inside, lost = _inside(inner, bool(error) and "cut off" not in error)
+                found = [Record(at, stop, headers, block) for headers, block in inside]
+                inner_gaps = [Gap(at, stop, f"inner bytes {a} to {b}: {why}") for a, b, why in lost]
+                if error and found:
+                    records += found
+                    gaps += inner_gaps
+                    until, known = stop, inside
+                if error or not found:
+                    raise Damaged(error or (lost[0][2] if lost else "empty member"))
             else:
                 headers, block, stop = parse_record(data, at)
-                found = [Record(at, stop, headers, block)]
+                found = [] if at < until and (headers, block) in known else [Record(at, stop, headers, block)]
+                inner_gaps = []
         except Damaged as e:
             if bad_from is None:
                 bad_from, reason = at, str(e)
@@ -157,6 +209,7 @@ def salvage(data: bytes) -> tuple[list[Record], list[Gap]]:
             gaps.append(Gap(bad_from, at, reason))
             bad_from = None
         records += found
+        gaps += inner_gaps
         at = stop
     if bad_from is not None:
         gaps.append(Gap(bad_from, n, reason))
