@@ -437,3 +437,24 @@ def test_cascade_is_exact(spark):
     assert len(cascade.levels) > 3
     got = {r["key"] for r in universe.where(cascade.contains(F.col("key"))).collect()}
     assert got == {f"k{i}" for i in range(0, 20000, 13)}
+
+
+def test_cascades_of_long_lists(spark, monkeypatch):
+    monkeypatch.setattr(url_filter, "MAX_BITS", 1 << 13)
+    universe = spark.range(20000).selectExpr("concat('k', id) key")
+    listed = spark.range(0, 26000, 13).selectExpr("concat('k', id) key")
+    with pytest.raises(ValueError):
+        url_filter.build_cascade(universe, listed)
+    cascades = url_filter.build_cascades(universe, listed)
+    assert len(cascades.parts) > 1
+    got = {r["key"] for r in universe.where(cascades.contains(F.col("key"))).collect()}
+    assert got == {f"k{i}" for i in range(0, 20000, 13)}
+
+
+def test_short_list_in_a_large_universe(spark, monkeypatch):
+    monkeypatch.setattr(url_filter, "MAX_BITS", 1 << 14)
+    universe = spark.range(400000).selectExpr("concat('k', id) key")
+    listed = spark.createDataFrame([(f"k{i * 999}",) for i in range(6)], "key string")
+    cascade = url_filter.build_cascade(universe, listed)
+    assert cascade.levels[1].keys < 2048
+    assert {r["key"] for r in universe.where(cascade.contains(F.col("key"))).collect()} == {f"k{i * 999}" for i in range(6)}

@@ -12,6 +12,7 @@ empty results; repeated rows are judged alike; other columns of the input are ig
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame
@@ -19,8 +20,8 @@ from pyspark.sql import functions as F
 
 from .common import materialise
 
-#: The whole cascade may hold so many bits in the plan; beyond it the list must be split by a key hash
-#: into several cascades (``build_cascades``), each over its own part of the universe.
+#: A level may hold so many bits in the plan; beyond it keys and universe are split by a key hash into
+#: several cascades (``build_cascades``), each over its own part of the universe.
 MAX_BITS = 1 << 23
 
 
@@ -46,6 +47,36 @@ class Cascade:
         return answer
 
 
+@dataclass
+class Cascades:
+    """One cascade for each part of the keys; a probe walks the cascade of its key's part."""
+
+    parts: list[Cascade]
+
+    def contains(self, key: Column) -> Column:
+        if len(self.parts) == 1:
+            return self.parts[0].contains(key)
+        at, answer = _part(key, len(self.parts)), F.lit(False)
+        for i, c in enumerate(self.parts):
+            answer = F.when(at == i, c.contains(key)).otherwise(answer)
+        return answer
+
+
+def _part(key: Column, parts: int) -> Column:
+    # a hash of its own, so that a part's keys spread over all positions
+    return F.pmod(F.xxhash64(F.lit("part"), key), F.lit(parts))
+
+
+def _level_bits(n: int, other: int, bits_per_key: int, hashes: int) -> int:
+    """Bits of a level of n keys; more for each key where the other side is far larger, so that the keys
+    wrongly accepted are about as few as the level's own."""
+    share = max(n, 1024) / max(other, 1)  # of the other side that may be accepted
+    each = float(bits_per_key)
+    if share < (1 - math.exp(-hashes / bits_per_key)) ** hashes:
+        each = hashes / -math.log1p(-(share ** (1 / hashes)))
+    return max(64, -(-math.ceil(n * each) // 64) * 64)
+
+
 def _positions(key: Column, depth: int, bits: int, hashes: int) -> list[Column]:
     h = F.xxhash64(F.lit(depth), key)
     low, high = h.bitwiseAND(F.lit(0x7FFFFFFF)), F.shiftrightunsigned(h, 33)
@@ -61,10 +92,13 @@ def _accepts(level: Level, depth: int, hashes: int, key: Column) -> Column:
     return every
 
 
-def _encode(keys: DataFrame, depth: int, n: int, bits_per_key: int, hashes: int) -> Level:
-    bits = max(64, -(-n * bits_per_key // 64) * 64)
+class TooLong(ValueError):
+    """A level over MAX_BITS."""
+
+
+def _encode(keys: DataFrame, depth: int, n: int, bits: int, hashes: int) -> Level:
     if bits > MAX_BITS:
-        raise ValueError(f"{n} keys need {bits} bits, over {MAX_BITS}; build one cascade for each part of the keys")
+        raise TooLong(f"{n} keys need {bits} bits, over {MAX_BITS}; build_cascades makes one cascade for each part of the keys")
     rows = (
         keys.select(F.explode(F.array(*_positions(F.col("key"), depth, bits, hashes))).alias("p"))
         .groupBy(F.shiftright("p", 6).alias("w"))
@@ -80,15 +114,38 @@ def _encode(keys: DataFrame, depth: int, n: int, bits_per_key: int, hashes: int)
 def build_cascade(universe: DataFrame, listed: DataFrame, bits_per_key: int = 8, hashes: int = 3, max_levels: int = 40) -> Cascade:
     """``universe`` and ``listed``: DataFrames with a string column ``key`` (repeats and nulls are
     ignored).  The one join is made here, while building; probing has none."""
+    return _cascade(*_sides(universe, listed), bits_per_key, hashes, max_levels)
+
+
+def build_cascades(universe: DataFrame, listed: DataFrame, bits_per_key: int = 8, hashes: int = 3, max_levels: int = 40) -> Cascades:
+    """As ``build_cascade``, for lists of any length: while a level has over MAX_BITS, keys and universe are
+    split by a hash of the key into twice as many parts, each with a cascade of its own."""
+    listed, outside = _sides(universe, listed)
+    parts = 1
+    while True:
+        try:
+            return Cascades([_cascade(*(x if parts == 1 else x.where(_part(F.col("key"), parts) == i) for x in (listed, outside)), bits_per_key, hashes, max_levels) for i in range(parts)])
+        except TooLong:
+            if parts > 1 << 16:  # halves no longer get smaller
+                raise
+            listed, outside = (materialise(x, "url-keys") if parts == 1 else x for x in (listed, outside))
+            parts *= 2
+
+
+def _sides(universe: DataFrame, listed: DataFrame) -> tuple[DataFrame, DataFrame]:
     listed = listed.select("key").where("key is not null").distinct()
-    outside = universe.select("key").where("key is not null").distinct().join(listed, "key", "left_anti")
+    return listed, universe.select("key").where("key is not null").distinct().join(listed, "key", "left_anti")
+
+
+def _cascade(listed: DataFrame, outside: DataFrame, bits_per_key: int, hashes: int, max_levels: int) -> Cascade:
     cascade = Cascade(hashes)
     current, other = listed, outside
     for depth in range(max_levels):
         n = current.count()
         if not n:
             return cascade
-        level = _encode(current, depth, n, bits_per_key, hashes)
+        bits = _level_bits(n, 0 if depth else other.count(), bits_per_key, hashes)
+        level = _encode(current, depth, n, bits, hashes)
         cascade.levels.append(level)
         current, other = other.where(_accepts(level, depth, hashes, F.col("key"))), current
     raise RuntimeError("the cascade does not converge; raise bits_per_key")
@@ -130,8 +187,8 @@ def judge_urls(pages: DataFrame, rules: list[tuple[str, str]], listed_hosts: lis
     universe = heads.select(F.explode(_rule_keys(F.col("host"), F.col("path"), lengths)).alias("key")) if lengths else heads.select(F.col("host").alias("key")).limit(0)
     hosts = heads.select("host").distinct().select(F.explode(host_suffixes(F.col("host"))).alias("key"))
 
-    def cascade(keys: list[str], over: DataFrame) -> Cascade:
-        return build_cascade(over, spark.createDataFrame([(k,) for k in keys], "key string"))
+    def cascade(keys: list[str], over: DataFrame) -> Cascades:
+        return build_cascades(over, spark.createDataFrame([(k,) for k in keys], "key string"))
 
     allow = cascade([r for v, r in rules if v == "allow"], universe)
     block = cascade([r for v, r in rules if v == "block"], universe)
