@@ -145,6 +145,17 @@ def test_trees_never_beat_one_operator_by_more_than_ties():
     assert trees.flatten_tree(trees.bushy(4)) == [0, 1, 2, 3] and trees.right_deep(3) == (0, (1, 2))
 
 
+def test_flattened_operator_reads_no_more_than_the_tree():
+    rng = random.Random(8)
+    for _ in range(40):
+        inputs = [sorted([(rng.randrange(4), (rng.random(),)) for _ in range(10)], key=lambda r: -r[1][0]) for _ in range(3)]
+        join = trees.TreeJoin(inputs, S.plain_sum(), lambda keys: len(set(keys.values())) == 1)
+        for tree in (trees.left_deep(3), trees.right_deep(3)):
+            want, order = join.depths(tree, 2, "adaptive"), trees.pull_order(join, tree, 2)
+            assert {i: order.count(i) for i in range(3)} == want
+            assert sum(trees.flattened_depths(join, tree, 2)) <= sum(want.values())
+
+
 @pytest.mark.parametrize("seed", range(4))
 def test_tree_depths_on_whole_inputs_equal_literal_trees(spark, seed):
     """More rows than any prefix cap; few keys in one case and too few results in another."""

@@ -11,6 +11,9 @@ small instances.
 
 from __future__ import annotations
 
+import heapq
+import itertools
+from collections import Counter
 from collections.abc import Sequence
 from types import SimpleNamespace
 
@@ -184,6 +187,54 @@ def _pull_streams(join: TreeJoin, inputs, k: int, pull: str) -> list[int]:
         results.sort(reverse=True)
 
 
+def pull_order(join: TreeJoin, tree: Tree, k: int) -> list[int]:
+    """Leaves in the order in which a tree of adaptive corner-bound operators pulls them for k results."""
+    order: list[int] = []
+    top = join.score({})
+
+    def stream(t: Tree):
+        if isinstance(t, int):
+            for r, (key, v) in enumerate(join.inputs[t]):
+                order.append(t)
+                yield {t: (key, tuple(v), r)}
+            return
+        kids, seen, found = [stream(c) for c in t], ([], []), []
+        last = [NEVER if isinstance(c, int) and not join.inputs[c] else top for c in t]
+        while True:
+            while found and -found[0][0] >= max(last):
+                yield heapq.heappop(found)[2]
+            live = [i for i in (0, 1) if last[i] > NEVER]
+            if not live:
+                return
+            i = min(live, key=lambda i: (-last[i], len(seen[i]), i))
+            row = next(kids[i], None)
+            if row is None:
+                last[i] = NEVER
+                continue
+            seen[i].append(row)
+            ended = isinstance(t[i], int) and len(seen[i]) == len(join.inputs[t[i]])
+            last[i] = NEVER if ended else join.score({j: x[1] for j, x in row.items()})
+            for other in seen[1 - i]:
+                both = {**row, **other}
+                if join.valid({j: x[0] for j, x in both.items()}):
+                    heapq.heappush(found, (-join.score({j: x[1] for j, x in both.items()}), [both[j][2] for j in sorted(both)], both))
+
+    for _ in itertools.islice(stream(tree), k):
+        pass
+    return order
+
+
+def flattened_depths(join: TreeJoin, tree: Tree, k: int) -> list[int]:
+    """Depths of the one corner-bound operator that replaces the tree: the tree's pulls, then all inputs in turn."""
+    order, sizes = pull_order(join, tree, k), [len(r) for r in join.inputs]
+    got = Counter(order)
+    while any(got[i] < n for i, n in enumerate(sizes)):
+        order.append(min((i for i, n in enumerate(sizes) if got[i] < n), key=lambda i: (got[i], i)))
+        got[order[-1]] += 1
+    inst = Instance([list(r) for r in join.inputs], join.scorer, k, lambda keys: join.valid(dict(enumerate(keys))))
+    return replay(inst, order, "corner")[1]
+
+
 def multiway_depths(join: TreeJoin, k: int, pull: str, bound: str = "corner") -> list[int]:
     inst = Instance([list(r) for r in join.inputs], join.scorer, k, lambda keys: join.valid(dict(enumerate(keys))))
     return replay(inst, pull, bound)[1]
