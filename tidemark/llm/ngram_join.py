@@ -9,11 +9,13 @@ each band by cost: rows emitted against chance collisions.  A subset that may be
 sets with so many empty segments that nothing else need agree, so rare sets do not meet on emptiness.
 
 Members of a signature are not expanded into all pairs.  First each is paired with one pivot, the least
-class; pairs pass size and parity-sketch bounds (both exact) and are verified on whole sets.  Then, for
-signatures whose members are not yet connected, members of different components are compared, in blocks
-where a signature is long, again by the bounds and then on whole sets.  No component is lost; inside one,
-pairs that change nothing stay untested.  ``link_pairs`` and ``link_counts`` test those too: all members of
-a signature are compared, so no link is lost.
+class; pairs pass size and parity-sketch bounds (both exact) and are verified on whole sets.  All members
+that ever met one pivot form its bundle: two sets that share a signature are in the bundle of that
+signature's pivot.  Bundles whose members are not yet connected are dealt out in blocks.  A task marks the
+members that the bounds allow to link across components; the sets of those alone are sent to a second
+task, which verifies there, joins components as it goes and puts out only the links that joined two, so
+that rows grow with the members and not with their pairs.  No component is lost; inside one, pairs that
+change nothing stay untested.  ``link_pairs`` and ``link_counts`` test and put out those too.
 
 Signatures travel as packed arrays, one row for each batch and target partition, because a shuffle row
 for each would cost more than all else.
@@ -40,8 +42,9 @@ _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 _PRIME = np.uint64(0x9E3779B97F4A7C15)
 SKETCH_WORDS = 8
 BAND_RATIO = 1.6
-#: Members of one signature that one task compares with each other.
-BLOCK = 1024
+#: Members of one bundle that one task compares with as many others, and elements that it holds for that.
+BLOCK = 2048
+BLOCK_ELEMENTS = 4_000_000
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -279,7 +282,7 @@ def _widen(data: bytes) -> np.ndarray:
 
 
 def _meet(batches):
-    """Signatures of a partition -> star pairs (kind 0: a, b) and members of longer groups (kind 1: sig, class)."""
+    """Signatures of a partition -> pairs (a, b) of the pivot and each other member."""
     held: dict[int, list] = {}
     for batch in batches:
         for q, s, c in zip(batch.column("q").to_pylist(), batch.column("sig").to_pylist(), batch.column("cls").to_pylist()):
@@ -313,11 +316,8 @@ def _meet(batches):
         pivot = np.repeat(cls[first], length)
         star = inside & (cls != pivot)
         pairs = np.unique(np.stack([pivot[star], cls[star]]), axis=1)
-        longer = np.repeat(pick & (length > 2), length)
-        name = (sig ^ np.uint64((q & 0xFFFF) << 48)).view(np.int64)[longer]
-        for kind, a, b in ((0, pairs[0], pairs[1]), (1, name, cls[longer])):
-            if len(a):
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(a), kind, np.int32)), pa.array(a), pa.array(b)], ["kind", "a", "b"])
+        if pairs.shape[1]:
+            yield pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1])], ["a", "b"])
 
 
 def _sets(n: int):
@@ -331,16 +331,18 @@ def _sets(n: int):
     return run
 
 
+def _reaches(x: bytes, y: bytes, percent: int) -> bool:
+    p, q = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+    both = np.concatenate([p, q])
+    both.sort(kind="stable")
+    common = int((both[1:] == both[:-1]).sum())
+    return 100 * common >= percent * (len(p) + len(q) - common)
+
+
 def _verify(percent: int):
     def run(batches):
         for batch in batches:
-            keep = []
-            for x, y in zip(batch.column("ea").to_pylist(), batch.column("eb").to_pylist()):
-                p, q = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                both = np.concatenate([p, q])
-                both.sort(kind="stable")
-                common = int((both[1:] == both[:-1]).sum())
-                keep.append(100 * common >= percent * (len(p) + len(q) - common))
+            keep = [_reaches(x, y, percent) for x, y in zip(batch.column("ea").to_pylist(), batch.column("eb").to_pylist())]
             at = pa.array(np.flatnonzero(keep))
             yield pa.RecordBatch.from_arrays([batch.column("a").take(at), batch.column("b").take(at)], ["a", "b"])
 
@@ -373,13 +375,17 @@ def _sketched(percent: int):
     return run
 
 
+def _sets_of(docs: DataFrame, classes: DataFrame, needed: DataFrame, n: int) -> DataFrame:
+    """(cls, elements) of the classes in ``needed`` (cls), each from its representative's text."""
+    reps = classes.join(needed.distinct(), "cls", "left_semi").select(F.col("rep").alias("_rep"), "cls")
+    wanted = docs.select(F.col("doc_id").cast("long").alias("_doc"), "text").join(reps, F.col("_doc").eqNullSafe(F.col("_rep"))).select("cls", "text")
+    return materialise(wanted.mapInArrow(lean(_sets(n)), "cls long, elements binary").where("elements is not null"), "ngram-sets")
+
+
 def _linked(docs: DataFrame, pairs: DataFrame, classes: DataFrame, n: int, percent: int) -> DataFrame:
     """Of the pairs of classes, those that reach the threshold on their whole sets."""
     pairs = materialise(_bounded(pairs, classes, percent), "ngram-pairs")
-    needed = pairs.select(F.col("a").alias("cls")).union(pairs.select("b")).distinct()
-    reps = classes.join(needed, "cls", "left_semi").select(F.col("rep").alias("_rep"), "cls")
-    wanted = docs.select(F.col("doc_id").cast("long").alias("_doc"), "text").join(reps, F.col("_doc").eqNullSafe(F.col("_rep"))).select("cls", "text")
-    sets = materialise(wanted.mapInArrow(lean(_sets(n)), "cls long, elements binary").where("elements is not null"), "ngram-sets")
+    sets = _sets_of(docs, classes, pairs.select(F.col("a").alias("cls")).union(pairs.select("b")), n)
     right = pairs.join(sets.select(F.col("cls").alias("b"), F.col("elements").alias("eb")), "b")
     both = right.join(sets.select(F.col("cls").alias("a"), F.col("elements").alias("ea")), "a")
     return both.select("a", "b", "ea", "eb").mapInArrow(lean(_verify(percent)), "a long, b long").distinct()
@@ -414,66 +420,105 @@ def _folded(sketches: list[bytes]) -> np.ndarray:
     return np.stack(out).view(np.uint64)
 
 
-def _across(cls, label, n, side, sketches, i: int, j: int, percent: int, nearest: bool) -> list[np.ndarray]:
-    """Pairs of one block pair whose labels differ and that the bounds allow; with ``nearest`` only the
-    pair with the closest sketch for each member and other label."""
-    words = _folded(sketches)
-    left, right = np.flatnonzero(side == i), np.flatnonzero(side == j)
+def _allowed(block: dict, percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Pairs (x, y, bits apart) of one block pair whose labels differ and that sizes and sketches allow."""
+    words, n, label = _folded(block["sketch"]), block["n"], block["label"]
+    same = block["i"] == block["j"]
+    left = np.flatnonzero(block["blk"] == block["i"])
+    right = left if same else np.flatnonzero(block["blk"] == block["j"])
+    step = max(1, (1 << 22) // max(1, len(right) * words.shape[1]))
     out = []
-    for x in left:
-        y = right[right > x] if i == j else right
-        y = y[(label[y] != label[x]) & (np.minimum(n[y], n[x]) * 100 >= np.maximum(n[y], n[x]) * percent)]
-        if len(y):
-            apart = np.bitwise_count(words[y] ^ words[x]).sum(axis=1, dtype=np.int64)
-            ok = apart * (100 + percent) <= (n[y] + n[x]) * (100 - percent)
-            y, apart = y[ok], apart[ok]
-            if nearest and len(y):
-                order = np.lexsort((cls[y], apart, label[y]))
-                y = y[order]
-                y = y[np.concatenate([[True], label[y[1:]] != label[y[:-1]]])]
-            out.append(np.stack([np.minimum(cls[x], cls[y]), np.maximum(cls[x], cls[y])]))
-    return out
+    for a in range(0, len(left), step):
+        x = left[a : a + step]
+        small, large = np.minimum.outer(n[x], n[right]), np.maximum.outer(n[x], n[right])
+        ok = (label[x][:, None] != label[right][None, :]) & (small * 100 >= large * percent)
+        if same:
+            ok &= x[:, None] < right[None, :]
+        at = np.nonzero(ok)
+        if len(at[0]):
+            p, q = x[at[0]], right[at[1]]
+            apart = np.zeros(len(p), np.int64)
+            for w in range(words.shape[1]):
+                apart += np.bitwise_count(words[p, w] ^ words[q, w])
+            ok = apart * (100 + percent) <= (n[p] + n[q]) * (100 - percent)
+            out.append(np.stack([p[ok], q[ok], apart[ok]]))
+    found = np.concatenate(out, axis=1) if out else np.empty((3, 0), np.int64)
+    return found[0], found[1], found[2]
+
+
+_KEYS = ("p", "i", "j")
+_MEMBERS = "p long, i int, j int, cls long, label long, blk int, n long, sketch binary"
+
+
+def _blocks(batches):
+    """Whole (p, i, j) groups of sorted batches, as tables."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        keys = np.stack([batch.column(c).to_numpy() for c in _KEYS])
+        cuts = np.flatnonzero((keys[:, 1:] != keys[:, :-1]).any(axis=0)) + 1
+        if held and any(held[-1].column(c)[-1] != batch.column(c)[0] for c in _KEYS):
+            yield pa.Table.from_batches(held)
+            held = []
+        at = 0
+        for cut in cuts.tolist():
+            yield pa.Table.from_batches([*held, batch.slice(at, cut - at)])
+            held, at = [], cut
+        held.append(batch.slice(at))
+    if held:
+        yield pa.Table.from_batches(held)
+
 
+def _block(table: pa.Table) -> dict:
+    block = {c: table.column(c).to_numpy() for c in ("cls", "label", "blk", "n")}
+    return block | {"sketch": table.column("sketch").to_pylist(), "i": table.column("i")[0].as_py(), "j": table.column("j")[0].as_py()}
 
-def _cross(percent: int, nearest: bool):
-    """Candidate pairs within each (sig, i, j) group; groups are whole and contiguous in a partition."""
+
+def _marked(percent: int):
+    """The members of each block that may link with another component."""
 
     def run(batches):
-        held: list[pa.RecordBatch] = []
-
-        def flush(table: pa.Table):
-            keys = np.stack([table.column(c).to_numpy() for c in ("sig", "i", "j")])
-            cuts = np.flatnonzero(np.concatenate([[True], (keys[:, 1:] != keys[:, :-1]).any(axis=0), [True]]))
-            columns = [table.column(c).to_numpy() for c in ("cls", "label", "n", "blk")]
-            sketches = table.column("sketch").to_pylist()
-            pairs = []
-            for a, b in zip(cuts[:-1], cuts[1:]):
-                pairs += _across(*(c[a:b] for c in columns), sketches[a:b], keys[1, a], keys[2, a], percent, nearest)
-            found = np.unique(np.concatenate(pairs, axis=1), axis=1) if pairs else np.empty((2, 0), np.int64)
-            return pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1])], ["a", "b"])
+        for table in _blocks(batches):
+            x, y, _ = _allowed(_block(table), percent)
+            if len(x):
+                yield from table.take(pa.array(np.union1d(x, y))).combine_chunks().to_batches()
 
-        for batch in batches:
-            # all but the last group of a batch are whole
-            keys = np.stack([batch.column(c).to_numpy() for c in ("sig", "i", "j")])
-            if not batch.num_rows:
-                continue
-            last = np.flatnonzero((keys != keys[:, -1:]).any(axis=0))
-            cut = int(last[-1]) + 1 if len(last) else 0
-            if cut:
-                yield flush(pa.Table.from_batches([*held, batch.slice(0, cut)]))
-                held = []
-            elif held and any(held[0].column(c)[0] != batch.column(c)[0] for c in ("sig", "i", "j")):
-                yield flush(pa.Table.from_batches(held))
-                held = []
-            held.append(batch.slice(cut))
-        if held:
-            yield flush(pa.Table.from_batches(held))
+    return run
+
+
+def _joined(percent: int, every: bool):
+    """Links (a < b) found in each block: every one, or those that join two components."""
+
+    def run(batches):
+        for table in _blocks(batches):
+            block, sets = _block(table), table.column("elements").to_pylist()
+            cls, root = block["cls"], {}
+
+            def find(v):
+                while (up := root.get(v, v)) != v:
+                    root[v] = root.get(up, up)
+                    v = up
+                return v
+
+            found = []
+            x, y, apart = _allowed(block, percent)
+            # the closest first: they join components, so that fewer of the rest need their sets compared
+            order = np.lexsort((cls[y], cls[x], apart / np.maximum(block["n"][x] + block["n"][y], 1)))
+            for p, q in zip(x[order].tolist(), y[order].tolist()):
+                u, v = find(int(block["label"][p])), find(int(block["label"][q]))
+                if u != v and _reaches(sets[p], sets[q], percent):
+                    found.append((min(cls[p], cls[q]), max(cls[p], cls[q])))
+                    if not every:
+                        root[v] = u
+            if found:
+                yield pa.RecordBatch.from_arrays([pa.array([f[k] for f in found], pa.int64()) for k in (0, 1)], ["a", "b"])
 
     return run
 
 
-def _meetings(docs: DataFrame, n: int, percent: int) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame, DataFrame]:
-    """Rows, their profile, classes, pairs with a pivot, and (sig, cls) of longer groups."""
+def _meetings(docs: DataFrame, n: int, percent: int) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """Rows, their profile, classes, and pairs (a, b) of a pivot and each class that met it."""
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     profile = materialise(rows.withColumn("th", F.xxhash64("text")).mapInArrow(lean(_profile(n, percent)), "doc_id long, th long, n long, cls long, " + ", ".join(f"s{i} long" for i in range(SKETCH_WORDS)) + ", sketch binary"), "ngram-profile")
@@ -483,32 +528,35 @@ def _meetings(docs: DataFrame, n: int, percent: int) -> tuple[DataFrame, DataFra
 
     parts = 2 * shuffle_width(spark)
     packed = rows.mapInArrow(lean(_pack(n, percent, parts)), "q int, sig binary, cls binary").repartition(shuffle_width(spark), "q")
-    met = materialise(packed.mapInArrow(lean(_meet), "kind int, a long, b long"), "ngram-met")
-    stars = met.where("kind = 0").select("a", "b").distinct()
-    named = met.where("kind = 1").select(F.col("a").alias("sig"), F.col("b").alias("cls"))
-    return rows, profile, classes, stars, named
+    stars = materialise(packed.mapInArrow(lean(_meet), "a long, b long").distinct(), "ngram-stars")
+    return rows, profile, classes, stars
 
 
-def _crossed(members: DataFrame, classes: DataFrame, tested: DataFrame, percent: int, nearest: bool) -> DataFrame:
-    """Pairs, not tested yet, of members of one signature (sig, cls, label) whose labels differ."""
-    spark = members.sparkSession
-    torn = members.groupBy("sig").agg(F.count("*").alias("g"), F.min("label").alias("l"), F.max("label").alias("h")).where("l <> h").select("sig", F.ceil(F.col("g") / BLOCK).cast("int").alias("nb"))
-    rest = members.join(torn, "sig").withColumn("blk", F.pmod(F.xxhash64("cls"), F.col("nb")).cast("int"))
+def _crossed(docs: DataFrame, stars: DataFrame, labels: DataFrame | None, classes: DataFrame, n: int, percent: int, every: bool) -> DataFrame:
+    """Links between members of one bundle, of different labels (without ``labels`` each class is its own)."""
+    spark = docs.sparkSession
+    members = stars.select(F.col("a").alias("p"), F.col("b").alias("cls"))
+    members = members.join(labels, "cls", "left") if labels is not None else members.withColumn("label", F.col("cls"))
+    members = members.join(classes.select("cls", "n"), "cls").select("p", "cls", F.coalesce("label", "cls").alias("label"), "n")
+    members = materialise(members, "ngram-members")
+    size = F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum("n") / BLOCK_ELEMENTS)).cast("int")
+    torn = members.groupBy("p").agg(size.alias("nb"), F.min("label").alias("l"), F.max("label").alias("h")).where("l <> h").select("p", "nb")
+    rest = members.join(torn, "p").withColumn("blk", F.pmod(F.xxhash64("cls"), F.col("nb")).cast("int"))
     others = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
-    rest = rest.select("*", others.alias("o")).select("sig", "cls", "label", "blk", F.least("blk", "o").alias("i"), F.greatest("blk", "o").alias("j"))
-    rest = rest.join(classes.select("cls", "n", "sketch"), "cls")
-    blocks = rest.repartition(shuffle_width(spark), "sig", "i", "j").sortWithinPartitions("sig", "i", "j")
-    crossed = blocks.mapInArrow(lean(_cross(percent, nearest)), "a long, b long").distinct()
-    return materialise(crossed.join(tested, ["a", "b"], "left_anti"), "ngram-crossed")
+    rest = rest.select("*", others.alias("o")).select("p", F.least("blk", "o").alias("i"), F.greatest("blk", "o").alias("j"), "cls", "label", "blk", "n")
+    rest = rest.join(classes.select("cls", "sketch"), "cls").select(*(c.split()[0] for c in _MEMBERS.split(", ")))
+    blocks = rest.repartition(shuffle_width(spark), *_KEYS).sortWithinPartitions(*_KEYS)
+    marked = materialise(blocks.mapInArrow(lean(_marked(percent)), _MEMBERS), "ngram-marked")
+    sets = _sets_of(docs, classes, marked.select("cls"), n)
+    whole = marked.join(sets, "cls").repartition(shuffle_width(spark), *_KEYS).sortWithinPartitions(*_KEYS)
+    return whole.mapInArrow(lean(_joined(percent, every)), "a long, b long").distinct()
 
 
 def _all_links(docs: DataFrame, n: int, percent: int) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Profile, classes, and every pair of classes (a < b) that reaches the threshold: each class is a label
-    of its own, so that all members of a signature are compared."""
-    rows, profile, classes, stars, named = _meetings(docs, n, percent)
-    members = materialise(named.select("sig", "cls", F.col("cls").alias("label")), "ngram-members")
-    pairs = stars.unionByName(_crossed(members, classes, stars, percent, False))
-    return profile, classes, materialise(_linked(rows, pairs, classes, n, percent), "ngram-links")
+    """Profile, classes, and every pair of classes (a < b) that reaches the threshold."""
+    rows, profile, classes, stars = _meetings(docs, n, percent)
+    links = _linked(rows, stars, classes, n, percent).unionByName(_crossed(rows, stars, None, classes, n, percent, True))
+    return profile, classes, materialise(links.distinct(), "ngram-links")
 
 
 def link_pairs(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
@@ -533,21 +581,12 @@ def link_counts(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
 def link_documents(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
     """doc_id, th (hash of the text), n_shingles, cls (equal sets share it), component_id for every document."""
     spark = docs.sparkSession
-    rows, profile, classes, stars, named = _meetings(docs, n, percent)
+    rows, profile, classes, stars = _meetings(docs, n, percent)
     links = materialise(_linked(rows, stars, classes, n, percent), "ngram-links")
     labels = components(links, spark)
-
-    # Signatures whose members are not yet connected with each other: a first turn tries the nearest pair of
-    # each member and component, which connects most of what is linked; the second tries all that is left.
-    tested = stars
-    for nearest in (True, False):
-        members = materialise(named.join(labels, "cls", "left").select("sig", "cls", F.coalesce("label", "cls").alias("label")), "ngram-members")
-        crossed = _crossed(members, classes, tested, percent, nearest)
-        more = materialise(_linked(rows, crossed, classes, n, percent), "ngram-links")
-        if more.limit(1).count():
-            links = links.unionByName(more)
-            labels = components(links, spark)
-        tested = tested.unionByName(crossed)
+    more = materialise(_crossed(rows, stars, labels, classes, n, percent, False), "ngram-links")
+    if more.limit(1).count():
+        labels = components(links.unionByName(more), spark)
 
     ends = classes.select("cls", "rep").join(labels, "cls", "left").select("cls", "rep", F.coalesce("label", "cls").alias("label"))
     least = ends.groupBy("label").agg(F.min("rep").alias("component_id"))
