@@ -10,6 +10,7 @@ from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 DOCUMENT_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 #: White space of every word definition here: space and the six ASCII controls 9..13.
@@ -37,12 +38,14 @@ def qualified(spark: SparkSession, path: str) -> str:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named by ``spark.checkpoint.dir``; only where it is unset (tests) one of our own."""
+    """The folder named by ``spark.checkpoint.dir``; where it is unset, one of our own, in local mode only."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if not named:
         sc = spark.sparkContext
         named = sc.getCheckpointDir()
         if not named:
+            if not (sc.master == "local" or sc.master.startswith("local[")):
+                raise ValueError(f"spark.checkpoint.dir must name a folder that all executors of {sc.master} share")
             named = tempfile.mkdtemp(prefix="tidemark-")
             sc.setCheckpointDir(named)
     return qualified(spark, named)
@@ -58,13 +61,40 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     small_batches(df.sparkSession)
     path = fresh_dir(df.sparkSession, name)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    table = df.sparkSession.read.schema(df.schema).parquet(path)
+    table.written_at = path
+    return table
+
+
+def release(*tables: DataFrame | None) -> None:
+    """Deletes tables that ``materialise`` wrote and that no lazy result reads any more."""
+    for t in tables:
+        path = getattr(t, "written_at", None)
+        if path:
+            remove(t.sparkSession, path)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
 def shuffle_width(spark: SparkSession) -> int:
     return max(2, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))
 
 
+def split_join(rows: DataFrame, keys: DataFrame, on: list[str], weight: str, how: str = "inner") -> DataFrame:
+    """``rows`` joined with ``keys`` (a written table: one row for each key, ``weight`` its number of rows),
+    where single keys may hold very many rows.  Keys with more than the 8 * width-th part of all weight are
+    at most 8 * width, so they are broadcast; only the others meet by shuffle."""
+    share = 8 * shuffle_width(rows.sparkSession)
+    total = keys.agg(F.sum(weight)).first()[0] or 0
+    heavy = F.col(weight) * share > F.lit(total)
+    hot, cold = F.broadcast(keys.where(heavy)), keys.where(~heavy)
+    rest = rows.join(hot.select(*on), on, "left_anti")
+    return rows.join(hot, on, how).unionByName(rest.join(cold, on, how))
+
+
 def texts(batch: pa.RecordBatch, name: str = "text") -> Iterator[bytes | None]:
     """UTF-8 bytes of a column, one value at a time, so that a batch is never held twice."""
     column = batch.column(name).cast(pa.binary())

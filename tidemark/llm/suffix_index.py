@@ -2,28 +2,30 @@
 
 Only *anchor* suffixes are indexed: every ``min_len``-byte window names as its anchor the leftmost of its
 ``GRAM``-byte substrings with the least hash, so equal windows name the same anchor at the same offset
-(about one suffix in 180 bytes is kept).  An array holds, in suffix order by hashed prefix, for every
-anchor the run of windows that chose it: ``kh`` (hash of the suffix's first GRAM bytes), ``f`` (hash of
-the whole run of text, with its place about the anchor), and where it stands.
+(about one suffix in 180 bytes is kept).  An array holds, in byte order of the suffixes' first GRAM bytes,
+for every anchor the run of windows that chose it: ``head`` (those bytes), ``f`` (128-bit digest of the
+whole run of text, with its place about the anchor), and where it stands.
 
-The family is log-structured.  A batch of documents gets its own sorted array; the array is merge-scanned
-(a sort-merge join of suffix prefixes) against itself and against every existing level to find prefixes
-that now occur more than once; then arrays of equal rank merge until ranks differ, so a suffix is
-rewritten O(log batches) times.
+The family is log-structured and persists in its folder.  A batch of documents gets its own sorted array;
+the array is merge-scanned (a sort-merge join of suffix heads) against itself and against every existing
+level to find heads that now occur more than once; then arrays of equal rank merge until ranks differ, so a
+suffix is rewritten O(log batches) times.  ``SuffixFamily.open`` goes on where an earlier session stopped.
 
-Matches are then settled exactly.  Runs equal as a whole are repeats.  Runs that share an anchor but
+Matches are then settled on whole contents.  Runs equal as a whole are repeats.  Runs that share an anchor but
 differ are bisected over window offsets: a block of windows whose union of bytes recurs repeats wholly;
 one whose common core is unique has no repeat; others are split again, down to single windows.  All of
-this is hash aggregation over (anchor, block, content), so no group of copies meets in one task.
+this is hash aggregation over (anchor, block, content), and joins on hot anchors are split, so no group of
+copies meets in one task.
 
 Cases: a null text is empty; texts shorter than ``min_len`` have no window and stay whole; repeated rows
 repeat each other; empty tables give empty results; other columns are ignored (``remove_repeats`` keeps
-them).  Hashes are 64 bits twice (anchor and content).
+them).  Contents are told apart by 128-bit digests.
 """
 
 from __future__ import annotations
 
 import hashlib
+import uuid
 from functools import lru_cache
 
 import numpy as np
@@ -31,13 +33,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import lean, materialise, shuffle_width, texts
+from .common import fresh_dir, lean, materialise, release, remove, shuffle_width, split_join, texts
 
 GRAM = 48
 CHUNK = 1 << 20
 #: Sizes of the blocks of window offsets, from the first split to single windows.
 LADDER = (48, 8, 1)
-_INDEX = "doc_id long, th long, m long, lo long, hi long, kh long, f long, batch int"
+_INDEX = "doc_id long, th long, m long, lo long, hi long, head binary, f binary"
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
 
@@ -71,9 +73,9 @@ def _sliding_min(key: np.ndarray, w: int) -> np.ndarray:
 
 def anchor_runs(buffer: bytes, spans: list[tuple[int, int]], min_len: int) -> tuple[np.ndarray, ...]:
     """Runs of windows by anchor in ``buffer``; ``spans`` are the texts in it (windows stay inside).
-    Returns (first window, last window, anchor, kh) as positions in the buffer."""
+    Returns (first window, last window, anchor) as positions in the buffer."""
     n, w = len(buffer), min_len - GRAM + 1
-    none = tuple(np.empty(0, np.int64) for _ in range(4))
+    none = tuple(np.empty(0, np.int64) for _ in range(3))
     if n < min_len:
         return none
     codes, up, down = _powers(max(n, 2 * CHUNK))
@@ -95,7 +97,7 @@ def anchor_runs(buffer: bytes, spans: list[tuple[int, int]], min_len: int) -> tu
     anchor = (least[at] & low).astype(np.int64)
     first = np.flatnonzero(np.concatenate([[True], (np.diff(anchor) != 0) | (np.diff(at) != 1)]))
     last = np.append(first[1:], len(at)) - 1
-    return at[first], at[last], anchor[first], grams[anchor[first]].view(np.int64)
+    return at[first], at[last], anchor[first]
 
 
 def _digest(data: bytes, salt: bytes) -> int:
@@ -106,7 +108,7 @@ def _salt(*numbers: int) -> bytes:
     return b"".join(x.to_bytes(4, "little", signed=True) for x in numbers)
 
 
-def _suffix_batches(min_len: int, n_batches: int):
+def _suffix_batches(min_len: int):
     def scan(batches):
         for batch in batches:
             values = batch.column("text").cast(pa.binary())
@@ -120,7 +122,7 @@ def _suffix_batches(min_len: int, n_batches: int):
                     for a in range(0, max(1, len(data) - min_len + 1), CHUNK) if len(data) >= min_len else ():
                         piece = data[a : a + CHUNK + min_len - 1]
                         if size + len(piece) > 3 * CHUNK and parts:
-                            yield _rows(b"".join(parts), spans, owners, ids, ths, min_len, n_batches)
+                            yield _rows(b"".join(parts), spans, owners, ids, ths, min_len)
                             parts, spans, owners, size = [], [], [], 0
                         parts.append(piece)
                         spans.append((size, size + len(piece)))
@@ -128,23 +130,24 @@ def _suffix_batches(min_len: int, n_batches: int):
                         size += len(piece)
                     i += 1
                 if parts:
-                    yield _rows(b"".join(parts), spans, owners, ids, ths, min_len, n_batches)
+                    yield _rows(b"".join(parts), spans, owners, ids, ths, min_len)
 
     return scan
 
 
-def _rows(buffer, spans, owners, ids, ths, min_len, n_batches) -> pa.RecordBatch:
-    lo, hi, m, kh = anchor_runs(buffer, spans, min_len)
+def _rows(buffer, spans, owners, ids, ths, min_len) -> pa.RecordBatch:
+    lo, hi, m = anchor_runs(buffer, spans, min_len)
     starts = np.array([a for a, _ in spans], np.int64)
     own = np.searchsorted(starts, lo, side="right") - 1
     shift = np.array([a - s for (_, a), (s, _) in zip(owners, spans)], np.int64)[own]
     which = np.array([i for i, _ in owners])[own]
-    f = [_digest(buffer[a : b + min_len], _salt(c)) for a, b, c in zip(lo.tolist(), hi.tolist(), (lo - m).tolist())]
+    f = [hashlib.blake2b(buffer[a : b + min_len], digest_size=16, salt=_salt(c)).digest() for a, b, c in zip(lo.tolist(), hi.tolist(), (lo - m).tolist())]
+    head = [buffer[a : a + GRAM] for a in m.tolist()]
     doc = [ids[i] for i in which]
     th = [ths[i] for i in which]
     return pa.RecordBatch.from_arrays(
-        [pa.array(doc, pa.int64()), pa.array(th, pa.int64()), pa.array(m + shift), pa.array(lo + shift), pa.array(hi + shift), pa.array(kh), pa.array(f, pa.int64()), pa.array(np.abs(np.array(th, np.int64) % n_batches).astype(np.int32))],
-        ["doc_id", "th", "m", "lo", "hi", "kh", "f", "batch"],
+        [pa.array(doc, pa.int64()), pa.array(th, pa.int64()), pa.array(m + shift), pa.array(lo + shift), pa.array(hi + shift), pa.array(head, pa.binary()), pa.array(f, pa.binary())],
+        ["doc_id", "th", "m", "lo", "hi", "head", "f"],
     )
 
 
@@ -152,48 +155,82 @@ def keyed(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("th"), F.coalesce("text", F.lit("")).alias("text"))
 
 
-def sparse_suffixes(docs: DataFrame, min_len: int, n_batches: int = 1) -> DataFrame:
-    """The anchor suffixes of all texts, each with the number of the batch its document belongs to."""
-    return keyed(docs).mapInArrow(lean(_suffix_batches(min_len, n_batches)), _INDEX)
+def sparse_suffixes(docs: DataFrame, min_len: int) -> DataFrame:
+    """The anchor suffixes of all texts."""
+    return keyed(docs).mapInArrow(lean(_suffix_batches(min_len)), _INDEX)
 
 
 class SuffixFamily:
-    """Suffix arrays of ranks 0, 1, 2, ...; an array of rank r covers 2**r batches."""
-
-    def __init__(self, spark: SparkSession):
-        self.spark = spark
-        self.levels: list[tuple[int, DataFrame]] = []
-        self.hits: DataFrame | None = None
-
-    def _array(self, rows: DataFrame) -> DataFrame:
-        order = ("kh", "f", "doc_id", "lo")  # the tail splits a prefix that very many suffixes share
-        return materialise(rows.repartitionByRange(shuffle_width(self.spark), *order).sortWithinPartitions(*order), "suffix-array")
-
-    def add(self, suffixes: DataFrame) -> DataFrame:
-        """Index a batch; returns the prefixes (kh) that it repeats, inside itself or from a level."""
-        run = self._array(suffixes.select("kh", "f", "doc_id", "th", "m", "lo", "hi"))
-        names = run.groupBy("kh").agg(F.count("*").alias("n"))
-        found = names.where("n > 1").select("kh")
+    """Suffix arrays of ranks 0, 1, 2, ... under ``folder``; an array of rank r covers 2**r batches.  What
+    belongs to the family is told by the newest version in its table ``state``, written after its arrays."""
+
+    _STATE = "version long, min_len int, kind string, rank int, path string"
+
+    def __init__(self, spark: SparkSession, min_len: int, folder: str | None = None):
+        self.spark, self.min_len, self.version = spark, min_len, 0
+        self.folder = folder or fresh_dir(spark, "suffix-family")
+        self.levels: list[tuple[int, str]] = []
+        self.hits: list[str] = []
+
+    @classmethod
+    def open(cls, spark: SparkSession, folder: str) -> "SuffixFamily":
+        rows = spark.read.schema(cls._STATE).parquet(f"{folder}/state")
+        newest = rows.agg(F.max("version")).first()[0]
+        got = rows.where(F.col("version") == newest).collect()  # one row for each level and batch
+        family = cls(spark, got[0]["min_len"], folder)
+        family.version = newest
+        family.levels = sorted(((r["rank"], r["path"]) for r in got if r["kind"] == "level"), reverse=True)
+        family.hits = [r["path"] for r in got if r["kind"] == "hits"]
+        return family
+
+    def _commit(self) -> None:
+        self.version += 1
+        rows = [(self.version, self.min_len, "level", r, p) for r, p in self.levels] + [(self.version, self.min_len, "hits", 0, p) for p in self.hits]
+        self.spark.createDataFrame(rows, self._STATE).coalesce(1).write.mode("append").parquet(f"{self.folder}/state")
+
+    def _write(self, rows: DataFrame, name: str) -> str:
+        path = f"{self.folder}/{name}-{uuid.uuid4().hex}"
+        rows.write.parquet(path)
+        return path
+
+    def _array(self, rows: DataFrame) -> str:
+        order = ("head", "f", "doc_id", "lo")  # the tail splits a head that very many suffixes share
+        return self._write(rows.repartitionByRange(shuffle_width(self.spark), *order).sortWithinPartitions(*order), "array")
+
+    def _read(self, path: str) -> DataFrame:
+        return self.spark.read.schema(_INDEX).parquet(path)
+
+    def add(self, docs: DataFrame) -> DataFrame:
+        """Index a batch of documents; returns the heads that it repeats, inside itself or from a level, with
+        how many suffixes have them there."""
+        fresh = materialise(sparse_suffixes(docs, self.min_len), "suffix-batch")
+        path = self._array(fresh)
+        release(fresh)
+        counted = lambda p: self._read(p).groupBy("head").agg(F.count("*").alias("n"))
+        names = counted(path)
+        found = names.where("n > 1")
         for _, level in self.levels:
-            found = found.unionByName(names.select("kh").join(level.select("kh").distinct(), "kh", "left_semi"))
-        found = materialise(found.distinct(), "suffix-hits")
-        self.hits = found if self.hits is None else self.hits.unionByName(found)
-        rank = 0
+            found = found.unionByName(names.join(counted(level).withColumnRenamed("n", "k"), "head").select("head", (F.col("n") + F.col("k")).alias("n")))
+        self.hits.append(self._write(found.groupBy("head").agg(F.max("n").alias("n")), "hits"))
+        rank, old = 0, []
         while self.levels and self.levels[-1][0] == rank:
-            run = self._array(self.levels.pop()[1].unionByName(run))
+            old += [self.levels.pop()[1], path]
+            path = self._array(self._read(old[-2]).unionByName(self._read(old[-1])))
             rank += 1
-        self.levels.append((rank, run))
-        return found
+        self.levels.append((rank, path))
+        self._commit()
+        for p in old:
+            remove(self.spark, p)
+        return self.spark.read.schema("head binary, n long").parquet(self.hits[-1])
 
     def suffixes(self) -> DataFrame:
-        out = self.levels[0][1]
-        for _, level in self.levels[1:]:
-            out = out.unionByName(level)
-        return out
+        return self.spark.read.schema(_INDEX).parquet(*(p for _, p in self.levels))
 
     def candidates(self) -> DataFrame:
-        """Suffixes whose prefix occurs more than once in the family."""
-        return self.suffixes().join(self.hits.distinct(), "kh", "left_semi")
+        """Suffixes whose head occurs more than once in the family."""
+        hits = self.spark.read.schema("head binary, n long").parquet(*self.hits).groupBy("head").agg(F.sum("n").alias("n"))
+        hits = materialise(hits, "suffix-hits")
+        return split_join(self.suffixes(), hits, ["head"], "n", "left_semi")
 
 
 def _contexts(min_len: int):
@@ -204,7 +241,7 @@ def _contexts(min_len: int):
             for i, runs in enumerate(batch.column("runs").to_pylist()):
                 data = text[i].as_py()
                 out += [(r["kh"], r["f"], r["n"], r["lo"] - r["m"], r["hi"] - r["m"], data[r["lo"] : r["hi"] + min_len]) for r in runs]
-            yield pa.RecordBatch.from_arrays([pa.array([x[j] for x in out], t) for j, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary()))], ["kh", "f", "n", "rl", "rh", "ctx"])
+            yield pa.RecordBatch.from_arrays([pa.array([x[j] for x in out], t) for j, t in enumerate((pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.binary()))], ["kh", "f", "n", "rl", "rh", "ctx"])
 
     return cut
 
@@ -229,30 +266,48 @@ def _split_blocks(size: int, parent: int | None, min_len: int):
                         core = ctx[jb - left : ja - left + min_len]
                         union = ctx[a - left : b - left + min_len]
                         rows.append((r["kh"], r["f"], weight, j, _digest(core, _salt(j, size)), _digest(union, _salt(a, b, 1)), a, b))
-            yield pa.RecordBatch.from_arrays([pa.array([x[j] for x in rows], pa.int64()) for j in range(8)], ["kh", "f", "n", "blk", "ch", "u", "a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array([x[j] for x in rows], pa.binary() if j == 1 else pa.int64()) for j in range(8)], ["kh", "f", "n", "blk", "ch", "u", "a", "b"])
 
     return emit
 
 
-def repeat_spans(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> DataFrame:
-    """(doc_id, th, lo, hi): byte ranges covered by ``min_len``-byte strings that also start elsewhere;
-    ranges may overlap.  ``th`` is the 64-bit hash of the text they lie in."""
-    spark = docs.sparkSession
-    suffixes = materialise(sparse_suffixes(docs, min_len, n_batches), "suffixes")
-    family = SuffixFamily(spark)
+def indexed(docs: DataFrame, min_len: int, n_batches: int) -> SuffixFamily:
+    """A family of its own for the documents, which arrive in batches."""
+    family = SuffixFamily(docs.sparkSession, min_len)
     for i in range(n_batches):
-        family.add(suffixes.where(F.col("batch") == i))
-    cands = materialise(family.candidates(), "suffix-candidates")
+        family.add(docs.where(F.pmod(F.xxhash64("text"), F.lit(n_batches)) == i))
+    return family
+
+
+def repeat_spans(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> DataFrame:
+    """(doc_id, th, spans): of each document with any, the byte ranges (lo, hi) covered by ``min_len``-byte
+    strings that also start elsewhere; ranges may overlap.  ``th`` is the 64-bit hash of the text they lie in.
+    Nothing but this table is left in the shared folder."""
+    family = indexed(docs, min_len, n_batches)
+    spans, tables = settle(docs, family)
+    out = materialise(spans.groupBy("doc_id", "th").agg(F.collect_list(F.struct("lo", "hi")).alias("spans")), "suffix-spans")
+    release(*tables)
+    remove(docs.sparkSession, family.folder)
+    return out
+
+
+def settle(docs: DataFrame, family: SuffixFamily) -> tuple[DataFrame, list[DataFrame]]:
+    """(doc_id, th, lo, hi) of the documents that the family has indexed, and the tables that this reads."""
+    min_len = family.min_len
+    cands = materialise(family.candidates().withColumn("kh", F.xxhash64("head")).drop("head"), "suffix-candidates")
     place = F.struct("doc_id", "th", "lo", "m", "hi")
     contents = materialise(cands.groupBy("kh", "f").agg(F.count("*").alias("n"), F.min(place).alias("at")), "suffix-contents")
-    whole = cands.join(contents.where("n > 1").select("kh", "f"), ["kh", "f"], "left_semi").select("doc_id", "th", "lo", (F.col("hi") + min_len).alias("hi"))
+    again = materialise(contents.where("n > 1").select("kh", "f", "n"), "suffix-again")
+    whole = split_join(cands, again, ["kh", "f"], "n", "left_semi").select("doc_id", "th", "lo", (F.col("hi") + min_len).alias("hi"))
 
-    mixed = contents.groupBy("kh").agg(F.count("*").alias("nd"), F.min("n").alias("least")).where("nd > 1 and least = 1").select("kh")
-    open_ = materialise(contents.join(mixed, "kh", "left_semi"), "suffix-open")
+    mixed = materialise(contents.groupBy("kh").agg(F.count("*").alias("nd"), F.min("n").alias("least")).where("nd > 1 and least = 1").select("kh", "nd"), "suffix-mixed")
+    open_ = materialise(split_join(contents, mixed, ["kh"], "nd", "left_semi"), "suffix-open")
+    tables = [cands, contents, again, mixed, open_]
     # The texts around undecided anchors, cut out once.
     runs = open_.select("at.*", "kh", "f", "n").groupBy("doc_id", "th").agg(F.collect_list(F.struct("kh", "f", "n", "m", "lo", "hi")).alias("runs"))
     around = keyed(docs).join(runs.withColumnRenamed("doc_id", "_d").withColumnRenamed("th", "_t"), (F.col("th") == F.col("_t")) & F.col("doc_id").eqNullSafe(F.col("_d")))
-    ctx = materialise(around.select("text", "runs").mapInArrow(lean(_contexts(min_len)), "kh long, f long, n long, rl long, rh long, ctx binary"), "suffix-contexts")
+    ctx = materialise(around.select("text", "runs").mapInArrow(lean(_contexts(min_len)), "kh long, f binary, n long, rl long, rh long, ctx binary"), "suffix-contexts")
+    tables.append(ctx)
 
     top = min_len - GRAM
     active = open_.select("kh", "f", F.lit(0).cast("long").alias("blk"), "n")
@@ -260,17 +315,20 @@ def repeat_spans(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> Dat
     for size in LADDER:
         blocks = active.groupBy("kh", "f").agg(F.collect_set(F.struct("blk", "n")).alias("blocks"))
         rows = ctx.select("kh", "f", "rl", "rh", "ctx").join(blocks, ["kh", "f"])
-        rows = materialise(rows.mapInArrow(lean(_split_blocks(size, parent, min_len)), "kh long, f long, n long, blk long, ch long, u long, a long, b long"), "suffix-blocks")
-        same = rows.groupBy("kh", "blk", "ch", "u").agg(F.sum("n").alias("total"), F.min("f").alias("f"))
+        rows = materialise(rows.mapInArrow(lean(_split_blocks(size, parent, min_len)), "kh long, f binary, n long, blk long, ch long, u long, a long, b long"), "suffix-blocks")
+        same = materialise(rows.groupBy("kh", "blk", "ch", "u").agg(F.sum("n").alias("total"), F.min("f").alias("f")), "suffix-same")
+        tables += [rows, same]
         yes = rows.where("n = 1").join(same.where("total > 1").select("kh", "blk", "ch", "u"), ["kh", "blk", "ch", "u"], "left_semi").select("kh", "f", "a", "b")
         partial = yes if partial is None else partial.unionByName(yes)
         if size > 1:
-            again = same.groupBy("kh", "blk", "ch").agg(F.count("*").alias("nd"), F.min("total").alias("least")).where("nd > 1 and least = 1")
-            active = materialise(same.join(again.select("kh", "blk", "ch"), ["kh", "blk", "ch"], "left_semi").select("kh", "f", "blk", F.col("total").alias("n")), "suffix-active")
+            core = ["kh", "blk", "ch"]
+            again = materialise(same.groupBy(*core).agg(F.count("*").alias("nd"), F.min("total").alias("least")).where("nd > 1 and least = 1").select(*core, "nd"), "suffix-again")
+            active = materialise(split_join(same, again, core, "nd", "left_semi").select("kh", "f", "blk", F.col("total").alias("n")), "suffix-active")
+            tables += [again, active]
         parent = size
     where = open_.where("n = 1").select("kh", "f", "at.doc_id", "at.th", "at.m")
     parts = partial.join(where, ["kh", "f"]).select("doc_id", "th", (F.col("m") + F.col("a") - top).alias("lo"), (F.col("m") + F.col("b") - top + min_len).alias("hi"))
-    return whole.unionByName(parts)
+    return whole.unionByName(parts), tables
 
 
 def merge_spans(spans) -> list[tuple[int, int]]:
@@ -292,11 +350,12 @@ def _kept(data: bytes, spans: list[tuple[int, int]]) -> bytes:
     return b"".join(parts)
 
 
+_SPANS, _TH, _DOC = "_suffix_spans", "_suffix_th", "_suffix_doc"
+
+
 def _with_spans(docs: DataFrame, min_len: int, n_batches: int, row: list[str]) -> DataFrame:
-    spans = repeat_spans(docs, min_len, n_batches)
-    spans = spans.groupBy(F.col("doc_id").alias("_d"), F.col("th").alias("_t")).agg(F.collect_list(F.struct("lo", "hi")).alias("_spans"))
-    base = docs.withColumn("_th", F.xxhash64("text"))
-    return base.join(spans, (F.col("_th") == F.col("_t")) & F.col("doc_id").cast("long").eqNullSafe(F.col("_d")), "left").select(*row, "_spans")
+    spans = repeat_spans(docs, min_len, n_batches).select(F.col("doc_id").alias(_DOC), F.col("th").alias(_TH), F.col("spans").alias(_SPANS))
+    return docs.join(spans, (F.xxhash64(docs["text"]) == F.col(_TH)) & docs["doc_id"].cast("long").eqNullSafe(F.col(_DOC)), "left").select(*(docs[c] for c in row), _SPANS)
 
 
 def repeats_report(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> DataFrame:
@@ -306,7 +365,7 @@ def repeats_report(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> D
     def report(batches):
         for batch in batches:
             out = []
-            for data, spans in zip(texts(batch), batch.column("_spans").to_pylist()):
+            for data, spans in zip(texts(batch), batch.column(_SPANS).to_pylist()):
                 data = data or b""
                 merged = merge_spans((s["lo"], s["hi"]) for s in spans or ())
                 kept = _kept(data, merged)
@@ -325,7 +384,7 @@ def remove_repeats(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> D
     def cut(batches):
         for batch in batches:
             out = []
-            for data, spans in zip(texts(batch), batch.column("_spans").to_pylist()):
+            for data, spans in zip(texts(batch), batch.column(_SPANS).to_pylist()):
                 out.append(_kept(data, merge_spans((s["lo"], s["hi"]) for s in spans)).decode("utf-8", "ignore") if spans else None if data is None else data.decode("utf-8"))
             yield pa.RecordBatch.from_arrays([pa.array(out, pa.string()) if c == "text" else batch.column(c) for c in columns], columns)
 
