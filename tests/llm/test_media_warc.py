@@ -9,6 +9,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyarrow import fs
 
 from tidemark.llm import media, warc
 
@@ -26,6 +27,26 @@ def test_round_trip_and_revisits(spark):
     assert warc.round_trip(df.limit(0)).count() == 0
 
 
+def test_repeated_page_ids(spark):
+    """One page with two payloads, and rows that repeat page and payload, also of the least page."""
+    a, b, c = "a" * 200, "b" * 300, "c" * 150
+    rows = [(1, "u", a), (5, "u", a), (5, "u", b), (5, "v", a), (7, "x", c), (7, "x", c), (7, "w", c), (9, None, c), (None, "n", b), (None, "n", "d" * 120)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    folder = warc.fresh_dir(spark, "warc")
+    manifest = warc.write_archives(df, folder)
+    got = warc.read_archives(spark, folder, manifest=manifest).collect()
+    key = lambda r: (r["record_id"], r["uri"], r["record_type"], r["refers_to"], r["payload"] and bytes(r["payload"])[:1])
+    want = [("1", "u", "response", None, b"a"), ("5", "u", "revisit", "1", None), ("5", "v", "revisit", "1", None), ("5", "u", "response", None, b"b"), ("7", "w", "response", None, b"c"), ("7", "x", "revisit", "7", None), ("7", "x", "revisit", "7", None), ("9", None, "revisit", "7", None), ("None", "n", "revisit", "5", None), ("None", "n", "response", None, b"d")]
+    assert sorted(map(key, got), key=str) == sorted(want, key=str)
+    assert all(r["payload_bytes"] == {"a": 200, "b": 300, "c": 150, "d": 120}[chr(x)] for r in got for x in [{200: 97, 300: 98, 150: 99, 120: 100}[r["payload_bytes"]]])
+    # a file that no committed task names is not read
+    store, root = fs.FileSystem.from_uri(folder)
+    with store.open_output_stream(f"{root}/part-000000-0009-stale.warc.gz") as out:
+        out.write(warc.compress(warc.build_record(77, "s", b"z" * 10)))
+    assert warc.read_archives(spark, folder, manifest=manifest).count() == len(rows)
+    assert warc.read_archives(spark, folder).count() == len(rows) + 1
+
+
 @pytest.mark.parametrize("packed", [True, False])
 def test_salvage(packed):
     rng = random.Random(1)
@@ -123,6 +144,28 @@ def test_store_texts(spark):
         payload = data + b"\xff" * (n - len(data))
         r = got[i]
         assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(data), n, hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]))
-        assert r["media_bytes"] == n + 44 and r["media_sha256"] == hashlib.sha256(media.store_as_wav(payload)).hexdigest()
+        declared, stored = media.store(payload)
+        assert (r["media_bytes"], r["media_sha256"]) == (len(stored), hashlib.sha256(stored).hexdigest())
+        kind = media.true_type(stored)[0]
+        assert r["feature"].startswith(f"{kind};corrected={int(kind != declared)};")
     assert got[2][2:] == got[7][2:]
+
+
+def test_every_stored_form():
+    """Each form gives its samples back under any declared type; an embedded picture is carved."""
+    seen, wrong, rng = {}, set(), random.Random(3)
+    for i in range(200):
+        payload = media.padded(bytes(rng.randrange(256) for _ in range(i * 9)))
+        declared, data = media.store(payload)
+        kind = next(m.kind for m in media.sniff(data) if m.start == 0)
+        assert media.READERS[kind](data) == payload and media.sniff(data)[0].stop == len(data)
+        inside = media.carve(data)
+        assert [media.png_samples(x) for m, x in inside if m.kind == "png"] in ([], [payload[:576]])
+        seen[kind, bool(inside)] = seen.get((kind, bool(inside)), 0) + 1
+        wrong.add(media.true_type(data, declared)[1])
+    assert {("wav", False), ("wav", True), ("bmp", False), ("png", False)} <= set(seen) and wrong == {True, False}
+
+
+def test_store_texts_of_an_empty_table(spark):
+    df = spark.createDataFrame([], "doc_id long, text string")
     assert media.media_features(media.store_texts(df.limit(0))).count() == 0

@@ -5,7 +5,10 @@ walks the structure (chunk lengths, checksums, end markers) and tells where the
 hit was chance.  The medium at offset 0 gives the true type, whatever was declared; others inside or
 behind it are carved.
 
-``store_as_wav`` keeps a payload losslessly as 8-bit mono samples.
+``store`` keeps a payload losslessly as 8-bit samples in one of four forms, which its checksum picks: sound
+(WAV), sound with an embedded picture of its first samples, an uncompressed picture (BMP) or a compressed
+one (PNG).  Half of the values are declared as something else than they are, as crawled media are; reading
+goes by the sniffed type alone.
 
 Cases: a null or empty text is padded to one unit; unknown bytes have no type; repeated rows give equal
 values; an empty table gives an empty result; other columns are ignored.
@@ -268,13 +271,71 @@ def wav_samples(data: bytes) -> bytes:
     raise ValueError("no data chunk")
 
 
+def store_as_bmp(payload: bytes, row: int = 576) -> bytes:
+    """24-bit picture, top row first; ``row`` bytes a line, a multiple of 12."""
+    height = len(payload) // row
+    head = struct.pack("<2sIHHI", b"BM", 54 + len(payload), 0, 0, 54)
+    return head + struct.pack("<IiiHHIIiiII", 40, row // 3, -height, 1, 24, 0, len(payload), 0, 0, 0, 0) + payload
+
+
+def store_as_png(payload: bytes, row: int = 576) -> bytes:
+    """8-bit grey picture, a line for each ``row`` bytes."""
+    height = len(payload) // row
+    lines = np.zeros((height, row + 1), np.uint8)  # each begins with its filter: none
+    lines[:, 1:] = np.frombuffer(payload, np.uint8).reshape(height, row)
+    chunk = lambda name, data: struct.pack(">I4s", len(data), name) + data + struct.pack(">I", zlib.crc32(name + data))
+    head = struct.pack(">IIBBBBB", row, height, 8, 0, 0, 0, 0)
+    return MAGIC["png"][0] + chunk(b"IHDR", head) + chunk(b"IDAT", zlib.compress(lines.tobytes(), 1)) + chunk(b"IEND", b"")
+
+
+def png_samples(data: bytes) -> bytes:
+    """The samples of an 8-bit grey PNG with unfiltered lines."""
+    k, parts, width = 8, [], 0
+    while k + 12 <= len(data):
+        n, name = struct.unpack_from(">I4s", data, k)
+        if name == b"IHDR":
+            width = struct.unpack_from(">I", data, k + 8)[0]
+        elif name == b"IDAT":
+            parts.append(data[k + 8 : k + 8 + n])
+        k += 12 + n
+    lines = np.frombuffer(zlib.decompress(b"".join(parts)), np.uint8).reshape(-1, width + 1)
+    if lines[:, 0].any():
+        raise ValueError("filtered lines")
+    return lines[:, 1:].tobytes()
+
+
+def with_cover(wav: bytes, picture: bytes) -> bytes:
+    """A WAV value with a picture in a chunk of its own, before the samples."""
+    at = 12 + 8 + struct.unpack_from("<I", wav, 16)[0]  # behind the format chunk
+    own = struct.pack("<4sI", b"covr", len(picture)) + picture + b"\0" * (len(picture) % 2)
+    return wav[:4] + struct.pack("<I", len(wav) - 8 + len(own)) + wav[8:at] + own + wav[at:]
+
+
+def store(payload: bytes, unit: int = 576) -> tuple[str, bytes]:
+    """(declared type, stored form) of a padded payload; equal payloads, equal values."""
+    pick = zlib.crc32(payload)
+    if pick % 4 == 0:
+        kind, data = "wav", store_as_wav(payload)
+    elif pick % 4 == 1:
+        kind, data = "wav", with_cover(store_as_wav(payload), store_as_png(payload[:unit], 24))
+    elif pick % 4 == 2:
+        kind, data = "bmp", store_as_bmp(payload, unit)
+    else:
+        kind, data = "png", store_as_png(payload, unit)
+    wrong = ("application/octet-stream", "text/html", "image/jpeg")[pick // 8 % 3]
+    return (wrong if pick // 4 % 2 else MIME[kind]), data
+
+
+READERS = {"wav": wav_samples, "png": png_samples, "bmp": lambda data: data[54:]}
+
+
 def padded(data: bytes, unit: int = 576) -> bytes:
     """``data`` and bytes 255 up to a positive multiple of ``unit``."""
     return data + b"\xff" * ((-len(data)) % unit if data else unit)
 
 
 def store_texts(docs: DataFrame, unit: int = 576) -> DataFrame:
-    """doc_id, n_bytes, media (binary) for every document: its UTF-8 bytes, padded, as a WAV value."""
+    """doc_id, n_bytes, declared (type), media (binary) for every document: its UTF-8 bytes, padded and stored."""
 
     def run(batches):
         for batch in batches:
@@ -282,32 +343,34 @@ def store_texts(docs: DataFrame, unit: int = 576) -> DataFrame:
             # in slices, so that no output batch is much larger than 16 MB
             i, n = 0, len(text)
             while i < n:
-                first, size, sizes, media = i, 0, [], []
+                first, size, sizes, types, media = i, 0, [], [], []
                 while i < n and size < 16 << 20:
                     data = text[i].as_py() or b""
                     sizes.append(len(data))
-                    media.append(store_as_wav(padded(data, unit)))
+                    declared, value = store(padded(data, unit), unit)
+                    types.append(declared)
+                    media.append(value)
                     size += len(media[-1])
                     i += 1
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(first, i - first), pa.array(sizes, pa.int64()), pa.array(media, pa.binary())], ["doc_id", "n_bytes", "media"])
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(first, i - first), pa.array(sizes, pa.int64()), pa.array(types, pa.string()), pa.array(media, pa.binary())], ["doc_id", "n_bytes", "declared", "media"])
 
     kind = dict(docs.dtypes)["doc_id"]
-    return docs.select("doc_id", "text").mapInArrow(lean(run), f"doc_id {kind}, n_bytes long, media binary")
+    return docs.select("doc_id", "text").mapInArrow(lean(run), f"doc_id {kind}, n_bytes long, declared string, media binary")
 
 
-def media_features(stored: DataFrame, declared: str = "application/octet-stream") -> DataFrame:
+def media_features(stored: DataFrame) -> DataFrame:
     """doc_id, n_bytes, payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256, feature of
-    stored values, each read back from its bytes."""
+    stored values (doc_id, n_bytes, declared, media), each read back from its bytes by its sniffed type."""
 
     def run(batches):
         for batch in batches:
             out = []
-            for value in batch.column("media"):
+            for declared, value in zip(batch.column("declared").to_pylist(), batch.column("media")):
                 data = value.as_py()
                 media = sniff(data)
                 kind = next((m.kind for m in media if m.start == 0), None)
                 corrected = MIME.get(kind, declared)
-                payload = wav_samples(data) if kind == "wav" else data
+                payload = READERS[kind](data) if kind in READERS else data
                 inside = [m for m in media if m.start]
                 x = np.frombuffer(payload, np.uint8)
                 feature = f"{corrected};corrected={int(corrected != declared)};samples={len(x)};sum={int(x.sum(dtype=np.int64))};peak={int(x.max())};low={int(x.min())};carved={','.join(f'{m.kind}@{m.start}+{m.stop - m.start}' for m in inside)}"

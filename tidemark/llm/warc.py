@@ -2,8 +2,9 @@
 
 Writing: payload digests find equal payloads by aggregation (one row a digest reaches the shuffle from
 each task); the record with the least page_id is the response and the others become revisit records.
-Files are written by executors to a shared folder under a temporary name and renamed when complete, so a
-retried task replaces its own file.  Each record is a gzip member of its own.
+Files are written by executors to a shared folder under names of the attempt's own; the manifest, which
+Spark commits with the attempts that count, lists those that belong to the archive, and readers that are
+given it open no other.  Each record is a gzip member of its own.
 
 Reading: members and records are checked (gzip CRC, header, Content-Length, block digest).  After a failed
 check the reader searches for the next place where a member or a version line is valid, goes on from there,
@@ -12,9 +13,11 @@ what a cut or corrupt member still gives, so one bad record does not take the ot
 Inside a corrupt member (unlike a cut one) only records with a block digest are kept, as nothing else tells
 that their bytes are right.
 
-Cases: a null html is an empty payload; payloads under ``min_bytes`` are never revisits; repeated rows of
-one page are records each (the later ones revisit the first when they are long enough); empty tables give
-no archive and an empty result; other columns are ignored.
+Cases: a null html is an empty payload; payloads under ``min_bytes`` are never revisits; rows of one page
+with different payloads are told apart by the payload; of rows that repeat page and payload one is the
+response (that with the least url, if they are its least page), the others revisit that page; a null page_id
+counts as the largest (alone with its payload it is a response); empty tables give no archive and an empty
+result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -27,10 +30,10 @@ from dataclasses import dataclass
 
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fresh_dir, lean, materialise
+from .common import fresh_dir, lean, materialise, shuffle_width, split_join
 
 #: fixed values of the format
 VERSION = b"WARC/1.1\r\n"
@@ -233,18 +236,45 @@ def _name(value: str | None) -> str | None:
 # ---- tables and archives ----------------------------------------------------------------------
 
 
-def revisits(pages: DataFrame, min_bytes: int = 100) -> DataFrame:
-    """(page_id, digest, refers_to) of the pages whose payload another page of lesser id has."""
-    narrow = pages.select("page_id", F.sha2(F.coalesce("html", F.lit("")), 256).alias("digest"), F.coalesce(F.octet_length("html"), F.lit(0)).alias("size")).where(F.col("size") >= min_bytes)
-    first = narrow.groupBy("digest").agg(F.min("page_id").alias("refers_to"), F.count("*").alias("k")).where("k > 1").select("digest", "refers_to")
-    return narrow.join(first, "digest").where("page_id <> refers_to").select("page_id", "digest", "refers_to").distinct()
+def _payload_key() -> Column:
+    return F.unhex(F.sha2(F.coalesce("html", F.lit("")), 256))
+
+
+def revisits(pages: DataFrame, min_bytes: int = 100) -> tuple[DataFrame, DataFrame]:
+    """(page_id, digest, refers_to) of the payloads that another page of lesser id has, and (page_id, digest)
+    that stand on several rows."""
+    narrow = pages.select("page_id", _payload_key().alias("digest"), F.coalesce(F.octet_length("html"), F.lit(0)).alias("size")).where(F.col("size") >= min_bytes)
+    rows = materialise(narrow.groupBy("page_id", "digest").agg(F.count("*").alias("copies")), "warc-payloads")
+    first = materialise(rows.groupBy("digest").agg(F.min("page_id").alias("refers_to"), F.count("*").alias("k")).where("k > 1 and refers_to is not null"), "warc-first")
+    # one payload may be on very many pages
+    back = split_join(rows, first, ["digest"], "k").where("page_id is null or page_id <> refers_to").select("page_id", "digest", "refers_to")
+    return back, rows.where("copies > 1").select("page_id", "digest")
+
+
+def _with_references(pages: DataFrame, min_bytes: int) -> DataFrame:
+    """page_id, url, html, refers_to: each row of ``pages`` once."""
+    back, again = revisits(pages, min_bytes)
+    on = F.col("page_id").eqNullSafe(F.col("_p")) & (F.col("_key") == F.col("_d"))
+    key = lambda df: df.withColumnsRenamed({"page_id": "_p", "digest": "_d"})
+    rows = pages.select("page_id", "url", "html", _payload_key().alias("_key"))
+    joined = rows.join(key(back), on, "left").select("page_id", "url", "html", "_key", "refers_to")
+    again = materialise(again, "warc-again")
+    if not again.limit(1).count():
+        return joined.drop("_key")
+    # rows that repeat page and payload, counted by url before any shuffle: the least url of the least page responds
+    twice = rows.join(key(again), on, "left_semi").groupBy("page_id", "url", "_key").agg(F.first("html").alias("html"), F.count("*").alias("copies"))
+    twice = materialise(twice.join(key(back), on, "left").select("page_id", "url", "html", "_key", "copies", "refers_to"), "warc-twice")
+    least = twice.where("refers_to is null and page_id is not null").groupBy("page_id", "_key").agg(F.min(F.struct("url")).alias("least")).select(F.col("page_id").alias("_p"), F.col("_key").alias("_d"), "least")
+    twice = twice.join(least, on, "left").withColumn("_n", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies"))))
+    responds = F.col("page_id").isNull() | ((F.col("_n") == 1) & F.col("url").eqNullSafe(F.col("least.url")))
+    twice = twice.select("page_id", "url", "html", F.when(F.col("refers_to").isNotNull(), F.col("refers_to")).when(~responds, F.col("page_id")).alias("refers_to"))
+    return joined.join(key(again), (F.col("page_id").eqNullSafe(F.col("_p"))) & (F.col("_key") == F.col("_d")), "left_anti").drop("_key").unionByName(twice)
 
 
 def write_archives(pages: DataFrame, folder: str, min_bytes: int = 100, rotate: int = ROTATE) -> DataFrame:
     """Writes ``pages`` (page_id, url, html) as .warc.gz files under ``folder``, a URI that executors
     reach; returns the manifest (archive, records, bytes)."""
-    back = revisits(pages, min_bytes).select(F.col("page_id").alias("_p"), F.col("refers_to"))
-    rows = pages.select("page_id", "url", "html").join(back, F.col("page_id") == F.col("_p"), "left").select("page_id", "url", "html", "refers_to")
+    rows = _with_references(pages, min_bytes)
 
     def write(batches):
         from pyarrow import fs
@@ -252,15 +282,14 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 100, rotate:
         store, root = fs.FileSystem.from_uri(folder)
         store.create_dir(root, recursive=True)
         part, turn, held, size, records = TaskContext.get().partitionId(), 0, [], 0, 0
+        attempt = uuid.uuid4().hex
 
         def close():
             nonlocal turn, held, size, records
-            path = f"{root}/part-{part:06d}-{turn:04d}.warc.gz"
-            spare = f"{root}/_{uuid.uuid4().hex}"
-            with store.open_output_stream(spare) as out:
+            path = f"{root}/part-{part:06d}-{turn:04d}-{attempt}.warc.gz"
+            with store.open_output_stream(path) as out:
                 for x in held:
                     out.write(x)
-            store.move(spare, path)
             row = pa.RecordBatch.from_arrays([pa.array([path.rpartition("/")[2]]), pa.array([records], pa.int64()), pa.array([size], pa.int64())], ["archive", "records", "bytes"])
             turn, held, size, records = turn + 1, [], 0, 0
             return row
@@ -280,8 +309,22 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 100, rotate:
     return materialise(rows.mapInArrow(lean(write), "archive string, records long, bytes long"), "warc-manifest")
 
 
-def _files(spark: SparkSession, folder: str) -> DataFrame:
-    return spark.read.format("binaryFile").option("pathGlobFilter", "*.warc.gz").load(folder).select(F.element_at(F.split("path", "/"), -1).alias("archive"), "content")
+def _files(spark: SparkSession, folder: str, manifest: DataFrame | None) -> DataFrame:
+    """(archive, content): of the manifest's files, else of all in the folder."""
+    if manifest is None:
+        return spark.read.format("binaryFile").option("pathGlobFilter", "*.warc.gz").load(folder).select(F.element_at(F.split("path", "/"), -1).alias("archive"), "content")
+
+    def read(batches):
+        from pyarrow import fs
+
+        store, root = fs.FileSystem.from_uri(folder)
+        for batch in batches:
+            for name in batch.column("archive").to_pylist():
+                with store.open_input_stream(f"{root}/{name}") as f:
+                    yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([f.read()], pa.binary())], ["archive", "content"])
+
+    # a row for each file of up to ROTATE bytes: dealt out, so that files are read by all tasks
+    return manifest.select("archive").repartition(4 * shuffle_width(spark), "archive").mapInArrow(lean(read), "archive string, content binary")
 
 
 def _scan(with_payload: bool):
@@ -302,12 +345,12 @@ def _scan(with_payload: bool):
     return run
 
 
-def read_archives(spark: SparkSession, folder: str, with_payload: bool = True) -> DataFrame:
-    """The records of all archives under ``folder`` that pass their checks."""
-    return _files(spark, folder).mapInArrow(lean(_scan(with_payload)), _RECORDS)
+def read_archives(spark: SparkSession, folder: str, with_payload: bool = True, manifest: DataFrame | None = None) -> DataFrame:
+    """The records that pass their checks, of the archives in ``manifest``, else of all under ``folder``."""
+    return _files(spark, folder, manifest).mapInArrow(lean(_scan(with_payload)), _RECORDS)
 
 
-def quarantine(spark: SparkSession, folder: str) -> DataFrame:
+def quarantine(spark: SparkSession, folder: str, manifest: DataFrame | None = None) -> DataFrame:
     """The byte ranges that no record could be read from: archive, start, stop, reason."""
 
     def run(batches):
@@ -316,7 +359,7 @@ def quarantine(spark: SparkSession, folder: str) -> DataFrame:
                 gaps = salvage(data.as_py())[1]
                 yield pa.RecordBatch.from_arrays([pa.array([name] * len(gaps), pa.string()), pa.array([g.start for g in gaps], pa.int64()), pa.array([g.stop for g in gaps], pa.int64()), pa.array([g.reason for g in gaps], pa.string())], ["archive", "start", "stop", "reason"])
 
-    return _files(spark, folder).mapInArrow(lean(run), _GAPS)
+    return _files(spark, folder, manifest).mapInArrow(lean(run), _GAPS)
 
 
 def round_trip(pages: DataFrame, min_bytes: int = 100) -> DataFrame:
@@ -327,5 +370,5 @@ def round_trip(pages: DataFrame, min_bytes: int = 100) -> DataFrame:
     kind = dict(pages.dtypes)["page_id"]
     if not manifest.limit(1).count():
         return spark.createDataFrame([], f"page_id {kind}, payload_bytes long, payload_digest string, record_type string, refers_to {kind}")
-    got = read_archives(spark, folder, with_payload=False)
+    got = read_archives(spark, folder, False, manifest)
     return got.select(F.expr(f"try_cast(record_id as {kind})").alias("page_id"), "payload_bytes", "payload_digest", "record_type", F.expr(f"try_cast(refers_to as {kind})").alias("refers_to"))
