@@ -83,7 +83,7 @@ def test_suffix_pieces_of_very_long_texts(spark, monkeypatch):
     import pyarrow as pa
 
     batch = pa.RecordBatch.from_arrays([pa.array(range(4), pa.int64()), pa.array(range(4), pa.int64()), pa.array(texts)], ["doc_id", "th", "text"])
-    for b in suffix_index._suffix_batches(400, 1)([batch]):
+    for b in suffix_index._suffix_batches(400)([batch]):
         index += b.to_pylist()
     windows = Counter((r["doc_id"], p) for r in index for p in range(r["lo"], r["hi"] + 1))
     assert windows == Counter((i, p) for i, t in enumerate(texts) for p in range(len(t) - 399))
@@ -97,6 +97,47 @@ def test_remove_repeats_and_empty(spark, docs, empty):
     assert suffix_index.repeats_report(empty, 400).count() == 0
 
 
+def test_suffix_family_persists(spark, docs):
+    """Batches added in two sessions of the family: levels merge geometrically, arrays stand in byte order, and
+    the spans are those of one call."""
+    part = lambda i: docs.where(F.pmod(F.xxhash64("text"), F.lit(5)) == i)
+    family = suffix_index.SuffixFamily(spark, 400)
+    ranks = []
+    for i in range(5):
+        if i == 3:
+            family = suffix_index.SuffixFamily.open(spark, family.folder)
+        family.add(part(i))
+        ranks.append([r for r, _ in family.levels])
+    assert ranks == [[0], [1], [1, 0], [2], [2, 0]]
+    for _, path in family.levels:
+        heads = [bytes(r["head"]) for r in spark.read.parquet(path).withColumn("p", F.input_file_name()).orderBy("p", F.monotonically_increasing_id()).select("head").collect()]
+        assert heads == sorted(heads) and len(heads) == spark.read.parquet(path).count()
+    spans = suffix_index.settle(docs, family)[0].groupBy("doc_id", "th").agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
+    merged = lambda df: {(r["doc_id"], r["th"], tuple(suffix_index.merge_spans((x["lo"], x["hi"]) for x in r["spans"]))) for r in df.collect()}
+    assert merged(spans) == merged(suffix_index.repeat_spans(docs, 400, 2))
+
+
+def test_removed_texts_equal_brute_force(spark, docs):
+    """The texts that ``remove_repeats`` leaves, with a caller's columns of clashing names."""
+    rows = [(r["doc_id"], (r["text"] or "").encode()) for r in docs.collect()]
+    seen = Counter(data[i : i + 400] for _, data in rows for i in range(len(data) - 399))
+    want = Counter()
+    for i, data in rows:
+        gone = np.zeros(len(data) + 1, np.int64)
+        for k in range(len(data) - 399):
+            if seen[data[k : k + 400]] > 1:
+                gone[k] += 1
+                gone[k + 400] -= 1
+        kept = np.frombuffer(data, np.uint8)[np.cumsum(gone)[:-1] == 0].tobytes().decode("utf-8", "ignore")
+        if kept:
+            want[i, kept] += 1
+    clash = docs.select("doc_id", "text").withColumns({c: F.lit("mine") for c in ("_th", "_spans", "_d", "_t", "th", "lo", "head")})
+    got = suffix_index.remove_repeats(clash, 400)
+    assert got.columns == clash.columns
+    found = got.collect()
+    assert Counter((r["doc_id"], r["text"]) for r in found if r["text"]) == want and all(r["_spans"] == r["head"] == "mine" for r in found)
+
+
 def brute_links(rows, n, percent):
     sets = []
     for r in rows:
@@ -227,6 +268,34 @@ def test_binomial_bound():
     assert abs(sum(comb(200, i) * p**i * (1 - p) ** (200 - i) for i in range(8)) - 0.01) < 1e-6
 
 
+def test_certified_rules_on_tables(spark):
+    """With enough labels cutoffs are certified on Spark and applied as a plain count says; strata with too
+    few labels, without bad labels, or null keep the base rule alone."""
+    rng, rows, labels = random.Random(4), [], []
+    for i in range(900):
+        s = ["en", "de", None, "xx"][0 if i < 500 else 1 if i < 540 else 2 if i < 800 else 3]
+        toxic = i % 5 == 0 and s != "xx"
+        words = [rng.choice("abcdefghij") * rng.randint(2, 7) + str(rng.randrange(400)) for _ in range(60)]
+        text = " ".join(w + ("#$" if toxic and k % 3 == 0 else "") for k, w in enumerate(words)) + (" & |" if i % 100 == 1 else "")
+        rows.append((i, text, s, "clash"))
+        labels += [(i, 0 if toxic else 1)] * (1 + i % 2)
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, kept string")
+    table = spark.createDataFrame(labels, "doc_id long, quality int")
+    measures = quality.text_measures(docs, ("doc_id", "lang"))
+    cutoffs = quality.thresholds(measures, table)
+    assert {s for s, _ in cutoffs} == {"en", None}
+    got = {r["doc_id"]: r for r in quality.quality_rules(docs.drop("kept"), table).collect()}
+    for i, text, s, _ in rows:
+        m = dict(zip(quality.MEASURES, brute_measures(text)))
+        score = {"symbols": m["n_symbols"] / m["n_words"], "repeats": m["n_repeat_words"] / m["n_words"], "duplicate_lines": 50 * m["n_dup_lines"] / m["n_words"], "long_words": m["word_chars"] / m["n_words"], "short_words": -m["word_chars"] / m["n_words"]}
+        hit = any(score[r] >= c for (t, r), c in cutoffs.items() if t == s)
+        assert got[i]["kept"] == (not got[i]["base_failed"] and not hit)
+        assert not (s in ("en", None) and i % 5 == 0 and got[i]["kept"])
+    lost = [i for i, _, s, _ in rows if i % 5 and s == "en" and not got[i]["kept"]]
+    assert len(lost) <= 0.02 * 400
+    assert set(quality.filter_documents(docs, table).columns) == set(docs.columns)
+
+
 def test_certified_cutoffs_hold():
     """Simulated: scores of good documents; the true rejected share exceeds alpha in at most delta of runs."""
     rng = np.random.default_rng(0)
@@ -234,8 +303,8 @@ def test_certified_cutoffs_hold():
     bad = 0
     for _ in range(200):
         x = rng.random(600)
-        counts = Counter((("s", 0, int(sum(1 for c in rule.grid if v < c))) for v in x))
-        chosen = quality.certify(counts, {"s": 600}, 0.1, 0.1, (rule,))
+        counts = Counter((("s", int(sum(1 for c in rule.grid if v < c))) for v in x))
+        chosen = quality.certify(counts, {"s": 600}, {"s": [(0, i) for i in range(50)]}, 0.1, 0.1, (rule,))
         bad += 1 - chosen.get(("s", "x"), 1.0) > 0.1
     assert bad <= 30
 
@@ -386,7 +455,7 @@ def test_toxicity(spark, docs, empty):
 def test_counterfactual_penalty_lowers_identity_bias():
     table = toxicity.Features()
     rng = random.Random(4)
-    rows, y = [], []
+    rows, y, swaps = [], [], []
     for i in range(600):  # a biased sample: a group is mentioned mostly in toxic sentences
         toxic = i % 3 == 0
         words = [rng.choice("alpha beta gamma delta epsilon".split()) for _ in range(8)]
@@ -395,13 +464,27 @@ def test_counterfactual_penalty_lowers_identity_bias():
         if rng.random() < (0.7 if toxic else 0.1):
             words.append("muslims")
         rows.append(toxicity.presence(" ".join(words).encode(), table))
+        swaps += [(i, toxicity.presence(x, table)) for x in toxicity.counterfactuals(" ".join(words).encode(), i)]
         y.append(int(toxic))
-    free, tied = (toxicity.fit(rows, np.array(y), penalty=p) for p in (0.0, 20.0))
+    free, tied = (toxicity.fit(rows, np.array(y), swaps, penalty=p) for p in (0.0, 20.0))
     mention = toxicity.presence(b"alpha muslims", table), toxicity.presence(b"alpha", table)
     gap = lambda m: abs(m.score(mention[0]) - m.score(mention[1]))
     assert gap(tied) < 0.5 * gap(free)
 
 
+def test_counterfactual_texts():
+    """Terms are swapped in place; what other words share with a term stays among the features."""
+    assert toxicity.counterfactuals(b"The Women, and men met deaf girls.", 0) == [b"The Women, and men met blind girls.".replace(b"blind", b"elderly"), b"The men, and woman met deaf boys."]
+    (other,) = toxicity.counterfactuals(b"nothing here", 3)
+    assert other.endswith(b" nothing here") and other.split()[0].decode() in {t for ts in toxicity.IDENTITY.values() for t in ts}
+    assert toxicity.counterfactuals(b"", 0) and toxicity.counterfactuals("é women".encode(), 0) == ["é men".encode()]
+    table = toxicity.Features()
+    text = b"mentor and women and men"
+    (swapped,) = toxicity.counterfactuals(text, 0)
+    kept = set(toxicity.presence(b"mentor and", table).tolist())
+    assert kept <= set(toxicity.presence(swapped, table).tolist())
+
+
 def test_url_filter(spark):
     urls = ["http://A.Example.org/es/x?q", "https://example.org/en/123#a", "http://org", "http://org/", "x://sub.com/fr/1", "com/fr/", None, "", "http://ads-track.example.com/zz", "http://m.casino-win.example.net?x=/fr/", "http://notexample.org.net/es/", "http://é.com/de/é", "a://b://c/d", "http://com/de", "http://h\n.com/fr/\n"]
     df = spark.createDataFrame([(i, u, "x") for i, u in enumerate([*urls, urls[0]])], "page_id long, url string, host string")

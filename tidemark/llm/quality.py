@@ -1,12 +1,15 @@
 """Quality rules with risk-controlled thresholds.
 
-Text measures are computed over whole texts.  A labelled holdout (quality 1 or 0) then sets, for each
-stratum and each rule, the strictest cutoff whose false rejection of good documents is certified: the
-exact (Clopper-Pearson) upper confidence bound of the rejected share stays under the rule's share of
-``alpha``.  Cutoffs of one rule are tested from lenient to strict and the first failure ends the
-sequence, which needs no correction along the grid; across strata and rules the error ``delta`` is
-divided (Bonferroni).  So with probability 1 - delta, in every stratum the rules together reject at
-most ``alpha`` of good documents.  A stratum or rule without enough labels keeps everything.
+Text measures are computed over whole texts.  Labelled documents (quality 1 or 0) then set the cutoffs of
+each stratum.  Those labelled bad alone decide in which order cutoffs are tried: a path on which one rule
+after the other gets stricter, as long as it catches bad documents that the rules before it miss.  Those
+labelled good alone test the path in that order: it is left at the first cutoff at which the exact
+(Clopper-Pearson) upper bound of the share of good documents that all cutoffs so far reject together
+exceeds ``alpha``.  A fixed order needs no correction along the path, and the path is fixed before any good
+document is looked at; across strata the error ``delta`` is divided (Bonferroni).  So with probability
+1 - delta, in every stratum the rules together reject at most ``alpha`` of the good documents that pass the
+base rule, if labelled documents are independent draws (copies among them weaken that).  A stratum without
+enough labels (about 150 good ones, for one stratum) keeps everything that passes the base rule.
 
 Cases: a null or blank text has zero words and fails the base rule; a null stratum is a stratum of its
 own; labels without a document are ignored, repeated labels count once each; an empty label table
@@ -16,7 +19,6 @@ certifies no cutoff; an empty document table gives an empty result; other column
 from __future__ import annotations
 
 import math
-from collections import Counter
 from dataclasses import dataclass
 
 import numpy as np
@@ -125,21 +127,51 @@ def binomial_upper(k: int, n: int, delta: float) -> float:
     return high
 
 
-def certify(counts: dict, good: dict, alpha: float, delta: float, rules: tuple[Rule, ...] = RULES) -> dict:
-    """counts: (stratum, rule index, steps) -> good documents that the first ``steps`` cutoffs would
-    reject only from step ``steps`` on; good: stratum -> good documents.  Returns (stratum, rule) -> cutoff."""
-    if not good:
-        return {}
-    share, error = alpha / len(rules), delta / (len(rules) * len(good))
+def plan_paths(bad: dict, rules: tuple[Rule, ...] = RULES, reach: float = 0.99) -> dict:
+    """stratum -> [(rule index, step)], the order in which cutoffs are tried, from ``bad``: (stratum, rule
+    index, step) -> documents labelled bad whose first rejecting cutoff that is.  The rule that rejects most
+    comes first, each from lenient to strict, as far as it rejects ``reach`` of what its whole grid does."""
+    paths: dict = {}
+    for s in sorted({k[0] for k in bad}, key=str):
+        power = {j: sum(bad.get((s, j, i), 0) for i in range(len(r.grid))) for j, r in enumerate(rules)}
+        path = []
+        for j in sorted((j for j in power if power[j]), key=lambda j: (-power[j], j)):
+            got = 0
+            for i in range(len(rules[j].grid)):
+                if got >= reach * power[j]:
+                    break
+                got += bad.get((s, j, i), 0)
+                path.append((j, i))
+        paths[s] = path
+    return paths
+
+
+def prune_path(path: list, caught: dict[int, int], total: int, least: float = 0.01) -> list:
+    """The path without rules that catch less than ``least`` of the bad documents that those before them let
+    through; ``caught``: place on the path -> bad documents first rejected there."""
+    out = []
+    for j in dict.fromkeys(j for j, _ in path):
+        places = [k for k, (r, _) in enumerate(path) if r == j]
+        if sum(caught.get(k, 0) for k in places) >= least * total:
+            out += [path[k] for k in places]
+    return out
+
+
+def certify(counts: dict, good: dict, paths: dict, alpha: float, delta: float, rules: tuple[Rule, ...] = RULES) -> dict:
+    """counts: (stratum, place on its path) -> good documents first rejected there; good: stratum -> good
+    documents.  Returns (stratum, rule) -> cutoff.
+
+    A path is tested in its fixed order and left at the first cutoff whose bound on the share that all
+    cutoffs so far reject together exceeds alpha; so one error level serves the whole path, and delta is
+    divided by the number of strata only."""
     chosen = {}
     for stratum, n in good.items():
-        for j, rule in enumerate(rules):
-            rejected = 0
-            for i, cutoff in enumerate(rule.grid):
-                rejected += counts.get((stratum, j, i), 0)
-                if rejected > share * n or binomial_upper(rejected, n, error) > share:
-                    break
-                chosen[stratum, rule.name] = cutoff
+        rejected = 0
+        for k, (j, i) in enumerate(paths.get(stratum, ())):
+            rejected += counts.get((stratum, k), 0)
+            if rejected > alpha * n or binomial_upper(rejected, n, delta / len(good)) > alpha:
+                break
+            chosen[stratum, rules[j].name] = rules[j].grid[i]
     return chosen
 
 
@@ -149,18 +181,46 @@ def _first_step(rule: Rule):
     return F.size(F.filter(grid, lambda c: F.expr(rule.score).cast("double") < c))
 
 
+def _places(rows: DataFrame, paths: dict, rules: tuple[Rule, ...]) -> dict:
+    """(stratum, place) -> rows of column ``s`` first rejected at that place of their stratum's path."""
+    spark = rows.sparkSession
+    table = []
+    for s, path in paths.items():
+        row: list = [s]
+        for j in range(len(rules)):
+            places = [k for k, (r, _) in enumerate(path) if r == j]
+            row += [places[0] if places else None, [float(rules[j].grid[path[k][1]]) for k in places]]
+        table.append(tuple(row))
+    schema = "_s string, " + ", ".join(f"_o{j} int, _g{j} array<double>" for j in range(len(rules)))
+    # one row for each stratum that has labels
+    told = rows.join(F.broadcast(spark.createDataFrame(table, schema)), F.col("s").eqNullSafe(F.col("_s")))
+    first = []
+    for j, r in enumerate(rules):
+        step = F.size(F.filter(f"_g{j}", lambda c: F.expr(r.score).cast("double") < c))  # noqa: B023
+        first.append(F.when(step < F.size(f"_g{j}"), F.col(f"_o{j}") + step))
+    got = told.select("s", F.least(*first).alias("k") if len(first) > 1 else first[0].alias("k")).where("k is not null").groupBy("s", "k").agg(F.count("*").alias("n"))
+    return {(r["s"], r["k"]): r["n"] for r in got.collect()}
+
+
 def thresholds(measures: DataFrame, labels: DataFrame, stratum: str = "lang", alpha: float = 0.02, delta: float = 0.05, rules: tuple[Rule, ...] = RULES) -> dict:
-    """(stratum, rule) -> certified cutoff, from documents with quality = 1 that pass the base rule."""
-    held = with_base(measures).where(~F.col("base_failed")).join(labels.where("quality = 1").select(F.col("doc_id").alias("_id")), F.col("doc_id") == F.col("_id"))
+    """(stratum, rule) -> certified cutoff, over labelled documents that pass the base rule: the order of
+    the cutoffs comes from those labelled bad alone, the test from those labelled good."""
+    known = labels.where("doc_id is not null and quality in (0, 1)").select(F.col("doc_id").alias("_id"), F.col("quality").cast("int").alias("_q")).distinct()
+    held = with_base(measures).where(~F.col("base_failed")).join(known, F.col("doc_id") == F.col("_id"))
+    held = materialise(held.select(F.col(stratum).cast("string").alias("s"), F.col("_q").alias("quality"), *MEASURES), "quality-labelled")
     # A stratum below this many good labels cannot certify any cutoff, even with no rejection at all.
-    least = int(math.log(len(rules) / delta) / (alpha / len(rules)))
+    least = int(math.log(1 / delta) / -math.log1p(-alpha))
+    sizes = {(r["s"], r["quality"]): r["n"] for r in held.groupBy("s", "quality").agg(F.count("*").alias("n")).collect()}
+    good = {s: n for (s, q), n in sizes.items() if q == 1 and n >= least}
+    bad = held.where("quality = 0")
     steps = [F.struct(F.lit(j).alias("rule"), _first_step(r).alias("step")) for j, r in enumerate(rules)]
-    flat = held.select(F.col(stratum).alias("s"), F.explode(F.array(*steps)).alias("x")).groupBy("s", "x.rule", "x.step").agg(F.count("*").alias("n"))
-    sizes = held.groupBy(F.col(stratum).alias("s")).agg(F.count("*").alias("n")).where(F.col("n") >= least)
-    good = {r["s"]: r["n"] for r in sizes.collect()}
-    big = flat.join(sizes.select("s"), flat["s"].eqNullSafe(sizes["s"]), "left_semi") if good else flat.limit(0)
-    counts = Counter({(r["s"], r["rule"], r["step"]): r["n"] for r in big.collect()})
-    return certify(counts, good, alpha, delta, rules)
+    flat = bad.select("s", F.explode(F.array(*steps)).alias("x")).groupBy("s", "x.rule", "x.step").agg(F.count("*").alias("n"))
+    paths = {s: p for s, p in plan_paths({(r["s"], r["rule"], r["step"]): r["n"] for r in flat.collect()}, rules).items() if s in good}
+    if not paths:
+        return {}
+    caught = _places(bad, paths, rules)
+    paths = {s: prune_path(p, {k: n for (t, k), n in caught.items() if t == s}, sizes[s, 0]) for s, p in paths.items()}
+    return certify(_places(held.where("quality = 1"), paths, rules), good, paths, alpha, delta, rules)
 
 
 def judge(measures: DataFrame, cutoffs: dict, stratum: str = "lang", rules: tuple[Rule, ...] = RULES) -> DataFrame:

@@ -2,9 +2,10 @@
 
 A logistic model on the presence of words and word beginnings (hashed).  Features are chosen on the
 labelled sample by a two-proportion z-score, so that long clean texts gather no noise.  Beside the
-likelihood and an L2 term the loss penalises (score(x) - score(x'))**2 where x' is a labelled text with an
-identity term swapped for another of its kind, or a neutral mention added where the text has none: the
-mention of a group by itself then moves no score.
+likelihood and an L2 term the loss penalises (score(x) - score(x'))**2 where x' is a labelled text rewritten:
+each identity term swapped for the next of its kind, or, where the text has none, a neutral mention put in.
+The rewritten words go through the same feature extraction as the text, so what other words of the text
+share with a term stays.  The mention of a group by itself then moves no score.
 
 The model is fitted on the driver on at most ``max_labels`` labelled rows (those with the least hash of
 doc_id); scoring is one narrow pass over all whole texts.
@@ -74,24 +75,33 @@ class Model:
         return float(1.0 / (1.0 + np.exp(-np.clip(z, -60, 60))))
 
 
-def _counterfactuals(rows: list[np.ndarray], flat: np.ndarray, row: np.ndarray, table: Features, per_kind: int = 40) -> list[tuple[np.ndarray, np.ndarray]]:
-    """(added, dropped) features for texts: one identity term swapped for the next of its kind, for every
-    text that has one; texts without get a mention added (the first ``per_kind`` of them for each pair)."""
-    pairs = []
-    for terms in IDENTITY.values():
-        own = [presence(t.encode(), table) for t in terms]
-        for k, term in enumerate(own):
-            other = own[(k + 1) % len(own)]
-            count = np.bincount(np.concatenate([row[flat == f] for f in term]), minlength=len(rows))
-            has = np.flatnonzero(count == len(term)).tolist()
-            pairs += [(i, np.setdiff1d(other, term), np.setdiff1d(term, other)) for i in has]
-            step = max(1, len(rows) // per_kind)
-            pairs += [(i, np.setdiff1d(term, rows[i]), np.empty(0, np.int64)) for i in range(k % step, len(rows), step)]
-    return pairs
-
-
-def fit(rows: list[np.ndarray], labels: np.ndarray, penalty: float = 2.0, l2: float = 1e-4, least_z: float = 3.8, steps: int = 300) -> Model:
-    """Fits on presence features; deterministic for given rows."""
+_KIND = {t.encode(): (kind, i) for kind, terms in IDENTITY.items() for i, t in enumerate(terms)}
+
+def counterfactuals(data: bytes, turn: int) -> list[bytes]:
+    """The text rewritten: for each kind of which it has terms, those swapped for the next of the kind; for a
+    text without any, one mention (which one follows ``turn``) put in front."""
+    words = data.split()
+    kinds = {_KIND[w][0] for x in words if (w := x.lower().strip(_STRIP)) in _KIND}
+    out = []
+    for kind in sorted(kinds):
+        terms = IDENTITY[kind]
+        swapped = []
+        for x in words:
+            bare = x.lower().strip(_STRIP)
+            own = _KIND.get(bare)
+            if own and own[0] == kind:
+                at = x.lower().find(bare)
+                x = x[:at] + terms[(own[1] + 1) % len(terms)].encode() + x[at + len(bare) :]
+            swapped.append(x)
+        out.append(b" ".join(swapped))
+    if not kinds:
+        every = [t for terms in IDENTITY.values() for t in terms]
+        out.append(every[turn % len(every)].encode() + b" " + data)
+    return out
+
+
+def fit(rows: list[np.ndarray], labels: np.ndarray, swaps: list[tuple[int, np.ndarray]] = (), penalty: float = 2.0, l2: float = 1e-4, least_z: float = 3.8, steps: int = 300) -> Model:
+    """Fits on presence features; deterministic for given rows.  ``swaps``: (row, features of a rewritten text)."""
     weights = np.zeros(1 << BITS)
     y = labels.astype(np.float64)
     if not len(y) or y.min() == y.max():
@@ -112,12 +122,10 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, penalty: float = 2.0, l2: fl
     place[chosen] = np.arange(len(chosen))
     use = place[flat] >= 0
     fx, fr = place[flat[use]], row[use]
-    swaps = _counterfactuals(rows, flat, row, table)
-    at = np.array([i for i, _, _ in swaps], np.int64)
-    cols = [(place[a][place[a] >= 0], place[d][place[d] >= 0]) for _, a, d in swaps]
-    cx = np.concatenate([np.concatenate(c) for c in cols]) if cols else np.empty(0, np.int64)
-    cr = np.repeat(np.arange(len(cols)), [len(a) + len(d) for a, d in cols])
-    cs = np.concatenate([np.concatenate([np.ones(len(a)), -np.ones(len(d))]) for a, d in cols]) if cols else np.empty(0)
+    at = np.array([i for i, _ in swaps], np.int64)
+    cols = [place[x][place[x] >= 0] for _, x in swaps]
+    cx = np.concatenate(cols) if cols else np.empty(0, np.int64)
+    cr = np.repeat(np.arange(len(cols)), [len(x) for x in cols])
     w, b = np.zeros(len(chosen)), float(np.log(n1 / n0))
     m, v = np.zeros(len(w) + 1), np.zeros(len(w) + 1)
     sigma = lambda x: 1 / (1 + np.exp(-np.clip(x, -60, 60)))
@@ -127,14 +135,12 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, penalty: float = 2.0, l2: fl
         err = (s - y) / len(y)
         gw, gb = np.bincount(fx, err[fr], len(w)) + l2 * w, err.sum()
         if len(at):
-            moved = logit[at] + np.bincount(cr, w[cx] * cs, len(at))
-            s2 = sigma(moved)
+            s2 = sigma(b + np.bincount(cr, w[cx], len(at)))
             diff = 2 * penalty * (s[at] - s2) / len(at)
             back = np.bincount(at, diff * s[at] * (1 - s[at]), len(y))
             ahead = diff * s2 * (1 - s2)
-            back -= np.bincount(at, ahead, len(y))
-            gw += np.bincount(fx, back[fr], len(w)) - np.bincount(cx, (ahead[cr]) * cs, len(w))
-            gb += back.sum()
+            gw += np.bincount(fx, back[fr], len(w)) - np.bincount(cx, ahead[cr], len(w))
+            gb += back.sum() - ahead.sum()
         g = np.append(gw, gb)
         m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
         step = 0.1 * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
@@ -157,13 +163,19 @@ def train(docs: DataFrame, labels: DataFrame, max_labels: int = 8000, **options)
 
     def extract(batches):
         table = Features()
+        packed = lambda t: presence(t, table).astype("<i4").tobytes()
         for batch in batches:
-            got = [presence(t, table).astype("<i4").tobytes() for t in texts(batch)]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), batch.column("toxic"), pa.array(got, pa.binary())], ["doc_id", "toxic", "features"])
+            own, other = [], []
+            for doc, t in zip(batch.column("doc_id").to_pylist(), texts(batch)):
+                own.append(packed(t))
+                other.append([packed(x) for x in counterfactuals(t or b"", xxhash.xxh32_intdigest(str(doc)))])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), batch.column("toxic"), pa.array(own, pa.binary()), pa.array(other, pa.list_(pa.binary()))], ["doc_id", "toxic", "features", "swaps"])
 
-    got = rows.mapInArrow(lean(extract), "doc_id long, toxic int, features binary").collect()
+    got = rows.mapInArrow(lean(extract), "doc_id long, toxic int, features binary, swaps array<binary>").collect()
     got.sort(key=lambda r: (r["doc_id"], r["toxic"], bytes(r["features"])))
-    return fit([np.frombuffer(r["features"], "<i4").astype(np.int64) for r in got], np.array([r["toxic"] for r in got]), **options)
+    numbers = lambda x: np.frombuffer(x, "<i4").astype(np.int64)
+    swaps = [(i, numbers(x)) for i, r in enumerate(got) for x in r["swaps"]]
+    return fit([numbers(r["features"]) for r in got], np.array([r["toxic"] for r in got]), swaps, **options)
 
 
 def score_documents(docs: DataFrame, model: Model) -> DataFrame:
