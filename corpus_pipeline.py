@@ -23,9 +23,13 @@ def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return ngram_join.one_of_each(docs.select(*DOCUMENT_COLUMNS), 5, 80)
 
 
+#: A passage of fifty words is rarely shorter; single sentences, license lines and questions are.
+REPEAT_BYTES = 256
+
+
 def long_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Bytes covered by 400-byte strings that also start elsewhere are cut out."""
-    return suffix_index.remove_repeats(docs.select(*DOCUMENT_COLUMNS), 400)
+    """Bytes covered by strings of REPEAT_BYTES that also start elsewhere are cut out."""
+    return suffix_index.remove_repeats(docs.select(*DOCUMENT_COLUMNS), REPEAT_BYTES)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
