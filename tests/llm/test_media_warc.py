@@ -41,7 +41,7 @@ def test_repeated_page_ids(spark):
     assert all(r["payload_bytes"] == {"a": 200, "b": 300, "c": 150, "d": 120}[chr(x)] for r in got for x in [{200: 97, 300: 98, 150: 99, 120: 100}[r["payload_bytes"]]])
     # a file that no committed task names is not read
     store, root = fs.FileSystem.from_uri(folder)
-    with store.open_output_stream(f"{root}/part-000000-0009-stale.warc.gz") as out:
+    with store.open_output_stream(f"{root}/part-000000-0009-stale.warc.gz", compression=None) as out:
         out.write(warc.compress(warc.build_record(77, "s", b"z" * 10)))
     assert warc.read_archives(spark, folder, manifest=manifest).count() == len(rows)
     assert warc.read_archives(spark, folder).count() == len(rows) + 1

@@ -287,7 +287,7 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 100, rotate:
         def close():
             nonlocal turn, held, size, records
             path = f"{root}/part-{part:06d}-{turn:04d}-{attempt}.warc.gz"
-            with store.open_output_stream(path) as out:
+            with store.open_output_stream(path, compression=None) as out:  # records are members already
                 for x in held:
                     out.write(x)
             row = pa.RecordBatch.from_arrays([pa.array([path.rpartition("/")[2]]), pa.array([records], pa.int64()), pa.array([size], pa.int64())], ["archive", "records", "bytes"])
@@ -320,7 +320,7 @@ def _files(spark: SparkSession, folder: str, manifest: DataFrame | None) -> Data
         store, root = fs.FileSystem.from_uri(folder)
         for batch in batches:
             for name in batch.column("archive").to_pylist():
-                with store.open_input_stream(f"{root}/{name}") as f:
+                with store.open_input_stream(f"{root}/{name}", compression=None) as f:
                     yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([f.read()], pa.binary())], ["archive", "content"])
 
     # a row for each file of up to ROTATE bytes: dealt out, so that files are read by all tasks
