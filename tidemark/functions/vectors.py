@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterable, Sequence
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -47,6 +48,26 @@ def minimal(points: Iterable[Vector]) -> list[Vector]:
     return out
 
 
+def skyline(points: np.ndarray, low: bool) -> np.ndarray:
+    """Rows that dominate no other (``low``), or that no other dominates; each distinct row once."""
+    x = np.unique(points if low else -points, axis=0)
+    if len(x) and x.shape[1] == 1:
+        x = x[:1]
+    elif len(x) and x.shape[1] == 2:  # by the first coordinate; the second must fall
+        before = np.concatenate([[np.inf], np.minimum.accumulate(x[:, 1])[:-1]])
+        x = x[x[:, 1] < before]
+    elif len(x):
+        x = x[np.argsort(x.sum(axis=1), kind="stable")]  # none dominates one that comes before it
+        kept = np.empty_like(x)
+        n = 0
+        for row in x:
+            if not (kept[:n] <= row).all(axis=1).any():
+                kept[n] = row
+                n += 1
+        x = kept[:n]
+    return x if low else -x
+
+
 class Cover:
     """A set of vectors that dominates every vector an input may still hold.  ``cut(y)`` removes all that
     dominates y; a point that would get a zero coordinate is left out; only maximal points stay.

@@ -11,7 +11,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .baselines import terminal_score
@@ -77,6 +77,39 @@ def _adaptive_steps(p: Prefixes) -> DataFrame:
     return with_pos(merged, [F.col("before").desc(), F.col("pos"), F.col("input")], "step").select("input", "pos", "step")
 
 
+def _results(p: Prefixes) -> DataFrame:
+    """Results with score >= s, with the positions of their rows (``input__pos``)."""
+    names = [x.name for x in p.spec.inputs]
+    rows = {i: p.ranked[i].withColumnRenamed("pos", f"{names[i]}__pos") for i in range(len(names))}
+    return p.spec.scored(p.spec.join(rows)).where(F.col("score") >= F.lit(p.s))
+
+
+def round_robin_column(p: Prefixes, inputs: list[int]) -> Column:
+    """Pull number at which the last of a result's rows (``input__pos``) is read by round-robin."""
+    steps = []
+    for i in inputs:
+        q = F.col(f"{p.spec.inputs[i].name}__pos")
+        total = F.lit(0)
+        for j, size in enumerate(p.sizes):
+            total = total + F.least(F.lit(size), q if j <= i else q - 1)
+        steps.append(total)
+    return F.greatest(*steps) if len(steps) > 1 else steps[0]
+
+
+def _kth_step(p: Prefixes, results: DataFrame, step: Column) -> int:
+    """Pull number at which K results with score >= s are complete."""
+    return results.select(step.alias("v")).orderBy("v").limit(p.spec.k).agg(F.max("v")).first()[0]
+
+
+def _with_steps(p: Prefixes, order: DataFrame, results: DataFrame) -> tuple[DataFrame, Column]:
+    names = [x.name for x in p.spec.inputs]
+    for i, x in enumerate(names):
+        mine = order.where(F.col("input") == i).select(F.col("pos").alias(f"{x}__pos"), F.col("step").alias(f"{x}__step"))
+        results = results.join(mine, f"{x}__pos")
+    steps = [F.col(f"{x}__step") for x in names]
+    return results, F.greatest(*steps) if len(steps) > 1 else steps[0]
+
+
 def corner_depths(spec: RankJoinSpec, pull: str = "adaptive", strict: bool = False, p: Prefixes | None = None) -> list[int]:
     """Rows read from each input.  ``strict``: halt only when no unseen result can tie."""
     p = p or prefixes(spec)
@@ -85,26 +118,11 @@ def corner_depths(spec: RankJoinSpec, pull: str = "adaptive", strict: bool = Fal
         return list(p.sizes)
     # the first row at which an input's bound has come down to s (below s, if strict), or its last row
     quota = [min((p.reach[i] if strict else p.above[i]) + 1, p.sizes[i]) for i in range(n)]
-    names = [spec.inputs[i].name for i in range(n)]
-    rows = {i: p.ranked[i].withColumnRenamed("pos", f"{names[i]}__pos") for i in range(n)}
-    full = spec.scored(spec.join(rows)).where(F.col("score") >= F.lit(p.s))
     if pull == "round_robin":
-        steps = []
-        for i in range(n):
-            q = F.col(f"{names[i]}__pos")
-            total = F.lit(0)
-            for j, size in enumerate(p.sizes):
-                total = total + F.least(F.lit(size), q if j <= i else q - 1)
-            steps.append(total)
         q_step = max(round_robin_step(p.sizes, i, quota[i]) for i in range(n) if p.sizes[i])
-        r = full.select(F.greatest(*steps).alias("v") if n > 1 else steps[0].alias("v")).orderBy("v").limit(spec.k).agg(F.max("v")).first()[0]
-        return depths_at(p.sizes, max(q_step, r))
+        return depths_at(p.sizes, max(q_step, _kth_step(p, _results(p), round_robin_column(p, list(range(n))))))
     order = _adaptive_steps(p)
-    for i in range(n):
-        mine = order.where(F.col("input") == i).select(F.col("pos").alias(f"{names[i]}__pos"), F.col("step").alias(f"{names[i]}__step"))
-        full = full.join(mine, f"{names[i]}__pos")
-    steps = [F.col(f"{x}__step") for x in names]
-    r = full.select(F.greatest(*steps).alias("v") if n > 1 else steps[0].alias("v")).orderBy("v").limit(spec.k).agg(F.max("v")).first()[0]
+    r = _kth_step(p, *_with_steps(p, order, _results(p)))
     wanted = [(F.col("input") == i) & (F.col("pos") == quota[i]) for i in range(n) if p.sizes[i]]
     cond = wanted[0]
     for w in wanted[1:]:

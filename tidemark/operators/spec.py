@@ -7,7 +7,7 @@ from dataclasses import dataclass, field, replace
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.scorer import ONE, Scorer
+from ..functions.scorer import ONE, Scorer, rescaled
 
 
 @dataclass(frozen=True)
@@ -26,7 +26,8 @@ class RankInput:
 @dataclass(frozen=True)
 class RankJoinSpec:
     """``on``: ((input, key), (input, key)) pairs of equal join attributes; ``theta``: further SQL
-    predicates over ``input__key`` columns (bands, adjacency, containment)."""
+    predicates over ``input__key`` columns (bands, adjacency, containment).  ``ties``: which results of the
+    K-th score are in the answer: any, those of least ids (deterministic), or all."""
 
     inputs: tuple[RankInput, ...]
     scorer: Scorer
@@ -86,12 +87,16 @@ class RankJoinSpec:
         x = self.inputs[i]
         return [F.col(self.bound_column(i)).desc(), *(F.col(f"{x.name}__{c}") for c in x.ids)]
 
-    def violations(self, i: int) -> DataFrame:
-        """Rows whose base scores are null, NaN or outside [0, 1]."""
+    def violates(self, i: int) -> Column:
+        """True where a base score of prepared input i is null, NaN or outside [0, 1]."""
         bad = F.lit(False)
         for c in self.score_columns(i):
             bad = bad | F.col(c).isNull() | F.isnan(c) | (F.col(c) < 0) | (F.col(c) > 1)
-        return self.prepared(i).where(bad)
+        return F.coalesce(bad, F.lit(True))
+
+    def violations(self, i: int) -> DataFrame:
+        """Those rows."""
+        return self.prepared(i).where(self.violates(i))
 
     def join_order(self) -> list[int]:
         """Each next input shares a join attribute with those before it where one does."""
@@ -141,3 +146,18 @@ class RankJoinSpec:
 
     def with_k(self, k: int) -> "RankJoinSpec":
         return replace(self, k=k)
+
+
+def normalise(spec: RankJoinSpec, maxima: list[list[float]] | None = None) -> tuple[RankJoinSpec, list[float]]:
+    """The spec with base scores divided by known maxima and a scorer that multiplies them back, so that bounds
+    take each absent score for its maximum; without ``maxima`` they are read from the inputs, one aggregate
+    each.  Also returns the maxima, in the scorer's order."""
+    if maxima is None:
+        maxima = []
+        for i in range(len(spec.inputs)):
+            cols = spec.score_columns(i)
+            row = spec.prepared(i).agg(*(F.max(c) for c in cols)).first() if cols else ()
+            maxima.append([1.0 if m is None or m <= 0 else float(m) for m in row])
+    inputs = tuple(replace(x, scores=tuple(f"CAST({e} AS DOUBLE) / CAST({m!r} AS DOUBLE)" for e, m in zip(x.scores, ms))) for x, ms in zip(spec.inputs, maxima))
+    flat = [m for ms in maxima for m in ms]
+    return replace(spec, inputs=inputs, scorer=rescaled(spec.scorer, flat)), flat

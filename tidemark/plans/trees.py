@@ -21,6 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import corner
+from ..operators.baselines import ranked_output
 from ..operators.ranked import with_pos
 from ..operators.replay import NEVER, Instance, replay
 from ..operators.spec import RankJoinSpec
@@ -124,6 +125,38 @@ def tree_depths(spec: RankJoinSpec, tree: Tree, k: int | None = None, pull: str
     return out
 
 
+def tree_topk(spec: RankJoinSpec, tree: tuple, pull: str = "adaptive") -> DataFrame:
+    """The K best results (rank, ids, score) by a tree of operators: each child hands up as many of its best
+    rows as its parent reads, in ranked order."""
+
+    def handed_up(node: _Node, depths: list[int], kids: tuple) -> dict[int, DataFrame]:
+        parts = {}
+        for side, d in enumerate(depths):
+            if isinstance(kids[side], int):
+                parts[side] = node.prepared(side).orderBy(*node.order(side)).limit(d)
+            else:
+                parts[side] = child_output(kids[side], node, side, d)
+        return parts
+
+    def child_output(t: tuple, parent: _Node, side: int, d: int) -> DataFrame:
+        node = _Node(spec, t, max(d, 1))
+        s = parent.score_at(side, d) if 0 < d <= parent.frames[side].count() else None
+        joined = node.join(handed_up(node, _node_depths(node, t, pull, s), t)).drop(*(node.bound_column(i) for i in (0, 1)))
+        out = joined.withColumn(parent.bound_column(side), F.expr(spec.bound_text(set(leaves(t)))))
+        return materialise(out.orderBy(*parent.order(side)).limit(d), "tree-handed-up")
+
+    root = _Node(spec, tree, spec.k)
+    parts = handed_up(root, _node_depths(root, tree, pull, None), tree)
+    return ranked_output(spec, spec.best(root.join(parts)))
+
+
+def _node_depths(node: _Node, tree: tuple, pull: str, s: float | None) -> list[int]:
+    """Rows that an operator reads of its two inputs."""
+    p = corner.prefixes(node, s)
+    p.sizes = [n + (not isinstance(t, int)) for n, t in zip(p.sizes, tree)]  # the sentinel row
+    return corner.corner_depths(node, pull, p=p)
+
+
 class TreeJoin:
     """Combinations of rows as a join sees them: keys and vectors by input number."""
 

@@ -1,10 +1,13 @@
 """Windowed top-K joins over event streams.
 
 Events do not arrive by score, so inside an open window nothing can be certified: results are final when
-the watermark closes the window."""
+the watermark closes the window.  What the score bound does before that is to keep state small: of each
+window and user no more than the K best rows of a side can be in a result, so no more are kept.
+"""
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -37,14 +40,83 @@ def _trim(df: DataFrame, value: str, key: str, k: int) -> DataFrame:
     return df.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= k).drop("_r")
 
 
-def window_topk_stream(events: DataFrame, k: int, window: str = "1 day", late: str = "1 hour") -> DataFrame:
-    """Streaming form: per window and user the k best values of each side are kept as a bounded sorted
-    array (aggregation state), windows are emitted when the watermark passes their end."""
+_STATE = "cv array<double>, cid array<bigint>, vv array<double>, vid array<bigint>, close bigint"
+_PAIRS = "start timestamp, u bigint, click bigint, view bigint, score double"
+
+
+def _keep_best(values: list, ids: list, fresh: pd.DataFrame, k: int) -> tuple[list, list]:
+    """The k largest values of both, equal ones by least id."""
+    rows = sorted([*zip(values, ids), *zip(fresh["value"].tolist(), fresh["event_id"].tolist())], key=lambda r: (-r[0], r[1]))[:k]
+    return [v for v, _ in rows], [i for _, i in rows]
+
+
+def _pairs(k: int):
+    def run(key, frames, state):
+        """State of a window and user: at most k rows a side, and when the window closes."""
+        start, user = key
+        if state.hasTimedOut:
+            cv, cid, vv, vid, _ = state.get
+            state.remove()
+            pairs = sorted(((-(c / 500 + v / 500), ci, vi) for c, ci in zip(cv, cid) for v, vi in zip(vv, vid)))[:k]
+            if pairs:
+                yield pd.DataFrame([(start, user, ci, vi, -s) for s, ci, vi in pairs], columns=["start", "u", "click", "view", "score"])
+            return
+        cv, cid, vv, vid, close = state.get if state.exists else ([], [], [], [], None)
+        for df in frames:
+            close = int(df["close"].iloc[0])
+            cv, cid = _keep_best(cv, cid, df[df["event_type"] == "click"], k)
+            vv, vid = _keep_best(vv, vid, df[df["event_type"] == "view"], k)
+        state.update((cv, cid, vv, vid, close))
+        state.setTimeoutTimestamp(max(close, state.getCurrentWatermarkMs() + 1))
+
+    return run
+
+
+def window_topk_stream(events: DataFrame, k: int, window: str = "1 day", slide: str | None = None, late: str = "1 hour") -> DataFrame:
+    """Streaming form: the k best pairs of each window and user, put out when the watermark passes the
+    window's end.  State is at most 2 k rows for each open window and user."""
+    slot = F.window("ts", window, slide) if slide else F.window("ts", window)
     e = events.withWatermark("ts", late).where("event_type in ('click', 'view')")
-    side = lambda kind: F.when(F.col("event_type") == kind, F.struct((-F.col("value")).alias("v"), F.col("event_id").alias("id")))
-    grouped = e.groupBy(F.window("ts", window).alias("w"), F.col("user_id").alias("u")).agg(F.slice(F.array_sort(F.collect_list(side("click"))), 1, k).alias("c"), F.slice(F.array_sort(F.collect_list(side("view"))), 1, k).alias("v"))
-    pairs = grouped.select("w", "u", F.explode("c").alias("c"), "v").select("w", "u", "c", F.explode("v").alias("v"))
-    return pairs.select(F.col("w.start").alias("start"), "u", F.col("c.id").alias("click"), F.col("v.id").alias("view"), (-F.col("c.v") / 500 + -F.col("v.v") / 500).alias("score"))
+    e = e.select("ts", slot.alias("w"), "user_id", "event_id", "event_type", "value")
+    e = e.select("ts", F.col("w.start").alias("start"), F.unix_millis("w.end").alias("close"), "user_id", "event_id", "event_type", "value")
+    return e.groupBy("start", "user_id").applyInPandasWithState(_pairs(k), _PAIRS, _STATE, "append", "EventTimeTimeout")
+
+
+def best_of_windows(pairs: DataFrame, k: int) -> DataFrame:
+    """K best of each window from the k best of each of its users."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy("start").orderBy(F.col("score").desc(), "click", "view")
+    return pairs.withColumn("rank", F.row_number().over(w).cast("long")).where(F.col("rank") <= k).select("start", "rank", "u", "click", "view", "score")
+
+
+def heartbeat(events: DataFrame, after: str = "10 days") -> DataFrame:
+    """One event of no user, so late that its watermark closes every window of ``events``."""
+    last = events.agg(F.max("ts").alias("ts"))
+    cols = [F.col("ts") + F.expr(f"INTERVAL {after}") if f.name == "ts" else F.lit("heartbeat") if f.name == "event_type" else F.lit(None).cast(f.dataType) for f in events.schema]
+    return last.select(*(c.cast(f.dataType).alias(f.name) for c, f in zip(cols, events.schema)))
+
+
+def replay_files(events: DataFrame, folder: str, files: int = 4, close: bool = True) -> None:
+    """The events in ``files`` files of rising time, with a heartbeat in a last one."""
+    events.repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(folder)
+    if close:
+        heartbeat(events).coalesce(1).write.mode("append").parquet(folder)
+
+
+def drain(out: DataFrame, path: str, checkpoint: str) -> list[dict]:
+    """Runs a stream over all that has arrived into a Parquet folder; returns the progress of its batches."""
+    q = out.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return list(q.recentProgress)
+
+
+def dropped_late(progress: list[dict]) -> int:
+    """Rows that came past the watermark and were left out, over all batches."""
+    import json
+
+    found = [p if isinstance(p, dict) else json.loads(p.json) for p in progress]
+    return sum(op.get("numRowsDroppedByWatermark", 0) for p in found for op in p.get("stateOperators", []))
 
 
 def session_values(events: DataFrame, gap: str = "30 minutes", late: str | None = None) -> DataFrame:
@@ -69,3 +141,8 @@ def keep_topk(events: DataFrame, users: DataFrame, k: int, path: str, checkpoint
         every.orderBy(F.col("score").desc(), "event_id").limit(k).write.mode("overwrite").parquet(f"{path}/batch={number}")
 
     return events.writeStream.foreachBatch(merge).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def kept_topk(spark: SparkSession, path: str, query) -> DataFrame:
+    """What ``keep_topk`` holds after its last batch."""
+    return spark.read.parquet(f"{path}/batch={query.lastProgress['batchId']}")

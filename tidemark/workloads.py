@@ -109,6 +109,9 @@ def all_workloads() -> dict[str, Workload]:
         Workload("W14", (part((CHEAP,), "cheap"), part((SIZE,), "sized"), Source("sold", ("lineitem",), "(SELECT l_partkey, max(l_discount) AS d FROM lineitem GROUP BY l_partkey)", ("l_partkey",), (("pk", "l_partkey"),), (f"d / {dbl('0.1')}",))), one("cheap.pk", "sized.pk", "sized.pk", "sold.pk"), s()),
         Workload("W18a", (orders(sql="(SELECT * FROM orders WHERE o_totalprice <= 200000)"), lineitem()), one("orders.ok", "lineitem.ok"), s()),
         Workload("W18b", (orders(sql="(SELECT * FROM orders WHERE o_totalprice <= 200000)"), lineitem(sql="(SELECT * FROM lineitem WHERE l_extendedprice <= 60000)")), one("orders.ok", "lineitem.ok"), s()),
+        Workload("W19", (customer((ACCT,)), orders(), lineitem(), part((SIZE,))), one("customer.ck", "orders.ck", "orders.ok", "lineitem.ok", "lineitem.pk", "part.pk"), s()),
+        Workload("W20", (orders(), lineitem((EXT,))), one("orders.ok", "lineitem.ok"), s()),
+        Workload("W21", (orders(), lineitem((EXT, DISC, QTY))), one("orders.ok", "lineitem.ok"), s()),
     ]
     return {w.name: w for w in ws}
 
@@ -189,6 +192,47 @@ def depths_sql(w: Workload, pull: str, k: int | None = None) -> str:
     return f"WITH {', '.join(ctes)} {out}"
 
 
+def feasible_depths_sql(w: Workload, limit: int = 2500) -> str:
+    """Depths of round-robin pulling with the feasible-region bound, for two inputs of one or two scores under
+    a plain sum: the least step, among the first ``limit`` rows of each input, at which K results with the
+    K-th score are visible and every subset's bound has come down to it.  A subset's cover value is the best
+    corner of the staircase under its complete tie groups."""
+    k, names = w.k, [x.name for x in w.sources]
+    dims = [len(x.scores) for x in w.sources]
+    ctes = []
+    for i, x in enumerate(w.sources):
+        order = ", ".join([f"{x.name}__bound DESC", *(f"{x.name}__{c}" for c in x.ids)])
+        ctes.append(f"i{i} AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY {order}) AS pos{i} FROM ({input_sql(w, i)}) _s)")
+    ctes.append("n AS MATERIALIZED (SELECT (SELECT count(*) FROM i0) AS n0, (SELECT count(*) FROM i1) AS n1)")
+    ctes.append(f"j AS MATERIALIZED ({joined_sql(w, ['i0', 'i1'])})")
+    ctes.append(f"k AS MATERIALIZED (SELECT min(score) AS s FROM (SELECT score FROM j ORDER BY score DESC LIMIT {k}) _k)")
+    ctes.append(f"r AS MATERIALIZED (SELECT max(v) AS r FROM (SELECT greatest(least(n0, pos0) + least(n1, pos0 - 1), least(n0, pos1) + least(n1, pos1)) AS v FROM j, k, n WHERE score >= k.s ORDER BY v LIMIT {k}) _v)")
+    for i in (0, 1):
+        x, e = names[i], dims[i]
+        first, second = f"{x}__b1", f"{x}__b2"
+        ctes.append(f"p{i} AS MATERIALIZED (SELECT pos{i} AS d, {x}__bound AS g FROM i{i} WHERE pos{i} <= {limit})")
+        closed = f"SELECT d, {first} AS x{f', {second} AS y' if e == 2 else ''} FROM p{i} JOIN i{i} ON pos{i} < d AND {x}__bound > g"
+        if e == 1:
+            ctes.append(f"c{i} AS MATERIALIZED (SELECT d, g, coalesce(m, 1e0) AS c FROM p{i} LEFT JOIN (SELECT d, min(x) AS m FROM ({closed}) _c GROUP BY d) _m USING (d))")
+        else:
+            ctes.append(f"f{i} AS MATERIALIZED (SELECT d, x, min(y) AS y FROM ({closed}) _c GROUP BY d, x)")
+            ctes.append(f"t{i} AS MATERIALIZED (SELECT * FROM (SELECT *, min(y) OVER (PARTITION BY d ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS low FROM f{i}) _t WHERE low IS NULL OR y < low)")
+            corners = f"SELECT d, x, coalesce(lag(y) OVER (PARTITION BY d ORDER BY x), 1e0) AS y FROM t{i} UNION ALL SELECT d, 1e0, min(y) FROM t{i} GROUP BY d"
+            ctes.append(f"c{i} AS MATERIALIZED (SELECT d, g, CASE WHEN a IS NULL THEN 2e0 ELSE coalesce(m, CAST('-inf' AS DOUBLE)) END AS c FROM p{i} LEFT JOIN (SELECT d, count(*) AS a, max(x + y) FILTER (WHERE x > 0 AND y > 0) AS m FROM ({corners}) _c GROUP BY d) _m USING (d))")
+    part = [" + ".join(f"{names[i]}__b{m + 1}" for m in range(dims[i])) for i in (0, 1)]
+    ctes.append("b AS MATERIALIZED (SELECT " + ", ".join(f"(SELECT max({part[i]}) FROM i{i} WHERE pos{i} = 1) AS v{i}" for i in (0, 1)) + ")")
+    states = " UNION ALL ".join(f"SELECT d AS step_row, least(n0, d) AS d0, least(n1, {q}) AS d1 FROM p0, n WHERE d <= n0 AND {q} >= 1" for q in ("d", "d - 1"))
+    states += f" UNION ALL SELECT d, least(n0, d), least(n1, d) FROM p1, n WHERE d <= n1"
+    never = "CAST('-inf' AS DOUBLE)"
+    top = float(sum(dims))
+    each = [f"CASE WHEN d0 >= n0 THEN {never} ELSE least(c0.g, c0.c + v1) END", f"CASE WHEN d1 >= n1 THEN {never} ELSE least(c1.g, v0 + c1.c) END", f"CASE WHEN d0 >= n0 OR d1 >= n1 THEN {never} ELSE least(c0.g, c1.g, c0.c + c1.c) END"]
+    ctes.append(f"h AS (SELECT min(d0 + d1) AS h FROM (SELECT DISTINCT d0, d1 FROM ({states}) _u) _s JOIN c0 ON c0.d = d0 JOIN c1 ON c1.d = d1, n, b, k, r WHERE d0 + d1 >= r AND greatest({', '.join(each)}) <= s AND {top} >= s)")
+    # round-robin: h pulls are split evenly, the first input first, until one has no more rows
+    depth0 = "CASE WHEN (h + 1) // 2 > n0 THEN n0 WHEN h // 2 > n1 THEN h - n1 ELSE (h + 1) // 2 END"
+    depth1 = "CASE WHEN h // 2 > n1 THEN n1 WHEN (h + 1) // 2 > n0 THEN h - n0 ELSE h // 2 END"
+    return f"WITH {', '.join(ctes)} SELECT 0 AS input, '{names[0]}' AS name, CAST({depth0} AS BIGINT) AS depth, n0 AS size FROM h, n UNION ALL SELECT 1, '{names[1]}', CAST({depth1} AS BIGINT), n1 FROM h, n"
+
+
 def tree_depths_sql(w: Workload, tree: Tree, pull: str, k: int | None = None) -> str:
     """Depths of the leaves of a tree of corner-bound operators, from the root down, over whole inputs.  A
     subtree's output ends in a sentinel row; a K beyond its rows means that the subtree has read all."""
@@ -254,6 +298,11 @@ REGION_A = [("j", (1.0, 0.6)), ("m", (0.6, 0.6)), ("m", (0.5, 0.5)), ("m", (0.5,
 REGION_B = [REGION_A[0], ("m", (0.6, 1.0)), *REGION_A[1:]]
 
 
+#: fixed values: an instance of the introductory query, (name, city, price) and (name, city, rating, music)
+HOTELS = (("h1", "a", 1.0), ("h2", "b", 1.25), ("h3", "a", 2.0), ("h4", "c", 2.5), ("h5", "b", 4.0), ("h6", "c", 5.0), ("h7", "d", 1.0), ("h8", "a", 10.0))
+RESTAURANTS = (("r1", "a", 0.9, True), ("r2", "b", 1.0, True), ("r3", "c", 0.8, False), ("r4", "a", 0.5, True), ("r5", "b", 0.4, False), ("r6", "c", 1.0, True), ("r7", "e", 1.0, True), ("r8", "a", 0.7, False))
+
+
 def growth_family(m: int, inputs: int) -> tuple[list, ...]:
     """The counter-example with m filler rows in the first input."""
     filler = [("x", (0.9 - 0.3 * i / max(1, m - 1),)) for i in range(m)]
