@@ -62,6 +62,8 @@ def _pairs(k: int):
                 yield pd.DataFrame([(start, user, ci, vi, -s) for s, ci, vi in pairs], columns=["start", "u", "click", "view", "score"])
             return
         cv, cid, vv, vid, close = state.get if state.exists else ([], [], [], [], None)
+        if user is None:
+            return
         for df in frames:
             close = int(df["close"].iloc[0])
             cv, cid = _keep_best(cv, cid, df[df["event_type"] == "click"], k)
@@ -76,7 +78,8 @@ def window_topk_stream(events: DataFrame, k: int, window: str = "1 day", slide:
     """Streaming form: the k best pairs of each window and user, put out when the watermark passes the
     window's end.  State is at most 2 k rows for each open window and user."""
     slot = F.window("ts", window, slide) if slide else F.window("ts", window)
-    e = events.withWatermark("ts", late).where("event_type in ('click', 'view')")
+    # heartbeats stay: filters move below the watermark, which would then not see them
+    e = events.withWatermark("ts", late).where("event_type in ('click', 'view', 'heartbeat')")
     e = e.select("ts", slot.alias("w"), "user_id", "event_id", "event_type", "value")
     e = e.select("ts", F.col("w.start").alias("start"), F.unix_millis("w.end").alias("close"), "user_id", "event_id", "event_type", "value")
     return e.groupBy("start", "user_id").applyInPandasWithState(_pairs(k), _PAIRS, _STATE, "append", "EventTimeTimeout")
