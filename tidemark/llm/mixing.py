@@ -7,7 +7,8 @@ is integral, and the other goes on.  A bucket of documents thus leaves at most o
 meet in a reduction tree of fixed fan-in, so no task sees more than one bucket and the words taken of a
 source differ from its target by less than one document.
 
-Buckets and draws come from hashes of doc_id, not from the partitioning, so reruns agree.
+Buckets come from hashes of doc_id and size, draws from hashes of doc_id, not from the partitioning, so
+reruns agree.  (Rows equal in both, repeated rows above all, share a bucket.)
 
 Cases: a null or blank text has size 0 and is taken 0 times; a null source is a source of its own, last
 in order; repeated rows count each; empty tables give empty results; other columns are ignored.
@@ -123,7 +124,7 @@ def mix(docs: DataFrame, weights=WEIGHTS, share_percent: int = 150, cap: float =
     share = F.when(F.col("source_size") > 0, F.least(F.lit(float(cap)), F.col("target") / F.col("source_size"))).otherwise(F.lit(0.0))
     joined = rows.join(plan, F.col("source").eqNullSafe(F.col("_source"))).drop("_source")
     joined = joined.withColumn("share", F.when(F.col("size") > 0, share).otherwise(F.lit(0.0)))
-    start = joined.select("uid", "doc_id", "source", "size", (F.col("share") - F.floor("share")).alias("p"), F.floor("share").cast("long").alias("copies"), F.pmod(F.xxhash64("doc_id"), F.col("buckets")).alias("bucket"))
+    start = joined.select("uid", "doc_id", "source", "size", (F.col("share") - F.floor("share")).alias("p"), F.floor("share").cast("long").alias("copies"), F.pmod(F.xxhash64("doc_id", "size"), F.col("buckets")).alias("bucket"))
     done, salt = [], 0
     while True:
         rounded = start.withColumn("salt", F.lit(salt)).groupBy("source", "bucket").applyInPandas(_round_bucket, _FIELDS)
@@ -138,7 +139,7 @@ def mix(docs: DataFrame, weights=WEIGHTS, share_percent: int = 150, cap: float =
             done.append(left.withColumn("copies", F.col("copies") + F.when(u < F.col("p"), 1).otherwise(0)))
             break
         parts = -(-widest // fan_in)
-        start = left.select("uid", "doc_id", "source", "size", "p", "copies", F.pmod(F.xxhash64(F.lit(salt), F.col("doc_id")), F.lit(parts)).alias("bucket"))
+        start = left.select("uid", "doc_id", "source", "size", "p", "copies", F.pmod(F.xxhash64(F.lit(salt), F.col("doc_id"), F.col("size")), F.lit(parts)).alias("bucket"))
     out = done[0]
     for d in done[1:]:
         out = out.unionByName(d)

@@ -21,14 +21,14 @@ import json
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, shuffle_width
+from .common import materialise, shuffle_width, split_join
 
 
 def hubs_of_equal_texts(rows: DataFrame, capacity: int) -> DataFrame:
     """(uid, hub) of rows whose ``digest`` occurs more than once; large groups are split into chunks."""
-    counts = rows.where("digest is not null").groupBy("digest").agg(F.count("*").alias("n")).where("n > 1")
+    counts = materialise(rows.where("digest is not null").groupBy("digest").agg(F.count("*").alias("n")).where("n > 1"), "shard-digests")
     chunk = F.pmod(F.xxhash64("uid"), F.ceil(F.col("n") / F.lit(max(1, capacity // 2))))
-    return rows.join(counts, "digest").select("uid", F.xxhash64("digest", chunk).alias("hub"))
+    return split_join(rows.select("uid", "digest"), counts, ["digest"], "n").select("uid", F.xxhash64("digest", chunk).alias("hub"))
 
 
 def propagate(state: DataFrame, links: DataFrame, n_shards: int, n_rows: int, rounds: int = 4, slack: float = 0.05) -> DataFrame:

@@ -188,7 +188,8 @@ def judge_urls(pages: DataFrame, rules: list[tuple[str, str]], listed_hosts: lis
     hosts = heads.select("host").distinct().select(F.explode(host_suffixes(F.col("host"))).alias("key"))
 
     def cascade(keys: list[str], over: DataFrame) -> Cascades:
-        return build_cascades(over, spark.createDataFrame([(k,) for k in keys], "key string"))
+        listed = F.array(*(F.lit(k) for k in keys)).cast("array<string>")
+        return build_cascades(over, spark.range(1).select(F.explode(listed).alias("key")))
 
     allow = cascade([r for v, r in rules if v == "allow"], universe)
     block = cascade([r for v, r in rules if v == "block"], universe)
