@@ -29,6 +29,15 @@ class Levels:
     def rows_at(self, i: int, threshold: float) -> int:
         return sum(n for e, n in zip(self.edges[i], self.counts[i]) if e >= threshold)
 
+    def at_most(self, i: int, threshold: float) -> int:
+        """Rows of input i at or above a threshold, at most: the bin that the threshold cuts counts whole."""
+        total = 0
+        for e, n in zip(self.edges[i], self.counts[i]):
+            total += n
+            if e < threshold:
+                break
+        return total
+
     def at_rank(self, i: int, rank: int) -> float:
         """Highest bin edge above which at least ``rank`` rows of input i lie (the last edge, if fewer)."""
         total = 0

@@ -28,6 +28,8 @@ from .spec import RankJoinSpec
 BLOCK = 1 << 18
 #: Rows of the first round.
 FIRST = 4096
+#: A side of a round's join that has at most so many rows, by the levels, is broadcast.
+SIDE = 1 << 15
 #: Answers up to this K come back from the sweep; larger ones are left to a lazy plan.
 MAX_HELD = 10_000
 
@@ -115,9 +117,15 @@ class Sweep:
             parts = {j: self.seen(j, fresh[j]) for j in range(i)}
             if any(p is None for p in parts.values()):
                 continue
-            joins.append(self.spec.join(parts | {i: self.held[i][-1]} | {j: self.seen(j) for j in range(i + 1, self.n)}))
+            joins.append(self.spec.join(self._sided(parts | {i: self.held[i][-1]} | {j: self.seen(j) for j in range(i + 1, self.n)})))
         return joins
 
+    def _sided(self, parts: dict[int, DataFrame]) -> dict[int, DataFrame]:
+        """Small prefixes meet the largest one by broadcast, without a shuffle."""
+        most = [self.levels.at_most(i, t) for i, t in enumerate(self.theta)]
+        largest = max(parts, key=lambda i: most[i])
+        return {i: F.broadcast(p) if i != largest and most[i] <= SIDE else p for i, p in parts.items()}
+
     def live(self) -> list[float]:
         """Thresholds of the inputs that still have unseen rows, whose bounds all lie below."""
         return [t for t, d in zip(self.theta, self.done()) if not d]

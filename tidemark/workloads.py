@@ -75,7 +75,7 @@ def supplier(scores):
 
 
 def clicks(kind, name):
-    return Source(name, ("events",), f"(SELECT * FROM events WHERE event_type = '{kind}')", ("event_id",), (("u", "user_id"),), ("value / 500",))
+    return Source(name, ("events",), f"(SELECT * FROM events WHERE event_type = '{kind}')", ("event_id",), (("u", "user_id"),), ("least(value / 500, 1)",))
 
 
 def probe(vec: int, name: str) -> Source:
