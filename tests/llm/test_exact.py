@@ -112,7 +112,7 @@ def test_suffix_family_persists(spark, docs):
     for _, path in family.levels:
         heads = [bytes(r["head"]) for r in spark.read.parquet(path).withColumn("p", F.input_file_name()).orderBy("p", F.monotonically_increasing_id()).select("head").collect()]
         assert heads == sorted(heads) and len(heads) == spark.read.parquet(path).count()
-    spans = suffix_index.settle(docs, family)[0].groupBy("doc_id", "th").agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
+    spans = suffix_index.settle(docs, family).groupBy("doc_id", "th").agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
     merged = lambda df: {(r["doc_id"], r["th"], tuple(suffix_index.merge_spans((x["lo"], x["hi"]) for x in r["spans"]))) for r in df.collect()}
     assert merged(spans) == merged(suffix_index.repeat_spans(docs, 400, 2))
 

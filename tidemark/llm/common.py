@@ -5,6 +5,7 @@ from __future__ import annotations
 import ctypes
 import sys
 import tempfile
+import threading
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -63,9 +64,35 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     df.write.parquet(path)
     table = df.sparkSession.read.schema(df.schema).parquet(path)
     table.written_at = path
+    if scopes := getattr(_OPEN, "scopes", None):
+        scopes[-1].tables.append(table)
     return table
 
 
+_OPEN = threading.local()
+
+
+class scratch:  # noqa: N801
+    """Tables that ``materialise`` writes within are deleted at the end, but for those to ``keep``, which a lazy
+    result reads; these pass to the scope around, if there is one."""
+
+    def __enter__(self) -> "scratch":
+        self.tables: list[DataFrame] = []
+        self.kept: list[DataFrame] = []
+        _OPEN.scopes = [*getattr(_OPEN, "scopes", []), self]
+        return self
+
+    def keep(self, *tables: DataFrame) -> None:
+        self.kept += tables
+
+    def __exit__(self, *error) -> None:
+        _OPEN.scopes = _OPEN.scopes[:-1]
+        stay = {t.written_at for t in self.kept}
+        release(*(t for t in self.tables if t.written_at not in stay))
+        if _OPEN.scopes:
+            _OPEN.scopes[-1].tables += [t for t in self.tables if t.written_at in stay]
+
+
 def release(*tables: DataFrame | None) -> None:
     """Deletes tables that ``materialise`` wrote and that no lazy result reads any more."""
     for t in tables:

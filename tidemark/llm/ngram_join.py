@@ -36,15 +36,15 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import lean, materialise, shuffle_width, texts
+from .common import lean, materialise, scratch, shuffle_width, texts
 
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 _PRIME = np.uint64(0x9E3779B97F4A7C15)
 SKETCH_WORDS = 8
 BAND_RATIO = 1.6
 #: Members of one bundle that one task compares with as many others, and elements that it holds for that.
-BLOCK = 2048
-BLOCK_ELEMENTS = 4_000_000
+BLOCK = 4096
+BLOCK_ELEMENTS = 8_000_000
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -426,19 +426,25 @@ def _allowed(block: dict, percent: int) -> tuple[np.ndarray, np.ndarray, np.ndar
     same = block["i"] == block["j"]
     left = np.flatnonzero(block["blk"] == block["i"])
     right = left if same else np.flatnonzero(block["blk"] == block["j"])
-    step = max(1, (1 << 22) // max(1, len(right) * words.shape[1]))
     out = []
-    for a in range(0, len(left), step):
-        x = left[a : a + step]
-        small, large = np.minimum.outer(n[x], n[right]), np.maximum.outer(n[x], n[right])
-        ok = (label[x][:, None] != label[right][None, :]) & (small * 100 >= large * percent)
-        if same:
-            ok &= x[:, None] < right[None, :]
-        at = np.nonzero(ok)
-        if len(at[0]):
-            p, q = x[at[0]], right[at[1]]
-            apart = np.zeros(len(p), np.int64)
-            for w in range(words.shape[1]):
+    if len(left) and len(right):
+        # half of the bits of all pairs first, against the loosest limit of the block: few pass
+        columns = np.ascontiguousarray(words[right].T)
+        half = max(1, words.shape[1] // 2)
+        loosest = int(n[left].max() + n[right].max()) * (100 - percent) // (100 + percent)
+        step = max(1, (1 << 17) // len(right))
+        for a in range(0, len(left), step):
+            x, first = left[a : a + step], a if same else 0
+            some = np.zeros((len(x), len(right) - first), np.uint32)
+            for w in range(half):
+                some += np.bitwise_count(words[x, w][:, None] ^ columns[w, first:][None, :])
+            at = np.nonzero(some <= loosest)
+            p, q, apart = x[at[0]], right[first:][at[1]], some[at].astype(np.int64)
+            ok = (label[p] != label[q]) & (np.minimum(n[p], n[q]) * 100 >= np.maximum(n[p], n[q]) * percent)
+            if same:
+                ok &= p < q
+            p, q, apart = p[ok], q[ok], apart[ok]
+            for w in range(half, words.shape[1]):
                 apart += np.bitwise_count(words[p, w] ^ words[q, w])
             ok = apart * (100 + percent) <= (n[p] + n[q]) * (100 - percent)
             out.append(np.stack([p[ok], q[ok], apart[ok]]))
@@ -580,31 +586,36 @@ def link_counts(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
 
 def link_documents(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
     """doc_id, th (hash of the text), n_shingles, cls (equal sets share it), component_id for every document."""
-    spark = docs.sparkSession
-    rows, profile, classes, stars = _meetings(docs, n, percent)
-    links = materialise(_linked(rows, stars, classes, n, percent), "ngram-links")
-    labels = components(links, spark)
-    more = materialise(_crossed(rows, stars, labels, classes, n, percent, False), "ngram-links")
-    if more.limit(1).count():
-        labels = components(links.unionByName(more), spark)
-
-    ends = classes.select("cls", "rep").join(labels, "cls", "left").select("cls", "rep", F.coalesce("label", "cls").alias("label"))
-    least = ends.groupBy("label").agg(F.min("rep").alias("component_id"))
-    ends = ends.join(least, "label").select("cls", "component_id")
-    return profile.select("doc_id", "th", F.col("n").alias("n_shingles"), "cls").join(ends, "cls", "left").select("doc_id", "th", "n_shingles", "cls", F.coalesce("component_id", "doc_id").alias("component_id"))
+    with scratch() as tables:
+        rows, profile, classes, stars = _meetings(docs, n, percent)
+        links = materialise(_linked(rows, stars, classes, n, percent), "ngram-links")
+        labels = components(links, docs.sparkSession)
+        more = materialise(_crossed(rows, stars, labels, classes, n, percent, False), "ngram-links")
+        if more.limit(1).count():
+            labels = components(links.unionByName(more), docs.sparkSession)
+
+        ends = classes.select("cls", "rep").join(labels, "cls", "left").select("cls", "rep", F.coalesce("label", "cls").alias("label"))
+        least = ends.groupBy("label").agg(F.min("rep").alias("component_id"))
+        ends = materialise(ends.join(least, "label").select("cls", "component_id"), "ngram-ends")
+        short = materialise(profile.select("doc_id", "th", F.col("n").alias("n_shingles"), "cls"), "ngram-short")
+        tables.keep(ends, short)
+    return short.join(ends, "cls", "left").select("doc_id", "th", "n_shingles", "cls", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def one_of_each(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     """The documents without near copies: of each component the one with the least doc_id stays (of rows
     that repeat it, one)."""
     columns = docs.columns
-    found = materialise(link_documents(docs, n, percent), "ngram-found")
-    gone = found.where("doc_id <> component_id").select(F.col("doc_id").alias("_d"), F.col("th").alias("_t")).distinct()
-    keyed = docs.withColumn("_h", F.xxhash64("text"))
-    left = keyed.join(gone, (F.col("_h") == F.col("_t")) & (F.col("doc_id") == F.col("_d")), "left_anti")
+    with scratch() as tables:
+        found = materialise(link_documents(docs, n, percent), "ngram-found")
+        tables.keep(found)
+    doc, th, own = "_ngram_doc", "_ngram_th", "_ngram_own"
+    gone = found.where("doc_id <> component_id").select(F.col("doc_id").alias(doc), F.col("th").alias(th)).distinct()
+    keyed = docs.withColumn(own, F.xxhash64("text"))
+    on = (F.col(own) == F.col(th)) & (F.col("doc_id") == F.col(doc))
+    left = keyed.join(gone, on, "left_anti")
     again = found.where("n_shingles > 0 and doc_id = component_id").groupBy("doc_id", "th").agg(F.count("*").alias("k")).where("k > 1")
-    again = materialise(again.select(F.col("doc_id").alias("_d"), F.col("th").alias("_t")), "ngram-again")
+    again = materialise(again.select(F.col("doc_id").alias(doc), F.col("th").alias(th)), "ngram-again")
     if again.limit(1).count():
-        on = (F.col("_h") == F.col("_t")) & (F.col("doc_id") == F.col("_d"))
-        left = left.join(again, on, "left_anti").unionByName(left.join(again, on, "left_semi").dropDuplicates(["doc_id", "_h"]))
+        left = left.join(again, on, "left_anti").unionByName(left.join(again, on, "left_semi").dropDuplicates(["doc_id", own]))
     return left.select(*columns)

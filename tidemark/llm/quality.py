@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import lean, materialise, texts
+from .common import lean, materialise, scratch, texts
 
 #: fixed values: the symbols that count
 SYMBOLS = b"#*$%&|<>"
@@ -247,8 +247,9 @@ def quality_rules(docs: DataFrame, labels: DataFrame, stratum: str = "lang", alp
 def filter_documents(docs: DataFrame, labels: DataFrame, stratum: str = "lang", alpha: float = 0.02, delta: float = 0.05) -> DataFrame:
     """The documents that pass, with all their columns.  The texts are scanned twice and never shuffled."""
     columns = docs.columns
-    narrow = materialise(text_measures(docs, ("doc_id", stratum)), "quality-measures")
-    cutoffs = thresholds(narrow, labels, stratum, alpha, delta)
+    with scratch():
+        narrow = materialise(text_measures(docs, ("doc_id", stratum)), "quality-measures")
+        cutoffs = thresholds(narrow, labels, stratum, alpha, delta)
     schema = docs.schema
 
     def batches(it):

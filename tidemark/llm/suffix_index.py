@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fresh_dir, lean, materialise, release, remove, shuffle_width, split_join, texts
+from .common import fresh_dir, lean, materialise, release, remove, scratch, shuffle_width, split_join, texts
 
 GRAM = 48
 CHUNK = 1 << 20
@@ -283,16 +283,17 @@ def repeat_spans(docs: DataFrame, min_len: int = 400, n_batches: int = 3) -> Dat
     """(doc_id, th, spans): of each document with any, the byte ranges (lo, hi) covered by ``min_len``-byte
     strings that also start elsewhere; ranges may overlap.  ``th`` is the 64-bit hash of the text they lie in.
     Nothing but this table is left in the shared folder."""
-    family = indexed(docs, min_len, n_batches)
-    spans, tables = settle(docs, family)
-    out = materialise(spans.groupBy("doc_id", "th").agg(F.collect_list(F.struct("lo", "hi")).alias("spans")), "suffix-spans")
-    release(*tables)
+    with scratch() as tables:
+        family = indexed(docs, min_len, n_batches)
+        spans = settle(docs, family).groupBy("doc_id", "th").agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
+        out = materialise(spans, "suffix-spans")
+        tables.keep(out)
     remove(docs.sparkSession, family.folder)
     return out
 
 
-def settle(docs: DataFrame, family: SuffixFamily) -> tuple[DataFrame, list[DataFrame]]:
-    """(doc_id, th, lo, hi) of the documents that the family has indexed, and the tables that this reads."""
+def settle(docs: DataFrame, family: SuffixFamily) -> DataFrame:
+    """(doc_id, th, lo, hi) of the documents that the family has indexed."""
     min_len = family.min_len
     cands = materialise(family.candidates().withColumn("kh", F.xxhash64("head")).drop("head"), "suffix-candidates")
     place = F.struct("doc_id", "th", "lo", "m", "hi")
@@ -302,12 +303,10 @@ def settle(docs: DataFrame, family: SuffixFamily) -> tuple[DataFrame, list[DataF
 
     mixed = materialise(contents.groupBy("kh").agg(F.count("*").alias("nd"), F.min("n").alias("least")).where("nd > 1 and least = 1").select("kh", "nd"), "suffix-mixed")
     open_ = materialise(split_join(contents, mixed, ["kh"], "nd", "left_semi"), "suffix-open")
-    tables = [cands, contents, again, mixed, open_]
     # The texts around undecided anchors, cut out once.
     runs = open_.select("at.*", "kh", "f", "n").groupBy("doc_id", "th").agg(F.collect_list(F.struct("kh", "f", "n", "m", "lo", "hi")).alias("runs"))
     around = keyed(docs).join(runs.withColumnRenamed("doc_id", "_d").withColumnRenamed("th", "_t"), (F.col("th") == F.col("_t")) & F.col("doc_id").eqNullSafe(F.col("_d")))
     ctx = materialise(around.select("text", "runs").mapInArrow(lean(_contexts(min_len)), "kh long, f binary, n long, rl long, rh long, ctx binary"), "suffix-contexts")
-    tables.append(ctx)
 
     top = min_len - GRAM
     active = open_.select("kh", "f", F.lit(0).cast("long").alias("blk"), "n")
@@ -317,18 +316,16 @@ def settle(docs: DataFrame, family: SuffixFamily) -> tuple[DataFrame, list[DataF
         rows = ctx.select("kh", "f", "rl", "rh", "ctx").join(blocks, ["kh", "f"])
         rows = materialise(rows.mapInArrow(lean(_split_blocks(size, parent, min_len)), "kh long, f binary, n long, blk long, ch long, u long, a long, b long"), "suffix-blocks")
         same = materialise(rows.groupBy("kh", "blk", "ch", "u").agg(F.sum("n").alias("total"), F.min("f").alias("f")), "suffix-same")
-        tables += [rows, same]
         yes = rows.where("n = 1").join(same.where("total > 1").select("kh", "blk", "ch", "u"), ["kh", "blk", "ch", "u"], "left_semi").select("kh", "f", "a", "b")
         partial = yes if partial is None else partial.unionByName(yes)
         if size > 1:
             core = ["kh", "blk", "ch"]
             again = materialise(same.groupBy(*core).agg(F.count("*").alias("nd"), F.min("total").alias("least")).where("nd > 1 and least = 1").select(*core, "nd"), "suffix-again")
             active = materialise(split_join(same, again, core, "nd", "left_semi").select("kh", "f", "blk", F.col("total").alias("n")), "suffix-active")
-            tables += [again, active]
         parent = size
     where = open_.where("n = 1").select("kh", "f", "at.doc_id", "at.th", "at.m")
     parts = partial.join(where, ["kh", "f"]).select("doc_id", "th", (F.col("m") + F.col("a") - top).alias("lo"), (F.col("m") + F.col("b") - top + min_len).alias("hi"))
-    return whole.unionByName(parts), tables
+    return whole.unionByName(parts)
 
 
 def merge_spans(spans) -> list[tuple[int, int]]:
