@@ -541,3 +541,31 @@ def test_short_list_in_a_large_universe(spark, monkeypatch):
     cascade = url_filter.build_cascade(universe, listed)
     assert cascade.levels[1].keys < 2048
     assert {r["key"] for r in universe.where(cascade.contains(F.col("key"))).collect()} == {f"k{i * 999}" for i in range(6)}
+
+
+def test_written_tables_leave_no_shuffle_files(spark):
+    """The shuffle of a table's query goes with the query, not when the driver happens to collect garbage."""
+    import time
+
+    from tidemark.llm.common import materialise
+
+    manager = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+    held = lambda: {f for f in manager.getAllFiles().mkString("\n").split("\n") if "/shuffle_" in f}
+    before = held()
+    table = materialise(spark.range(100_000).repartition(8, "id").groupBy((F.col("id") % 1000).alias("k")).count(), "tidy")
+    for _ in range(50):
+        if not (left := held() - before):
+            break
+        time.sleep(0.1)
+    assert not left and table.count() == 1000
+
+
+def test_verification_goes_in_rounds(docs, monkeypatch):
+    """A set that many blocks need is not sent to all of them at once."""
+    names = []
+    write = ngram_join.materialise
+    monkeypatch.setattr(ngram_join, "BLOCK", 64)
+    monkeypatch.setattr(ngram_join, "ROUND_ELEMENTS", 1)
+    monkeypatch.setattr(ngram_join, "materialise", lambda df, name: (names.append(name), write(df, name))[1])
+    got = Counter((r["doc_id"], r["n_shingles"], r["component_id"]) for r in ngram_join.link_documents(docs, 4, 85).collect())
+    assert got == brute_links(docs.collect(), 4, 85) and names.count("ngram-links") > 3
