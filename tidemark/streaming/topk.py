@@ -7,6 +7,7 @@ window and user no more than the K best rows of a side can be in a result, so no
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -40,35 +41,59 @@ def _trim(df: DataFrame, value: str, key: str, k: int) -> DataFrame:
     return df.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= k).drop("_r")
 
 
-_STATE = "cv array<double>, cid array<bigint>, vv array<double>, vid array<bigint>, close bigint"
+#: Users of a window share so many states: one call of Python takes many users, not one.
+BUCKETS = 32
+_STATE = "kept binary, close bigint"
 _PAIRS = "start timestamp, u bigint, click bigint, view bigint, score double"
+_KEPT = np.dtype([("u", "<i8"), ("click", "?"), ("id", "<i8"), ("value", "<f8")])
 
 
-def _keep_best(values: list, ids: list, fresh: pd.DataFrame, k: int) -> tuple[list, list]:
-    """The k largest values of both, equal ones by least id."""
-    rows = sorted([*zip(values, ids), *zip(fresh["value"].tolist(), fresh["event_id"].tolist())], key=lambda r: (-r[0], r[1]))[:k]
-    return [v for v, _ in rows], [i for _, i in rows]
+def _first_k(order: np.ndarray, groups: list[np.ndarray], k: int) -> np.ndarray:
+    """Of rows in this order, the first k of each run of equal groups."""
+    if not len(order):
+        return order
+    fresh = np.ones(len(order), bool)
+    fresh[1:] = np.logical_or.reduce([g[order][1:] != g[order][:-1] for g in groups])
+    first = np.flatnonzero(fresh)
+    return order[np.arange(len(order)) - np.repeat(first, np.diff(np.append(first, len(order)))) < k]
+
+
+def _keep_best(kept: np.ndarray, fresh: pd.DataFrame, k: int) -> np.ndarray:
+    """The k largest values of each user and side, equal ones by least id."""
+    rows = np.empty(len(fresh), _KEPT)
+    for name, column in (("u", "user_id"), ("click", "click"), ("id", "event_id"), ("value", "value")):
+        rows[name] = fresh[column].to_numpy()
+    rows = np.concatenate([kept, rows])
+    return rows[_first_k(np.lexsort((rows["id"], -rows["value"], rows["click"], rows["u"])), [rows["u"], rows["click"]], k)]
+
+
+def _best_pairs(kept: np.ndarray, k: int) -> pd.DataFrame:
+    """The k best pairs of each user, equal ones by least ids."""
+    side = lambda rows, name: pd.DataFrame({"u": rows["u"], name: rows["id"], f"{name}_value": rows["value"]})
+    pairs = side(kept[kept["click"]], "click").merge(side(kept[~kept["click"]], "view"), on="u")
+    pairs["score"] = pairs["click_value"] / 500 + pairs["view_value"] / 500
+    u, click, view, score = (pairs[c].to_numpy() for c in ("u", "click", "view", "score"))
+    return pairs.iloc[_first_k(np.lexsort((view, click, -score, u)), [u], k)][["u", "click", "view", "score"]]
 
 
 def _pairs(k: int):
     def run(key, frames, state):
-        """State of a window and user: at most k rows a side, and when the window closes."""
-        start, user = key
+        """State of a window and a bucket of users: at most k rows a side and user, and when the window closes."""
+        start, bucket = key
         if state.hasTimedOut:
-            cv, cid, vv, vid, _ = state.get
+            pairs = _best_pairs(np.frombuffer(state.get[0], _KEPT), k)
             state.remove()
-            pairs = sorted(((-(c / 500 + v / 500), ci, vi) for c, ci in zip(cv, cid) for v, vi in zip(vv, vid)))[:k]
-            if pairs:
-                yield pd.DataFrame([(start, user, ci, vi, -s) for s, ci, vi in pairs], columns=["start", "u", "click", "view", "score"])
+            if len(pairs):
+                pairs.insert(0, "start", start)
+                yield pairs
             return
-        cv, cid, vv, vid, close = state.get if state.exists else ([], [], [], [], None)
-        if user is None:
+        if bucket < 0:
             return
+        kept, close = (np.frombuffer(state.get[0], _KEPT), state.get[1]) if state.exists else (np.empty(0, _KEPT), None)
         for df in frames:
             close = int(df["close"].iloc[0])
-            cv, cid = _keep_best(cv, cid, df[df["event_type"] == "click"], k)
-            vv, vid = _keep_best(vv, vid, df[df["event_type"] == "view"], k)
-        state.update((cv, cid, vv, vid, close))
+            kept = _keep_best(kept, df, k)
+        state.update((kept.tobytes(), close))
         state.setTimeoutTimestamp(max(close, state.getCurrentWatermarkMs() + 1))
 
     return run
@@ -81,8 +106,10 @@ def window_topk_stream(events: DataFrame, k: int, window: str = "1 day", slide:
     # heartbeats stay: filters move below the watermark, which would then not see them
     e = events.withWatermark("ts", late).where("event_type in ('click', 'view', 'heartbeat')")
     e = e.select("ts", slot.alias("w"), "user_id", "event_id", "event_type", "value")
-    e = e.select("ts", F.col("w.start").alias("start"), F.unix_millis("w.end").alias("close"), "user_id", "event_id", "event_type", "value")
-    return e.groupBy("start", "user_id").applyInPandasWithState(_pairs(k), _PAIRS, _STATE, "append", "EventTimeTimeout")
+    # what has no user is in no pair and goes to a bucket without state
+    bucket = F.when(F.col("user_id").isNull() | (F.col("event_type") == "heartbeat"), -1).otherwise(F.pmod(F.xxhash64("user_id"), F.lit(BUCKETS))).cast("int")
+    e = e.select("ts", F.col("w.start").alias("start"), F.unix_millis("w.end").alias("close"), bucket.alias("bucket"), "user_id", "event_id", (F.col("event_type") == "click").alias("click"), "value")
+    return e.groupBy("start", "bucket").applyInPandasWithState(_pairs(k), _PAIRS, _STATE, "append", "EventTimeTimeout")
 
 
 def best_of_windows(pairs: DataFrame, k: int) -> DataFrame:
