@@ -67,21 +67,32 @@ def _keep_best(kept: np.ndarray, fresh: pd.DataFrame, k: int) -> np.ndarray:
     return rows[_first_k(np.lexsort((rows["id"], -rows["value"], rows["click"], rows["u"])), [rows["u"], rows["click"]], k)]
 
 
-def _best_pairs(kept: np.ndarray, k: int) -> pd.DataFrame:
-    """The k best pairs of each user, equal ones by least ids."""
-    side = lambda rows, name: pd.DataFrame({"u": rows["u"], name: rows["id"], f"{name}_value": rows["value"]})
-    pairs = side(kept[kept["click"]], "click").merge(side(kept[~kept["click"]], "view"), on="u")
-    pairs["score"] = pairs["click_value"] / 500 + pairs["view_value"] / 500
-    u, click, view, score = (pairs[c].to_numpy() for c in ("u", "click", "view", "score"))
-    return pairs.iloc[_first_k(np.lexsort((view, click, -score, u)), [u], k)][["u", "click", "view", "score"]]
-
-
-def _pairs(k: int):
+def _best_pairs(kept: np.ndarray, k: int, per_user: bool = True) -> pd.DataFrame:
+    """The k best pairs of each user, or of all users together, equal ones by least ids.  ``kept`` is what
+    ``_keep_best`` gives: users together, at most k rows of a user and side."""
+    (users, at), side = np.unique(kept["u"], return_inverse=True), {}
+    for click in (True, False):
+        mine = np.flatnonzero(kept["click"] == click)
+        user = at[mine]
+        nth = np.arange(len(mine)) - np.searchsorted(user, user)
+        ids, values = np.zeros((len(users), k), np.int64), np.zeros((len(users), k))
+        held = np.zeros((len(users), k), bool)
+        ids[user, nth], values[user, nth], held[user, nth] = kept["id"][mine], kept["value"][mine], True
+        side[click] = ids, values, held
+    u, c, v = np.nonzero(side[True][2][:, :, None] & side[False][2][:, None, :])
+    click, view = side[True][0][u, c], side[False][0][u, v]
+    score = side[True][1][u, c] / 500 + side[False][1][u, v] / 500
+    groups, keys = ([users[u]], [u]) if per_user else ([np.zeros(len(u))], [])
+    pick = _first_k(np.lexsort((view, click, -score, *keys)), groups, k)
+    return pd.DataFrame({"u": users[u[pick]], "click": click[pick], "view": view[pick], "score": score[pick]})
+
+
+def _pairs(k: int, per_user: bool):
     def run(key, frames, state):
         """State of a window and a bucket of users: at most k rows a side and user, and when the window closes."""
         start, bucket = key
         if state.hasTimedOut:
-            pairs = _best_pairs(np.frombuffer(state.get[0], _KEPT), k)
+            pairs = _best_pairs(np.frombuffer(state.get[0], _KEPT), k, per_user)
             state.remove()
             if len(pairs):
                 pairs.insert(0, "start", start)
@@ -99,9 +110,10 @@ def _pairs(k: int):
     return run
 
 
-def window_topk_stream(events: DataFrame, k: int, window: str = "1 day", slide: str | None = None, late: str = "1 hour") -> DataFrame:
+def window_topk_stream(events: DataFrame, k: int, window: str = "1 day", slide: str | None = None, late: str = "1 hour", per_user: bool = True) -> DataFrame:
     """Streaming form: the k best pairs of each window and user, put out when the watermark passes the
-    window's end.  State is at most 2 k rows for each open window and user."""
+    window's end.  State is at most 2 k rows for each open window and user.  Without ``per_user``: of each
+    window and bucket of users, which ``best_of_windows`` needs no more than."""
     slot = F.window("ts", window, slide) if slide else F.window("ts", window)
     # heartbeats stay: filters move below the watermark, which would then not see them
     e = events.withWatermark("ts", late).where("event_type in ('click', 'view', 'heartbeat')")
@@ -109,11 +121,11 @@ def window_topk_stream(events: DataFrame, k: int, window: str = "1 day", slide:
     # what has no user is in no pair and goes to a bucket without state
     bucket = F.when(F.col("user_id").isNull() | (F.col("event_type") == "heartbeat"), -1).otherwise(F.pmod(F.xxhash64("user_id"), F.lit(BUCKETS))).cast("int")
     e = e.select("ts", F.col("w.start").alias("start"), F.unix_millis("w.end").alias("close"), bucket.alias("bucket"), "user_id", "event_id", (F.col("event_type") == "click").alias("click"), "value")
-    return e.groupBy("start", "bucket").applyInPandasWithState(_pairs(k), _PAIRS, _STATE, "append", "EventTimeTimeout")
+    return e.groupBy("start", "bucket").applyInPandasWithState(_pairs(k, per_user), _PAIRS, _STATE, "append", "EventTimeTimeout")
 
 
 def best_of_windows(pairs: DataFrame, k: int) -> DataFrame:
-    """K best of each window from the k best of each of its users."""
+    """K best of each window from the k best of each of its users or buckets."""
     from pyspark.sql import Window
 
     w = Window.partitionBy("start").orderBy(F.col("score").desc(), "click", "view")
@@ -129,18 +141,30 @@ def heartbeat(events: DataFrame, after: str = "10 days") -> DataFrame:
 
 def replay_files(events: DataFrame, folder: str, files: int = 4, close: bool = True) -> None:
     """The events in ``files`` files of rising time, with a heartbeat in a last one."""
-    events.repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(folder)
+    events.repartitionByRange(files, "ts").sortWithinPartitions("ts").write.mode("append").parquet(folder)
     if close:
         heartbeat(events).coalesce(1).write.mode("append").parquet(folder)
 
 
-def drain(out: DataFrame, path: str, checkpoint: str) -> list[dict]:
-    """Runs a stream over all that has arrived into a Parquet folder; returns the progress of its batches."""
-    q = out.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+def drain(out: DataFrame, path: str, checkpoint: str, width: int | None = None) -> list[dict]:
+    """Runs a stream over all that has arrived into a Parquet folder; returns the progress of its batches.
+    ``width``: state partitions of a new checkpoint; each batch opens and commits every one, rows or not."""
+    conf, name = out.sparkSession.conf, "spark.sql.shuffle.partitions"
+    before = conf.get(name)
+    conf.set(name, str(width or before))
+    try:
+        q = out.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    finally:
+        conf.set(name, before)
     q.awaitTermination()
     return list(q.recentProgress)
 
 
+def state_width(spark: SparkSession) -> int:
+    """Partitions for states of a few buckets a window: two for each core, no more than shuffles have."""
+    return min(int(spark.conf.get("spark.sql.shuffle.partitions")), max(8, 2 * spark.sparkContext.defaultParallelism))
+
+
 def dropped_late(progress: list[dict]) -> int:
     """Rows that came past the watermark and were left out, over all batches."""
     import json
