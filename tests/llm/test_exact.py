@@ -569,3 +569,25 @@ def test_verification_goes_in_rounds(docs, monkeypatch):
     monkeypatch.setattr(ngram_join, "materialise", lambda df, name: (names.append(name), write(df, name))[1])
     got = Counter((r["doc_id"], r["n_shingles"], r["component_id"]) for r in ngram_join.link_documents(docs, 4, 85).collect())
     assert got == brute_links(docs.collect(), 4, 85) and names.count("ngram-links") > 3
+
+
+def test_sets_go_only_where_finer_sketches_allow(spark, monkeypatch):
+    """Documents a little too far apart to link pass coarse sketches in their blocks; few of their sets are sent."""
+    rng, rows, marked = random.Random(3), [], []
+    for family in range(8):
+        base = [f"w{family}x{rng.randrange(10**9)}" for _ in range(1200)]
+        for v in range(8):
+            rows.append((len(rows), " ".join([*base[: 75 * v], *(f"v{v}y{rng.randrange(10**9)}" for _ in range(75)), *base[75 * (v + 1) :]])))
+    rows.append((len(rows), rows[0][1] + " one more"))
+    write = ngram_join.materialise
+
+    def counted(df, name):
+        table = write(df, name)
+        if name == "ngram-marked":
+            marked.append(table.count())
+        return table
+
+    monkeypatch.setattr(ngram_join, "materialise", counted)
+    got = {r["doc_id"]: r["n_links"] for r in ngram_join.link_counts(spark.createDataFrame(rows, "doc_id long, text string"), 5, 80).collect()}
+    assert got == {i: int(i in (0, len(rows) - 1)) for i in range(len(rows))}
+    assert len(marked) == 2 and 2 * marked[1] < marked[0]
