@@ -67,9 +67,22 @@ def _keep_best(kept: np.ndarray, fresh: pd.DataFrame, k: int) -> np.ndarray:
     return rows[_first_k(np.lexsort((rows["id"], -rows["value"], rows["click"], rows["u"])), [rows["u"], rows["click"]], k)]
 
 
+def _leading_users(kept: np.ndarray, k: int) -> np.ndarray:
+    """The rows of users whose best pair is not below those of k others: no other user is in the k best."""
+    first = np.flatnonzero(np.append(True, (kept["u"][1:] != kept["u"][:-1]) | (kept["click"][1:] != kept["click"][:-1]))) if len(kept) else np.empty(0, int)
+    view = np.flatnonzero(kept["u"][first][1:] == kept["u"][first][:-1])  # a user's views come before the clicks
+    best = kept["value"][first[view + 1]] / 500 + kept["value"][first[view]] / 500
+    best = np.where(np.isnan(best), -np.inf, best)  # pairs without a score come last
+    if len(best) > k:
+        view = view[best >= np.partition(best, -k)[-k]]
+    return kept[np.isin(kept["u"], kept["u"][first[view]])]
+
+
 def _best_pairs(kept: np.ndarray, k: int, per_user: bool = True) -> pd.DataFrame:
     """The k best pairs of each user, or of all users together, equal ones by least ids.  ``kept`` is what
-    ``_keep_best`` gives: users together, at most k rows of a user and side."""
+    ``_keep_best`` gives: users together, at most k rows of a user and side, its best one first."""
+    if not per_user:
+        kept = _leading_users(kept, k)
     (users, at), side = np.unique(kept["u"], return_inverse=True), {}
     for click in (True, False):
         mine = np.flatnonzero(kept["click"] == click)
@@ -110,7 +123,7 @@ def _pairs(k: int, per_user: bool):
     return run
 
 
-def window_topk_stream(events: DataFrame, k: int, window: str = "1 day", slide: str | None = None, late: str = "1 hour", per_user: bool = True) -> DataFrame:
+def window_topk_stream(events: DataFrame, k: int, window: str = "1 day", slide: str | None = None, late: str = "1 hour", per_user: bool = True, buckets: int = BUCKETS) -> DataFrame:
     """Streaming form: the k best pairs of each window and user, put out when the watermark passes the
     window's end.  State is at most 2 k rows for each open window and user.  Without ``per_user``: of each
     window and bucket of users, which ``best_of_windows`` needs no more than."""
@@ -119,7 +132,7 @@ def window_topk_stream(events: DataFrame, k: int, window: str = "1 day", slide:
     e = events.withWatermark("ts", late).where("event_type in ('click', 'view', 'heartbeat')")
     e = e.select("ts", slot.alias("w"), "user_id", "event_id", "event_type", "value")
     # what has no user is in no pair and goes to a bucket without state
-    bucket = F.when(F.col("user_id").isNull() | (F.col("event_type") == "heartbeat"), -1).otherwise(F.pmod(F.xxhash64("user_id"), F.lit(BUCKETS))).cast("int")
+    bucket = F.when(F.col("user_id").isNull() | (F.col("event_type") == "heartbeat"), -1).otherwise(F.pmod(F.xxhash64("user_id"), F.lit(buckets))).cast("int")
     e = e.select("ts", F.col("w.start").alias("start"), F.unix_millis("w.end").alias("close"), bucket.alias("bucket"), "user_id", "event_id", (F.col("event_type") == "click").alias("click"), "value")
     return e.groupBy("start", "bucket").applyInPandasWithState(_pairs(k, per_user), _PAIRS, _STATE, "append", "EventTimeTimeout")
 
