@@ -259,6 +259,33 @@ def test_signatures_lose_no_pair():
             assert len(np.intersect1d(ngram_join.signatures(a, percent), ngram_join.signatures(b, percent)))
 
 
+@pytest.mark.parametrize("levels", [1, 2, 16])
+def test_signatures_lose_no_pair_on_empty_segments(monkeypatch, levels):
+    """Linking sets as far apart as they may be, of sizes that leave many segments empty."""
+    monkeypatch.setattr(ngram_join, "LEVELS", levels)
+    rng = np.random.default_rng(levels)
+    later = tried = 0
+    for _ in range(1500):
+        percent, n = int(rng.choice([50, 80, 85])), int(rng.choice([3, 4, 5, 7, 8, 12, 20, 33, 52, 54, 85, 140]))
+        own = n * (100 - percent) // (100 + percent)
+        a, more = (np.unique(ngram_join._mix(rng.integers(0, 1 << 60, k).astype(np.uint64))) for k in (n, own))
+        b = np.unique(np.concatenate([a[rng.permutation(n)[own:]], more]))
+        if own:
+            assert 100 * (n - own) >= percent * (n + own)
+            assert len(np.intersect1d(ngram_join.signatures(a, percent), ngram_join.signatures(b, percent)))
+            band, ones, twos, slack = ngram_join.schemes_of(n, percent)[-1]
+            thin = [ngram_join._on_level(s, ngram_join._mix(s), 0, band, ones, twos, slack)[1] >= slack for s in (a, b)]
+            later, tried = later + all(thin), tried + 1
+    assert tried > 1000 and later > 20
+
+
+def test_unrelated_sets_do_not_meet():
+    rng = np.random.default_rng(2)
+    sets = [np.unique(ngram_join._mix(rng.integers(0, 1 << 60, int(n)).astype(np.uint64))) for n in np.geomspace(4, 4000, 600)]
+    held = Counter(int(x) for s in sets for x in ngram_join.signatures(s, 80))
+    assert max(held.values()) == 1
+
+
 def test_one_of_each(docs, empty):
     kept = [r["doc_id"] for r in ngram_join.one_of_each(docs, 5, 80).collect()]
     rows = docs.collect()
